@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
-from . import mixing, simhash, suffix, urls, warc
+from . import embeddings, mixing, quality, simhash, suffix, toxicity, urls, warc
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -19,6 +19,10 @@ URL_RULES = (
 )
 
 
+def op1_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return quality.judge(_table(spark, sf_dir, "documents"), _table(spark, sf_dir, "labels"))
+
+
 def op2_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
     manifest, folder = warc.archive_pages(_table(spark, sf_dir, "pages"))
     records = warc.read_archives(manifest, folder, with_payload=False)
@@ -37,15 +41,26 @@ def op6_suffix(spark: SparkSession, sf_dir: str) -> DataFrame:
     return suffix.remove_repeats(_table(spark, sf_dir, "documents"))
 
 
+def op7_embeddings(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return embeddings.near_duplicates(_table(spark, sf_dir, "embeddings"))
+
+
+def op8_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return toxicity.score(_table(spark, sf_dir, "documents"), _table(spark, sf_dir, "labels"))
+
+
 def op10_urls(spark: SparkSession, sf_dir: str) -> DataFrame:
     return urls.judge(_table(spark, sf_dir, "pages"), URL_RULES, "page_id")
 
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
+    "op1_quality": op1_quality,
     "op2_warc": op2_warc,
     "op4_mixing": op4_mixing,
     "op5_simhash": op5_simhash,
     "op6_suffix": op6_suffix,
+    "op7_embeddings": op7_embeddings,
+    "op8_toxicity": op8_toxicity,
     "op10_urls": op10_urls,
 }
 
@@ -90,4 +105,27 @@ SELECT page_id, url, CAST(payload_bytes AS BIGINT) AS payload_bytes,
 FROM d
 """
 
-SQL: dict[str, str] = {"op2_warc": _OP2_SQL, "op10_urls": _OP10_SQL}
+_OP7_SQL = """
+WITH RECURSIVE v AS (
+  SELECT vec_id, label, list_transform(embedding, lambda x: CAST(x AS DOUBLE)) AS e FROM embeddings
+), s AS (
+  SELECT * FROM v
+  WHERE label IS NOT NULL AND e IS NOT NULL AND len(list_filter(e, lambda x: x IS NULL OR isnan(x) OR isinf(x))) = 0
+    AND len(list_filter(e, lambda x: x <> 0)) > 0
+), l AS (
+  SELECT a.vec_id AS a, b.vec_id AS b FROM s a JOIN s b ON a.label = b.label AND a.vec_id <> b.vec_id
+  WHERE list_cosine_similarity(a.e, b.e) >= 0.93
+), r AS (
+  SELECT vec_id, vec_id AS root FROM v
+  UNION
+  SELECT r.vec_id, l.b FROM r JOIN l ON r.root = l.a
+), c AS (
+  SELECT vec_id, min(root) AS component_id FROM r GROUP BY vec_id
+), n AS (
+  SELECT a AS vec_id, count(*) AS n FROM l GROUP BY a
+)
+SELECT c.vec_id, coalesce(n.n, 0) AS n_links, c.component_id, c.vec_id = c.component_id AS kept
+FROM c LEFT JOIN n USING (vec_id)
+"""
+
+SQL: dict[str, str] = {"op2_warc": _OP2_SQL, "op7_embeddings": _OP7_SQL, "op10_urls": _OP10_SQL}

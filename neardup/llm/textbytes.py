@@ -81,9 +81,9 @@ def slices(column: pa.Array, most: int = SLICE_BYTES) -> Iterator[tuple[int, int
 class Words:
     """Starts and ends of the words of a slice's texts, and each word's row."""
 
-    def __init__(self, data: np.ndarray, offsets: np.ndarray):
+    def __init__(self, data: np.ndarray, offsets: np.ndarray, blanks: np.ndarray = BLANK):
         self.data, self.offsets = data, offsets
-        self.blank = blank = BLANK[data]
+        self.blank = blank = blanks[data]
         before, after = np.ones(len(data), bool), np.ones(len(data), bool)
         before[1:], after[:-1] = blank[:-1], blank[1:]
         full = np.flatnonzero(np.diff(offsets))
