@@ -9,6 +9,7 @@ tests, notebooks) one temporary folder per session takes its place.
 from __future__ import annotations
 
 import atexit
+import gc
 import tempfile
 import uuid
 
@@ -50,6 +51,11 @@ class Scratch:
         out._neardup_path = where  # type: ignore[attr-defined]
         return out
 
+    def tidy(self) -> None:
+        """Let Spark's cleaner remove shuffle files of finished steps, which it does when the driver collects garbage."""
+        gc.collect()
+        self.spark._jvm.System.gc()
+
     def drop(self, *frames: DataFrame | None) -> None:
         """Delete the files behind frames made by ``cut``; their readers must be done."""
         for frame in frames:
