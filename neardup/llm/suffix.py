@@ -15,9 +15,13 @@ one of twice that size. Levels hold grams with counts; anchors are written once.
 
 Matches. Of segments with a repeated gram, those with equal bytes are resolved whole, and
 each distinct segment goes on once. Where a gram leads to several distinct segments, their
-single windows are hashed and compared over all of them, which is exact at the edges of
-passages. Windows meet by hash, with map-side combined counts, so a passage that a third
-of the documents share loads no single task.
+windows are compared in blocks of ``BLOCK`` neighbours. All windows of a block hold the
+same middle bytes, its core; blocks meet by core, and each carries the few bytes around
+it. Two windows of a core are equal when those bytes are. This is exact at the edges of
+passages, and a block moves once instead of all its windows. A core that more than
+``HOT_BLOCKS`` distinct blocks share (a line in a large part of all documents, each in
+surroundings of its own) is not gathered: its windows go on as hashes, counted with
+map-side combines.
 
 Defined results: a null text is empty; rows that repeat (id, text) repeat each other; a
 text shorter than ``length`` keeps all its bytes.
@@ -34,11 +38,13 @@ from pyspark.sql import DataFrame, functions as F
 
 from neardup.operators.scratch import Scratch
 
-from .textbytes import Rolling, slices
+from .textbytes import Rolling, mix, slices
 
 LENGTH = 400
 GRAM = 64
 BATCHES = 4
+BLOCK = 32
+HOT_BLOCKS = 200_000
 _PLACE = np.uint64((1 << 24) - 1)
 
 
@@ -55,11 +61,11 @@ def _sliding_least(values: np.ndarray, width: int) -> np.ndarray:
 
 
 def segments(data: np.ndarray, offsets: np.ndarray, length: int = LENGTH, gram: int = GRAM):
-    """Segments of a slice of texts: row, start in the text, windows, gram hash, bytes hash."""
+    """Segments of a slice of texts: row, start in the text, windows, anchor after start, gram hash, bytes hash."""
     none = np.zeros(0, np.int64)
     windows = len(data) - length + 1
     if windows <= 0:
-        return none, none, none, none, none
+        return none, none, none, none, none, none
     whole = Rolling(data)
     width = length - gram + 1
     if len(data) > int(_PLACE):  # places beyond 24 bits: one very long text; keep more bits for places
@@ -78,63 +84,68 @@ def segments(data: np.ndarray, offsets: np.ndarray, length: int = LENGTH, gram:
     first[offsets[rows]] = True
     start = np.flatnonzero(first)
     if not len(start):
-        return none, none, none, none, none
+        return none, none, none, none, none, none
     stop = np.append(start[1:], windows)
     row = np.searchsorted(offsets, start, "right") - 1
     stop = np.minimum(stop, offsets[row + 1] - length + 1)
     at = anchor[start]
-    return row, start - offsets[row], stop - start, grams[at].view(np.int64), whole.of(start, stop - 1 + length).view(np.int64)
+    return row, start - offsets[row], stop - start, at - start, grams[at].view(np.int64), whole.of(start, stop - 1 + length).view(np.int64)
 
 
-def document_key(id_col: str, text_col: str):
-    """A key of (id, text): rows that share it are the same row repeated."""
-    return F.xxhash64(F.coalesce(F.col(id_col).cast("string"), F.lit("-")), text_col)
+def with_row_key(rows: DataFrame) -> DataFrame:
+    """Adds rk: the id itself where ids are unique and present, else a hash of (id, text), which repeated rows share."""
+    clash = rows.groupBy("doc_id").agg(F.count("*").alias("n")).where("n > 1 OR doc_id IS NULL").limit(1).count()
+    if not clash:
+        return rows.withColumn("rk", F.col("doc_id"))
+    return rows.withColumn("rk", F.xxhash64(F.coalesce(F.col("doc_id").cast("string"), F.lit("-")), "text"))
 
 
 def sparse_suffixes(docs: DataFrame, length: int, gram: int) -> DataFrame:
-    """(rk, doc_id, pos, n_win, gram, seg) of every anchor; docs has rk, doc_id, text."""
-    narrow = docs.select("rk", "doc_id", "text")
+    """(rk, pos, n_win, off, gram, seg) of every anchor; docs has rk and text."""
+    narrow = docs.select("rk", "text")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            rk, ids = batch.column(0), batch.column(1)
-            for lo, _, data, offsets in slices(batch.column(2)):
-                row, pos, n, key, seg = segments(data, offsets, length, gram)
-                pick = pa.array(row + lo)
+            for lo, _, data, offsets in slices(batch.column(1)):
+                row, pos, n, off, key, seg = segments(data, offsets, length, gram)
                 yield pa.RecordBatch.from_arrays(
-                    [rk.take(pick), ids.take(pick), pa.array(pos.astype(np.int64)), pa.array(n.astype(np.int32)), pa.array(key), pa.array(seg)],
-                    ["rk", "doc_id", "pos", "n_win", "gram", "seg"],
+                    [batch.column(0).take(pa.array(row + lo)), *(pa.array(x.astype(np.int32)) for x in (pos, n, off)), pa.array(key), pa.array(seg)],
+                    ["rk", "pos", "n_win", "off", "gram", "seg"],
                 )
 
-    return narrow.mapInArrow(run, "rk long, doc_id long, pos long, n_win int, gram long, seg long")
+    return narrow.mapInArrow(run, "rk long, pos int, n_win int, off int, gram long, seg long")
 
 
 class SuffixFamily:
-    """Levels of sizes 1, 2, 4, ... batches; ``add`` scans a batch against all and merges.
+    """Levels of sizes 1, 2, 4, ... batches, each a table (gram, n) in gram order.
 
-    ``levels`` maps a power of two to a table (gram, n). ``repeated`` collects grams with
-    a second occurrence, ``anchors`` every batch's entries.
+    ``add`` first merges levels of equal size, the smallest first, then scans the batch
+    against every level. ``repeated`` collects the grams with a second occurrence.
     """
 
     def __init__(self, scratch: Scratch):
-        self.scratch, self.levels = scratch, {}
+        self.scratch = scratch
+        self.levels: list[tuple[int, DataFrame]] = []  # sizes never rise
         self.repeated: list[DataFrame] = []
 
+    def _merge_equals(self) -> None:
+        while len(self.levels) > 1 and self.levels[-1][0] == self.levels[-2][0]:
+            (size, a), (_, b) = self.levels.pop(), self.levels.pop()
+            merged = a.unionByName(b).groupBy("gram").agg(F.sum("n").alias("n")).sortWithinPartitions("gram")
+            self.levels.append((2 * size, self.scratch.cut(merged, "level")))
+            self.scratch.drop(a, b)
+
     def add(self, anchors: DataFrame) -> DataFrame:
         """Scan one batch of anchors; returns the grams that now repeat."""
-        array = self.scratch.cut(anchors.groupBy("gram").agg(F.count("*").alias("n")), "array")
+        self._merge_equals()
+        array = self.scratch.cut(anchors.groupBy("gram").agg(F.count("*").alias("n")).sortWithinPartitions("gram"), "array")
         found = array.where("n > 1").select("gram")
-        for level in self.levels.values():
+        for _, level in self.levels:
             found = found.unionByName(array.select("gram").join(level.select("gram"), "gram", "left_semi"))
         found = self.scratch.cut(found.distinct(), "matches")
+        self.scratch.tidy()
         self.repeated.append(found)
-        size = 1
-        while size in self.levels:
-            other = self.levels.pop(size)
-            merged = self.scratch.cut(array.unionByName(other).groupBy("gram").agg(F.sum("n").alias("n")), "level")
-            self.scratch.drop(array, other)
-            array, size = merged, 2 * size
-        self.levels[size] = array
+        self.levels.append((1, array))
         return found
 
     def repeats(self) -> DataFrame:
@@ -144,31 +155,157 @@ class SuffixFamily:
         return out.distinct()
 
 
-def _window_hashes(docs: DataFrame, wanted: DataFrame, length: int) -> DataFrame:
-    """(h, rk, doc_id, pos, whole) of every window of the wanted segments; one row a document in ``wanted``."""
-    joined = docs.join(wanted, (docs["rk"] == wanted["w_rk"]) & docs["doc_id"].eqNullSafe(wanted["w_id"])).select("rk", "doc_id", "text", "segs")
+_BLOCKS = "kind int, core long, rk long, at long, i0 int, i1 int, whole boolean, around binary"
+_BLOCK_NAMES = [x.split()[0] for x in _BLOCKS.split(", ")]
+
+
+def _blocks(docs: DataFrame, wanted: DataFrame, length: int) -> DataFrame:
+    """Blocks of the wanted segments' windows, with core hash and the bytes on both sides of the core.
+
+    A block's windows are those whose anchor lies BLOCK * b to BLOCK * b + BLOCK - 1 bytes
+    after their start; window i starts at ``at`` - (BLOCK - 1) + i; i0 to i1 are present.
+    """
+    joined = docs.join(wanted, docs["rk"] == wanted["w_rk"]).select(docs["rk"], "text", "segs")
+    side = BLOCK - 1
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for lo, hi, data, offsets in slices(batch.column(2)):
+            for lo, hi, data, offsets in slices(batch.column(1)):
                 rolling = Rolling(data)
-                segs = batch.column(3).slice(lo, hi - lo)
+                segs = batch.column(2).slice(lo, hi - lo)
                 counts = np.diff(segs.offsets.to_numpy())
                 flat = segs.flatten()
-                pos, n, whole = (flat.field(i).to_numpy(zero_copy_only=False) for i in range(3))
-                row = np.repeat(np.repeat(np.arange(hi - lo), counts), n)
+                pos, n, off, whole = (flat.field(i).to_numpy(zero_copy_only=False).astype(np.int64) for i in range(4))
+                row = np.repeat(np.arange(hi - lo), counts)
+                low, high = (off - n + 1) // BLOCK, off // BLOCK
+                many = high - low + 1
                 base = np.zeros(len(n) + 1, np.int64)
-                np.cumsum(n, out=base[1:])
-                at = np.repeat(pos - base[:-1], n) + np.arange(base[-1])
-                start = offsets[row] + at
-                h = rolling.of(start, start + length)
-                pick = pa.array(row + lo)
+                np.cumsum(many, out=base[1:])
+                s = np.repeat(np.arange(len(n)), many)
+                b = np.arange(base[-1]) - base[s] + low[s]
+                i0 = BLOCK * b + side - np.minimum(BLOCK * b + side, off[s])
+                i1 = BLOCK * b + side - np.maximum(BLOCK * b, (off - n + 1)[s])
+                at = pos[s] + off[s] - BLOCK * b
+                start = offsets[row[s]] + at
+                core = rolling.of(start, start + length - side)
+                ring = np.concatenate([np.arange(-side, 0), np.arange(length - side, length)])
+                around = data[np.clip(start[:, None] + ring, 0, len(data) - 1)]
+                size = pa.array(np.arange(len(s) + 1, dtype=np.int32) * 2 * side).buffers()[1]
+                ctx = pa.Array.from_buffers(pa.binary(), len(s), [None, size, pa.py_buffer(np.ascontiguousarray(around))])
+                yield pa.RecordBatch.from_arrays(
+                    [
+                        pa.array(np.zeros(len(s), np.int32)), pa.array(core.view(np.int64)), batch.column(0).take(pa.array(row[s] + lo)), pa.array(at),
+                        pa.array(i0.astype(np.int32)), pa.array(i1.astype(np.int32)), pa.array(whole[s].astype(bool)), ctx,
+                    ],
+                    _BLOCK_NAMES,
+                )
+
+    return joined.mapInArrow(run, _BLOCKS)
+
+
+def _window_keys(core: np.ndarray, around: np.ndarray) -> np.ndarray:
+    """One hash for each of a block's BLOCK windows, from its core and the bytes it has on both sides."""
+    side = BLOCK - 1
+    left, right = around[:, :side].astype(np.uint64) + np.uint64(1), around[:, side:].astype(np.uint64) + np.uint64(1)
+    out = np.zeros((len(core), BLOCK), np.uint64)
+    up, down = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xC2B2AE3D27D4EB4F)
+    run = mix(core.view(np.uint64))
+    for i in range(side, -1, -1):
+        if i < side:
+            run = run * up + left[:, i]
+        out[:, i] = run
+    run = np.zeros(len(core), np.uint64)
+    for i in range(BLOCK):
+        if i:
+            run = run * down + right[:, i - 1]
+        out[:, i] = mix(out[:, i] + mix(run + np.uint64(i + 1)))
+    return out
+
+
+def _columns(batch: pa.RecordBatch) -> tuple:
+    core, rk, at, i0, i1, whole = (batch.column(i).to_numpy(zero_copy_only=False) for i in range(1, 7))
+    ctx = batch.column(7)
+    side = 2 * (BLOCK - 1)
+    raw = np.frombuffer(ctx.buffers()[2] or b"", np.uint8)
+    first = np.frombuffer(ctx.buffers()[1], np.int32)[ctx.offset] if len(ctx) else 0
+    around = raw[first : first + side * len(ctx)].reshape(-1, side)
+    i = np.arange(BLOCK)
+    present = (i >= i0[:, None]) & (i <= i1[:, None])
+    return core, rk, at, whole, around, present
+
+
+def _compare_blocks(batches: Iterator[pa.RecordBatch], most: int) -> Iterator[pa.RecordBatch]:
+    """Blocks sorted by core in; runs of repeated windows (kind 0: rk, at = start, i0 = number) or hot blocks (kind 1) out."""
+    held: list[pa.RecordBatch] = []
+    hot = None
+
+    def flag(batch: pa.RecordBatch) -> pa.RecordBatch:
+        return batch.set_column(0, "kind", pa.array(np.ones(batch.num_rows, np.int32)))
+
+    def solve(batch: pa.RecordBatch) -> pa.RecordBatch:
+        core, rk, at, whole, around, present = _columns(batch)
+        keys = _window_keys(core, around)[present]
+        order = np.argsort(keys, kind="stable")
+        keys = keys[order]
+        new = np.r_[True, keys[1:] != keys[:-1]]
+        twice = np.empty(len(keys), bool)
+        twice[order] = (np.diff(np.r_[np.flatnonzero(new), len(keys)]) > 1)[np.cumsum(new) - 1]
+        hit = np.zeros((len(core), BLOCK + 2), np.int8)
+        hit[:, 1:-1][present] = twice
+        hit[whole.astype(bool)] = 0
+        step = np.diff(hit, axis=1)
+        row, first = np.nonzero(step == 1)
+        last = np.nonzero(step == -1)[1]
+        n = len(row)
+        return pa.RecordBatch.from_arrays(
+            [
+                pa.array(np.zeros(n, np.int32)), pa.array(core[row]), pa.array(rk[row]), pa.array(at[row] - (BLOCK - 1) + first), pa.array((last - first).astype(np.int32)),
+                pa.array(np.zeros(n, np.int32)), pa.array(np.zeros(n, bool)), pa.nulls(n, pa.binary()),
+            ],
+            _BLOCK_NAMES,
+        )
+
+    for batch in batches:
+        core = batch.column(1).to_numpy()
+        if hot is not None:
+            same = int(np.searchsorted(core, hot, "right"))
+            if same:
+                yield flag(batch.slice(0, same))
+            batch, core = batch.slice(same), core[same:]
+            if not len(core):
+                continue
+            hot = None
+        if not len(core):
+            continue
+        held.append(batch)
+        rows = sum(b.num_rows for b in held)
+        last = int(np.searchsorted(core, core[-1], "left"))
+        if last or len(held) == 1 or held[-2].column(1)[-1].as_py() != core[-1]:
+            done = [*held[:-1], batch.slice(0, last)]
+            if ready := [b for b in done if b.num_rows]:
+                yield solve(pa.Table.from_batches(ready).combine_chunks().to_batches()[0])
+            held = [batch.slice(last)]
+        elif rows > most:
+            yield from map(flag, held)
+            hot, held = core[-1], []
+    if held:
+        yield solve(pa.Table.from_batches(held).combine_chunks().to_batches()[0])
+
+
+def _hot_windows(blocks: DataFrame) -> DataFrame:
+    """(h, rk, pos, whole) of every window of hot blocks."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for lo in range(0, batch.num_rows, 4_096):
+                core, rk, at, whole, around, present = _columns(batch.slice(lo, 4_096))
+                row, i = np.nonzero(present)
+                keys = _window_keys(core, around)[row, i]
                 yield pa.RecordBatch.from_arrays(
-                    [pa.array(h.view(np.int64)), batch.column(0).take(pick), batch.column(1).take(pick), pa.array(at), pa.array(np.repeat(whole, n).astype(bool))],
-                    ["h", "rk", "doc_id", "pos", "whole"],
+                    [pa.array(keys.view(np.int64)), pa.array(rk[row]), pa.array(at[row] - (BLOCK - 1) + i), pa.array(whole[row].astype(bool))], ["h", "rk", "pos", "whole"]
                 )
 
-    return joined.mapInArrow(run, "h long, rk long, doc_id long, pos long, whole boolean")
+    return blocks.mapInArrow(run, "h long, rk long, pos long, whole boolean")
 
 
 def _cut_spans(docs: DataFrame, length: int) -> DataFrame:
@@ -211,8 +348,8 @@ def merged_spans(windows: pa.StructArray | None, length: int) -> list[tuple[int,
 
 
 def repeated_windows(docs: DataFrame, scratch: Scratch, length: int = LENGTH, gram: int = GRAM, batches: int = BATCHES) -> DataFrame:
-    """(rk, doc_id, runs array<struct<pos, n_win>>) of documents with a repeated window."""
-    anchors = sparse_suffixes(docs, length, gram).withColumn("batch", F.pmod(F.hash("rk"), F.lit(batches)))
+    """(rk, runs array<struct<pos, n_win>>) of documents with a repeated window; docs has rk and text."""
+    anchors = sparse_suffixes(docs, length, gram).withColumn("batch", F.pmod(F.xxhash64("rk"), F.lit(batches)).cast("int"))
     where = scratch.path("anchors")
     anchors.write.partitionBy("batch").parquet(where)
     anchors = docs.sparkSession.read.schema(anchors.schema).parquet(where)
@@ -221,28 +358,39 @@ def repeated_windows(docs: DataFrame, scratch: Scratch, length: int = LENGTH, gr
         family.add(anchors.where(F.col("batch") == b))
     cand = scratch.cut(anchors.drop("batch").join(family.repeats(), "gram", "left_semi"), "candidates")
     scratch._delete(where)
-    scratch.drop(*family.repeated, *family.levels.values())
-    least = F.min(F.struct("rk", "pos", "doc_id", "n_win"))
+    scratch.drop(*family.repeated, *(level for _, level in family.levels))
+    scratch.tidy()
+    least = F.min(F.struct("rk", "pos", "n_win", "off"))
     distinct = scratch.cut(cand.groupBy("gram", "seg").agg(F.count("*").alias("n"), least.alias("rep")), "segments")
-    whole = cand.join(distinct.where("n > 1").select("gram", "seg"), ["gram", "seg"], "left_semi").select("rk", "doc_id", "pos", "n_win")
+    whole = scratch.cut(
+        cand.join(distinct.where("n > 1").select("seg").distinct(), "seg", "left_semi").select("rk", F.col("pos").cast("long").alias("pos"), "n_win"), "whole"
+    )
+    scratch.drop(cand)
+    scratch.tidy()
     several = distinct.groupBy("gram").agg(F.count("*").alias("k")).where("k > 1").select("gram")
     wanted = (
         distinct.join(several, "gram", "left_semi")
-        .groupBy(F.col("rep.rk").alias("w_rk"), F.col("rep.doc_id").alias("w_id"))
-        .agg(F.collect_list(F.struct("rep.pos", "rep.n_win", (F.col("n") > 1).alias("whole"))).alias("segs"))
+        .groupBy(F.col("rep.rk").alias("w_rk"))
+        .agg(F.collect_list(F.struct("rep.pos", "rep.n_win", "rep.off", (F.col("n") > 1).alias("whole"))).alias("segs"))
     )
-    hashes = scratch.cut(_window_hashes(docs, wanted, length), "windows")
-    twice = hashes.groupBy("h").agg(F.count("*").alias("n")).where("n > 1").select("h")
-    edge = hashes.where("not whole").join(twice, "h", "left_semi").select("rk", "doc_id", "pos", F.lit(1).alias("n_win"))
-    return whole.unionByName(edge).groupBy("rk", "doc_id").agg(F.collect_list(F.struct("pos", "n_win")).alias("runs"))
+    blocks = _blocks(docs, wanted, length).repartition("core").sortWithinPartitions("core")
+    most = HOT_BLOCKS
+    compared = scratch.cut(blocks.mapInArrow(lambda batches: _compare_blocks(batches, most), _BLOCKS), "compared")
+    scratch.tidy()
+    edge = compared.where("kind = 0").select("rk", F.col("at").alias("pos"), F.col("i0").alias("n_win"))
+    hot = compared.where("kind = 1")
+    if hot.limit(1).count():
+        hashes = scratch.cut(_hot_windows(hot), "windows")
+        twice = hashes.groupBy("h").agg(F.count("*").alias("n")).where("n > 1").select("h")
+        edge = edge.unionByName(hashes.where("NOT whole").join(twice, "h", "left_semi").select("rk", "pos", F.lit(1).alias("n_win")))
+    return whole.unionByName(edge).groupBy("rk").agg(F.collect_list(F.struct("pos", "n_win")).alias("runs"))
 
 
 def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", length: int = LENGTH, gram: int = GRAM, batches: int = BATCHES) -> DataFrame:
     """Per document: doc_id, n_bytes, n_removed, n_spans, kept_sha256."""
     scratch = Scratch(docs.sparkSession, "suffix")
-    rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.coalesce(F.col(text_col).cast("string"), F.lit("")).alias("text"))
-    rows = rows.withColumn("rk", document_key("doc_id", "text"))
-    runs = scratch.cut(repeated_windows(rows, scratch, length, gram, batches), "runs")
-    runs = runs.select(F.col("rk").alias("w_rk"), F.col("doc_id").alias("w_id"), "runs")
-    full = rows.join(runs, (F.col("rk") == F.col("w_rk")) & F.col("doc_id").eqNullSafe(F.col("w_id")), "left")
+    rows = with_row_key(docs.select(F.col(id_col).cast("long").alias("doc_id"), F.coalesce(F.col(text_col).cast("string"), F.lit("")).alias("text")))
+    runs = scratch.cut(repeated_windows(rows.select("rk", "text"), scratch, length, gram, batches), "runs").withColumnRenamed("rk", "w_rk")
+    scratch.tidy()
+    full = rows.join(runs, F.col("rk") == F.col("w_rk"), "left")
     return _cut_spans(full.select("doc_id", "text", "runs"), length)

@@ -56,7 +56,21 @@ def test_family_levels_double(spark):
     sizes = []
     for b in range(5):
         family.add(spark.createDataFrame([(b,), (100,)], "gram long"))
-        sizes.append(sorted(family.levels))
-    assert sizes == [[1], [2], [1, 2], [4], [1, 4]]
+        sizes.append([size for size, _ in family.levels])
+    assert sizes == [[1], [1, 1], [2, 1], [2, 1, 1], [4, 1]]
     assert [r.gram for r in family.repeats().collect()] == [100]
-    assert {r.gram: r.n for r in family.levels[4].collect()} == {0: 1, 1: 1, 2: 1, 3: 1, 100: 4}
+    assert {r.gram: r.n for r in family.levels[0][1].collect()} == {0: 1, 1: 1, 2: 1, 3: 1, 100: 4}
+
+
+def test_hot_cores_take_the_hashed_way(spark, monkeypatch):
+    rnd = random.Random(2)
+    line = "".join(rnd.choice("abcdefgh") for _ in range(55))
+    rows = [(d, "".join(rnd.choice("xyz") for _ in range(rnd.randint(0, 30))) + line + "".join(rnd.choice("xyz") for _ in range(rnd.randint(0, 30)))) for d in range(40)]
+    frame = spark.createDataFrame(rows, "doc_id long, text string")
+    monkeypatch.setattr(suffix, "HOT_BLOCKS", 3)
+    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", "5")
+    try:
+        got = as_counter(suffix.remove_repeats(frame, length=40, gram=16, batches=2))
+    finally:
+        spark.conf.unset("spark.sql.execution.arrow.maxRecordsPerBatch")
+    assert got == slow(rows, 40)
