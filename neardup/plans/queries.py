@@ -545,7 +545,7 @@ def tier2_pending(spark, sf_dir):
 
 
 @query("fig8_stay_rate", sql("""SELECT milestone, count(*) AS updated, round(avg(CASE WHEN stay THEN 1 ELSE 0 END), 9) AS stay_rate
-FROM t1 JOIN (SELECT page_id, row_number() OVER (ORDER BY page_id) / count(*) OVER () AS at FROM btok) USING (page_id), ms WHERE at <= milestone + 1e-9 GROUP BY milestone""",
+FROM t1 JOIN (SELECT page_id, row_number() OVER (ORDER BY page_id) / count(*) OVER () AS place FROM btok) USING (page_id), ms WHERE place <= milestone + 1e-9 GROUP BY milestone""",
   ms="SELECT round(unnest([1/12, 1/6, 1/3, 1/2, 2/3, 5/6, 1.0]), 6) AS milestone"))
 def fig8_stay_rate(spark, sf_dir):
     """Share of updated pages still similar to their group's representative, at milestones of batch B."""
@@ -573,8 +573,8 @@ def two_tier_groups_after_update(spark, sf_dir):
 
 @query("redirect_resolution", """WITH RECURSIVE e AS (
   SELECT doc_id AS src_id, CASE WHEN doc_id % 23 = 5 THEN doc_id + 1 ELSE doc_id + 2 END AS dst_id FROM documents WHERE doc_id % 23 IN (5, 6)
-), w AS (SELECT src_id, dst_id AS at, 1 AS hops FROM e UNION ALL SELECT w.src_id, e.dst_id, hops + 1 FROM w JOIN e ON w.at = e.src_id)
-SELECT src_id, arg_max(at, hops) AS target_id, max(hops) AS hops, FALSE AS in_cycle FROM w GROUP BY src_id""")
+), w AS (SELECT src_id, dst_id AS here, 1 AS hops FROM e UNION ALL SELECT w.src_id, e.dst_id, hops + 1 FROM w JOIN e ON w.here = e.src_id)
+SELECT src_id, arg_max(here, hops) AS target_id, max(hops) AS hops, FALSE AS in_cycle FROM w GROUP BY src_id""")
 def redirect_resolution(spark, sf_dir):
     return redirects.resolve_redirects(trace_redirects(document_pages(spark, sf_dir)))
 

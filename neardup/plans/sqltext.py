@@ -29,8 +29,8 @@ def _pairs(sh: str, where: str = "TRUE") -> str:
 
 
 def _reach(pages: str, pairs: str) -> str:
-    return f"""SELECT page_id, page_id AS at FROM {pages} UNION
-      SELECT r.page_id, e.b FROM {{name}} r JOIN (SELECT lo_id AS a, hi_id AS b FROM {pairs} UNION ALL SELECT hi_id, lo_id FROM {pairs}) e ON r.at = e.a"""
+    return f"""SELECT page_id, page_id AS here FROM {pages} UNION
+      SELECT r.page_id, e.b FROM {{name}} r JOIN (SELECT lo_id AS a, hi_id AS b FROM {pairs} UNION ALL SELECT hi_id, lo_id FROM {pairs}) e ON r.here = e.a"""
 
 
 MUTATED = r"""CASE WHEN doc_id % 10 <= 2 THEN text WHEN doc_id % 10 <= 5 THEN text || ' recrawlmark'
@@ -47,7 +47,7 @@ TABLES: dict[str, str] = {
     "sh_n": "SELECT page_id, count(*) AS m FROM sh GROUP BY page_id",
     "pairs": _pairs("sh"),
     "reach": _reach("tok", "pairs"),
-    "grp": "SELECT page_id, min(at) AS group_id FROM reach GROUP BY page_id",
+    "grp": "SELECT page_id, min(here) AS group_id FROM reach GROUP BY page_id",
     "sizes": "SELECT group_id, count(*) AS size FROM grp GROUP BY group_id",
     "feat": """SELECT d.doc_id AS page_id, coalesce(q.quality, 0) AS popularity, coalesce(c.clicks, 0) AS clicks, p.url_len, p.is_dynamic, p.tld
       FROM documents d LEFT JOIN (SELECT doc_id, max(quality) AS quality FROM labels GROUP BY 1) q USING (doc_id)
@@ -71,7 +71,7 @@ TABLES: dict[str, str] = {
     "a_pages": "SELECT page_id FROM tok WHERE page_id % 3 IN (0, 1)",
     "a_pairs": "SELECT * FROM pairs WHERE lo_id % 3 IN (0, 1) AND hi_id % 3 IN (0, 1)",
     "a_reach": _reach("a_pages", "a_pairs"),
-    "a_grp": "SELECT page_id, min(at) AS group_id FROM a_reach GROUP BY page_id",
+    "a_grp": "SELECT page_id, min(here) AS group_id FROM a_reach GROUP BY page_id",
     "a_win": "SELECT group_id, min(page_id) AS winner_id FROM a_grp GROUP BY group_id",
     "t1": f"""SELECT page_id, group_id, coalesce(c / (m + wm - c) >= {TAU} - {EPS}, FALSE) AS stay FROM (
       SELECT b.page_id, g.group_id, any_value(n.m) AS m, any_value(wn.m) AS wm, count(ws.s) AS c FROM btok b JOIN a_grp g USING (page_id) JOIN a_win w USING (group_id)
