@@ -6,8 +6,9 @@ the dual has one multiplier per constraint and the optimum tilts exponentially,
 w_d = exp(lambda_source). Newton steps on the dual are Spark aggregations over a
 (source, size) histogram of the corpus, so no step sees a document, and the state is a
 table with a row per source, never a driver-side map. Rates then become whole copies:
-floor(w) each, and one more for a systematic sample of the documents in size order
-within salted groups of a source, which keeps each source's words near its target.
+floor(w) each, and one more where it brings the words taken so far nearer to what the
+rates ask. This runs through salted groups of a source, largest documents first, so that
+small ones settle what large ones leave, and a source's words come near its target.
 
 Defined results: null text has size 0; null sources form one source, ordered last;
 documents of size 0 take 0 words; repeated rows are separate documents; a source of
@@ -16,6 +17,8 @@ total size 0 gets target 0. Ties in the rounding order fall to a hash of the id.
 
 from __future__ import annotations
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window, functions as F
 
 from neardup.operators.scratch import Scratch
@@ -23,7 +26,7 @@ from neardup.operators.scratch import Scratch
 WORD = r"[^\x20\x09-\x0D]+"
 MAX_COPIES = 3
 #: Documents per rounding group; large sources are dealt over count / GROUP_ROWS groups.
-GROUP_ROWS = 20_000
+GROUP_ROWS = 2_000
 
 
 def word_count(text: Column) -> Column:
@@ -90,6 +93,26 @@ def newton_rates(histogram: DataFrame, targets: DataFrame, key: str, scratch: Sc
     return state.select(key, "target", F.when(F.col("target") > 0, F.least(F.lit(float(limit)), F.exp("lam"))).otherwise(0.0).alias("rate"))
 
 
+def round_copies(size: np.ndarray, rate: np.ndarray) -> np.ndarray:
+    """Whole copies of documents in order: floors, and one more when the words owed reach half the document."""
+    floor = np.floor(rate + 1e-12)
+    copies, owed = floor.astype(np.int64), 0.0
+    for i, (n, part) in enumerate(zip(size.tolist(), (rate - floor).tolist(), strict=True)):
+        owed += n * part
+        if n and part > 1e-12 and 2 * owed >= n:
+            copies[i] += 1
+            owed -= n
+    return copies
+
+
+def _round_group(rows: pa.Table) -> pa.Table:
+    rows = rows.sort_by([("size", "descending"), ("turn", "ascending"), ("doc_id", "ascending")])
+    size = rows["size"].to_numpy()
+    copies = round_copies(size, rows["rate"].to_numpy())
+    kept = rows.select(["doc_id", "source", "size", "source_size", "target", "rate"])
+    return kept.append_column("copies", pa.array(copies.astype(np.int32))).append_column("taken", pa.array(copies * size))
+
+
 def balance(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", weights: tuple[int, ...] = (1, 2, 3), limit: int = MAX_COPIES) -> DataFrame:
     """Per document: id, size, source, source_size, target, rate, copies, taken.
 
@@ -109,14 +132,6 @@ def balance(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", sou
     every = sized.join(plan, sized["source"].eqNullSafe(plan["_source"])).drop("_source")
     mixed = F.xxhash64(F.coalesce("doc_id", F.lit(-1)).cast("string"), F.lit(17))
     every = every.withColumn("salt", F.pmod(mixed, F.ceil(F.col("n_docs") / GROUP_ROWS)))
-    part = Window.partitionBy("source", "salt").orderBy(F.col("size").desc(), mixed, F.col("doc_id"))
-    # One offset per group, so that groups of one source don't all round the same way.
-    start = F.pmod(F.xxhash64("source", "salt"), F.lit(1 << 20)) / float(1 << 20)
-    turn = F.row_number().over(part)
-    frac = F.col("rate") - F.floor("rate")
-    extra = F.floor(turn * frac + start) - F.floor((turn - 1) * frac + start)
-    return (
-        every.withColumn("copies", F.least(F.lit(limit), F.floor("rate") + extra).cast("int"))
-        .withColumn("taken", F.col("size") * F.col("copies"))
-        .select("doc_id", "source", "size", "source_size", "target", "rate", "copies", "taken")
-    )
+    kinds = dict(every.dtypes)
+    schema = f"doc_id {kinds['doc_id']}, source {kinds['source']}, size long, source_size long, target double, rate double, copies int, taken long"
+    return every.withColumn("turn", mixed).groupBy("source", "salt").applyInArrow(_round_group, schema)
