@@ -145,7 +145,12 @@ def build_grid(vectors: DataFrame, n_dims: int, tau: float = 0.8, merge: str = "
     merge none keeps fine intervals; greedy or optimal join them so that the product has
     about ``targets`` cells. ``sample`` builds from a share of the pages.
     """
-    hist = histograms(vectors.sample(sample, seed) if sample else vectors, n_dims)
+    return grid_of(histograms(vectors.sample(sample, seed) if sample else vectors, n_dims), tau, merge, targets)
+
+
+def grid_of(hist: list[list[tuple[int, int]]], tau: float = 0.8, merge: str = "none", targets: int | None = None) -> Grid:
+    """The same from histograms at hand."""
+    n_dims = len(hist)
     factors = _near_equal_factors(targets, n_dims) if targets else [0] * n_dims
     bounds = []
     for h, want in zip(hist, factors, strict=True):
@@ -168,6 +173,15 @@ def cell_counts(vectors: DataFrame, grid: Grid) -> list[tuple[int, int]]:
     return sorted((r["cell_id"], r["n"]) for r in vectors.groupBy(grid.home(F.col("len_vec")).alias("cell_id")).agg(F.count("*").alias("n")).collect())
 
 
+def coarser_counts(cells: list[tuple[int, int]], fine: Grid, coarse: Grid) -> list[tuple[int, int]]:
+    """Pages per cell of a grid whose bounds are among the fine grid's, from the fine cells alone."""
+    out: dict[int, int] = {}
+    for c, n in cells:
+        at = coarse.locate([fine.bounds[d][i] for d, i in enumerate(fine.indexes(c))])
+        out[at] = out.get(at, 0) + n
+    return sorted(out.items())
+
+
 def z_order(index: tuple[int, ...]) -> int:
     """Interleaved bits of interval indexes: neighbours in the grid are near in this order."""
     out = 0

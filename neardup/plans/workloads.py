@@ -49,17 +49,19 @@ def w2_imbalance(spark, sf_dir, machines: tuple[int, ...] = (*MACHINES, 12, 24,
     rows = []
     for n in (1, 2, 3):
         v = _balanced(spark, sf_dir, n)
-        fine = fine_grid(v, n)
+        hist = slicing.histograms(v, n)
+        fine = slicing.grid_of(hist, TAU)
         cells = slicing.cell_counts(v, fine)
+        # Merged bounds are fine bounds, so merged cells are sums of fine cells: no further job.
         for s in machines:
             for method in ("zorder", "lpt", "round_robin"):
                 rows.append((s, n, "fine", method, metrics.imbalance_of(_loads(cells, slicing.assign_machines(fine, cells, s, method)))))
             for merge in ("greedy", "optimal"):
-                g = slicing.build_grid(v, n, TAU, merge, s)
-                c = slicing.cell_counts(v, g)
+                g = slicing.grid_of(hist, TAU, merge, s)
+                c = slicing.coarser_counts(cells, fine, g)
                 rows.append((s, n, f"merged {merge}", "one_to_one", metrics.imbalance_of(_loads(c, slicing.assign_machines(g, c, s, "one_to_one")))))
-            g = slicing.build_grid(v, n, TAU, "greedy", 4 * s)
-            c = slicing.cell_counts(v, g)
+            g = slicing.grid_of(hist, TAU, "greedy", 4 * s)
+            c = slicing.coarser_counts(cells, fine, g)
             rows.append((s, n, "merged greedy", "lpt", metrics.imbalance_of(_loads(c, slicing.assign_machines(g, c, s, "lpt")))))
     return spark.createDataFrame(rows, "machines int, n_dims int, construction string, assignment string, imbalance double")
 
