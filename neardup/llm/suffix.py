@@ -356,18 +356,21 @@ def repeated_windows(docs: DataFrame, scratch: Scratch, length: int = LENGTH, gr
     family = SuffixFamily(scratch)
     for b in range(batches):
         family.add(anchors.where(F.col("batch") == b))
-    cand = scratch.cut(anchors.drop("batch").join(family.repeats(), "gram", "left_semi"), "candidates")
+    # Written first, so that the join's sides are plain exchanges and a hot gram can be split.
+    repeats = scratch.cut(family.repeats(), "repeats")
+    cand = scratch.cut(anchors.drop("batch").join(repeats, "gram", "left_semi"), "candidates")
     scratch._delete(where)
     scratch.drop(*family.repeated, *(level for _, level in family.levels))
     scratch.tidy()
     least = F.min(F.struct("rk", "pos", "n_win", "off"))
     distinct = scratch.cut(cand.groupBy("gram", "seg").agg(F.count("*").alias("n"), least.alias("rep")), "segments")
+    copied = scratch.cut(distinct.where("n > 1").select("seg").distinct(), "copied")
     whole = scratch.cut(
-        cand.join(distinct.where("n > 1").select("seg").distinct(), "seg", "left_semi").select("rk", F.col("pos").cast("long").alias("pos"), "n_win"), "whole"
+        cand.join(copied, "seg", "left_semi").select("rk", F.col("pos").cast("long").alias("pos"), "n_win"), "whole"
     )
     scratch.drop(cand)
     scratch.tidy()
-    several = distinct.groupBy("gram").agg(F.count("*").alias("k")).where("k > 1").select("gram")
+    several = scratch.cut(distinct.groupBy("gram").agg(F.count("*").alias("k")).where("k > 1").select("gram"), "several")
     wanted = (
         distinct.join(several, "gram", "left_semi")
         .groupBy(F.col("rep.rk").alias("w_rk"))
