@@ -18,6 +18,10 @@ SCHEMAS = {
 }
 
 
+#: Spark's default bytes of a scan split.
+SPLIT_BYTES = 128 << 20
+
+
 def load(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     """A table as it is stored; declared columns must be there with their types."""
     df = spark.read.parquet(f"{sf_dir}/{name}.parquet")
@@ -29,9 +33,21 @@ def load(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return df
 
 
+def spread(df: DataFrame) -> DataFrame:
+    """Deals a table of less than one split a core over all cores; larger ones stay as scanned.
+
+    A small file is often one row group, which one task reads while all others wait.
+    The planner's size decides, so large inputs get no shuffle from this.
+    """
+    cores = df.sparkSession.sparkContext.defaultParallelism
+    size = int(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes())
+    return df.repartition(cores) if size < cores * SPLIT_BYTES else df
+
+
 def document_pages(spark: SparkSession, sf_dir: str) -> DataFrame:
     """documents as pages: page_id, lang, text, source, version 0."""
-    return load(spark, sf_dir, "documents").select(F.col("doc_id").alias("page_id"), "lang", "text", "source", F.lit(0).alias("version"))
+    pages = load(spark, sf_dir, "documents").select(F.col("doc_id").alias("page_id"), "lang", "text", "source", F.lit(0).alias("version"))
+    return spread(pages)
 
 
 def web_pages(spark: SparkSession, sf_dir: str) -> DataFrame:
