@@ -4,9 +4,9 @@ Unit vectors are cut into halves; each half has a codebook of its own, fitted on
 bounded sample, and the two codes span a product grid of cells. Every vector is filed
 under its home cell and probes the cells that multi-sequence traversal visits first:
 cells in order of the sum of the two halves' squared distances. How many are visited is
-measured: the true partners of a bounded set of sample queries, found by brute force over
-all rows, are ranked in their queries' traversals, and visits go on until the target
-share of them is reached. Every candidate pair is verified by cosine in double precision.
+measured on a bounded set of sample queries: partners made at the threshold, and the true
+partners, found by brute force over all rows, are ranked in their queries' traversals, and
+visits go on until the target share of both is reached. Every candidate pair is verified by cosine in double precision.
 
 Equal vectors of a label are one node with a count. Cells beyond ``BLOCK`` residents are
 dealt in blocks, and probes go to each. A task sums link counts and reports a spanning
@@ -35,6 +35,8 @@ TARGET_RECALL = 0.995
 #: Bounds: codebook sample, recall queries, cells visited, residents of one block.
 FIT_ROWS, QUERY_ROWS, MOST_VISITS, BLOCK = 20_000, 1_000, 256, 4_096
 CELL_ROWS = 256
+#: Made partners of a sampled query.
+PARTNERS = 16
 MOST_CODES = 256
 
 
@@ -65,6 +67,17 @@ class Grid:
         return np.take_along_axis(near[0][0], i[first], 1) * self.size + np.take_along_axis(near[1][0], j[first], 1)
 
 
+    def places(self, unit: np.ndarray, cells: np.ndarray) -> np.ndarray:
+        """Place of each of a row's ``cells`` in the row's traversal, from 1; cells at equal distances count as before it."""
+        h = self.left.shape[1]
+        left, right = ((half**2).sum(1)[:, None] - 2 * half @ book.T + (book**2).sum(1) for half, book in ((unit[:, :h], self.left), (unit[:, h:], self.right)))
+        out = np.empty(cells.shape, np.int64)
+        for k, (a, b, c) in enumerate(zip(left, right, cells, strict=True)):
+            reach = a[c // self.size] + b[c % self.size] + 1e-12
+            out[k] = np.searchsorted(np.sort(b), reach[:, None] - a, "right").sum(1)
+        return out
+
+
 def _k_means(x: np.ndarray, k: int, rounds: int = 12) -> np.ndarray:
     rng = np.random.default_rng(7)
     book = x[rng.choice(len(x), k, replace=False)]
@@ -104,6 +117,29 @@ def nodes_of(vectors: DataFrame, id_col: str, vec_col: str, label_col: str) -> t
     return rows.select("vec_id", "node"), nodes
 
 
+def fewest_visits(place: np.ndarray, weight: np.ndarray, target: float) -> int:
+    """Least number of visits that reaches the target share of the weights."""
+    order = np.argsort(place, kind="stable")
+    share = weight[order].cumsum() / weight.sum()
+    return int(place[order][np.searchsorted(share, target - 1e-12)])
+
+
+def visits_assumed(unit: np.ndarray, grid: Grid, cosine: float, target: float) -> int:
+    """Cells to visit so that the target share of made partners, which lie at ``cosine`` in random directions, is reached.
+
+    They need no partner among the rows, so that rare near copies are found as well; partners
+    nearer than ``cosine`` lie in earlier cells. Every home cell of queries weighs the same.
+    """
+    rng = np.random.default_rng(11)
+    aside = rng.normal(size=(len(unit), PARTNERS, unit.shape[1]))
+    aside -= (aside * unit[:, None]).sum(2, keepdims=True) * unit[:, None]
+    aside /= np.maximum(np.sqrt((aside**2).sum(2, keepdims=True)), 1e-300)
+    made = (cosine * unit[:, None] + math.sqrt(1 - cosine**2) * aside).reshape(-1, unit.shape[1])
+    place = grid.places(unit, grid.traverse(made, 1)[:, 0].reshape(len(unit), PARTNERS))
+    _, cell, count = np.unique(grid.traverse(unit, 1)[:, 0], return_inverse=True, return_counts=True)
+    return fewest_visits(place.ravel(), np.repeat(1 / count[cell], PARTNERS), target)
+
+
 def visits_needed(nodes: DataFrame, queries: list, grid: Grid, dim: int, cosine: float, target: float) -> int:
     """Cells to visit so that ``target`` of the queries' true partners lie in them; brute force over all rows."""
     if not queries:
@@ -218,7 +254,9 @@ def near_duplicates(vectors: DataFrame, id_col: str = "vec_id", vec_col: str = "
     if not len(learn):
         learn = np.array([r["v"] for r in valid.select("v").limit(FIT_ROWS).collect()], np.float64)
     grid = fit_grid(learn / np.sqrt((learn**2).sum(1, keepdims=True)), total)
-    visits = visits_needed(valid, sample(QUERY_ROWS, 2), grid, dim, cosine, target)
+    queries = sample(QUERY_ROWS, 2) or sample(FIT_ROWS, 1)[:QUERY_ROWS] or valid.select("node", "label", "v").limit(QUERY_ROWS).collect()
+    asked = np.array([q["v"] for q in queries], np.float64)
+    visits = max(visits_assumed(asked / np.sqrt((asked**2).sum(1, keepdims=True)), grid, cosine, target), visits_needed(valid, queries, grid, dim, cosine, target))
     shared = spark.sparkContext.broadcast(grid)
 
     def place(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

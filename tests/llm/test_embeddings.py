@@ -1,6 +1,8 @@
 import math
 import random
 
+import numpy as np
+
 from neardup.llm import embeddings
 
 
@@ -65,3 +67,27 @@ def test_empty_and_alone(spark):
     assert run(spark, []) == []
     assert run(spark, [(5, None, 1)]) == [(5, 0, 5, True)]
     assert run(spark, [(5, [1.0, 2.0], 1), (3, [2.0, 4.0], 1), (4, [2.0, 4.0], 2)]) == [(3, 1, 3, True), (4, 0, 4, True), (5, 1, 3, False)]
+
+
+def rare_rows(n, pairs, dim=32, copies=0):
+    """Vectors without near duplicates, but for a few pairs near the threshold, and near copies of one vector."""
+    rng = np.random.default_rng(5)
+    x = rng.normal(size=(n, dim))
+    x /= np.sqrt((x**2).sum(1, keepdims=True))
+    w = rng.normal(size=(pairs, dim))
+    w -= (w * x[:pairs]).sum(1, keepdims=True) * x[:pairs]
+    near = 0.935 * x[:pairs] + math.sqrt(1 - 0.935**2) * w / np.sqrt((w**2).sum(1, keepdims=True))
+    tight = x[-1] + rng.normal(size=(copies, dim)) * 0.02
+    return [(k, v.tolist(), 1) for k, v in enumerate(np.r_[x, near, tight])]
+
+
+def links_of(spark, rows, cap):
+    got = {d: k for d, k, _, _ in run(spark, rows)}
+    return sum(got[d] > 0 for d in range(cap))
+
+
+def test_rare_pairs_of_a_larger_table(spark, monkeypatch):
+    monkeypatch.setattr(embeddings, "QUERY_ROWS", 40)
+    monkeypatch.setattr(embeddings, "BLOCK", 100)
+    monkeypatch.setattr(embeddings, "CELL_ROWS", 60)
+    assert links_of(spark, rare_rows(3_000, 16), 16) == 16
