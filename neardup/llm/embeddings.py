@@ -8,6 +8,10 @@ measured on a bounded set of sample queries: partners made at the threshold, and
 partners, found by brute force over all rows, are ranked in their queries' traversals, and
 visits go on until the target share of both is reached. Every candidate pair is verified by cosine in double precision.
 
+Labels of a few blocks of rows are compared whole, block by block, and so miss nothing. Visits
+have no upper bound: where they are many, labels that take fewer blocks than visits are
+compared whole as well.
+
 Equal vectors of a label are one node with a count. Cells beyond ``BLOCK`` residents are
 dealt in blocks, and probes go to each. A task sums link counts and reports a spanning
 forest of what it linked, so a dense cluster never becomes a list of all its pairs.
@@ -32,8 +36,10 @@ from neardup.operators.scratch import Scratch
 
 COSINE = 0.93
 TARGET_RECALL = 0.995
-#: Bounds: codebook sample, recall queries, cells visited, residents of one block.
-FIT_ROWS, QUERY_ROWS, MOST_VISITS, BLOCK = 20_000, 1_000, 256, 4_096
+#: Bounds: codebook sample, recall queries, residents of one block.
+FIT_ROWS, QUERY_ROWS, BLOCK = 20_000, 1_000, 4_096
+#: A label of so many blocks at most is compared whole; so is one of as many blocks as visits, if visits are above MOST_VISITS.
+EXACT_BLOCKS, MOST_VISITS = 4, 256
 CELL_ROWS = 256
 #: Made partners of a sampled query.
 PARTNERS = 16
@@ -141,7 +147,11 @@ def visits_assumed(unit: np.ndarray, grid: Grid, cosine: float, target: float) -
 
 
 def visits_needed(nodes: DataFrame, queries: list, grid: Grid, dim: int, cosine: float, target: float) -> int:
-    """Cells to visit so that ``target`` of the queries' true partners lie in them; brute force over all rows."""
+    """Cells to visit so that the target share of the queries' true partners lie in them; brute force over all rows.
+
+    Queries weigh the same whatever their number of partners, and so do home cells of queries:
+    one dense cluster doesn't hide the small groups.
+    """
     if not queries:
         return 1
     spark = nodes.sparkSession
@@ -150,28 +160,34 @@ def visits_needed(nodes: DataFrame, queries: list, grid: Grid, dim: int, cosine:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         ids, labels, vectors, g = packed.value
         unit = vectors / np.sqrt((vectors**2).sum(1, keepdims=True))
-        order = g.traverse(unit, MOST_VISITS)
-        labels = np.array(labels)
-        found = np.zeros(MOST_VISITS + 1, np.int64)
+        labels, cells = np.array(labels), g.size**2
         for batch in batches:
             x = _units(batch.column(2), dim)
             home = g.traverse(x, 1)[:, 0] if len(x) else np.zeros(0, int)
             node, label = batch.column(0).to_numpy(), batch.column(1).to_numpy(zero_copy_only=False)
+            keys = []
             for lo in range(0, len(x), 4_096):
                 part = slice(lo, lo + 4_096)
                 q, r = np.nonzero((unit @ x[part].T >= cosine) & (labels[:, None] == label[part]) & (ids[:, None] != node[part]))
-                hit = order[q] == home[part][r][:, None]
-                found += np.bincount(np.where(hit.any(1), hit.argmax(1), MOST_VISITS), minlength=MOST_VISITS + 1)
-        yield pa.RecordBatch.from_arrays([pa.array(np.arange(MOST_VISITS + 1)), pa.array(found)], ["place", "n"])
-
-    got = nodes.select("node", "label", "v").mapInArrow(run, "place long, n long").groupBy("place").agg(F.sum("n").alias("n")).collect()
-    count = np.zeros(MOST_VISITS + 1, np.int64)
-    for r in got:
-        count[r["place"]] = r["n"]
-    if not count.sum():
+                keys.append(q * cells + home[part][r])
+            key, n = np.unique(np.concatenate(keys or [np.zeros(0, int)]), return_counts=True)
+            yield pa.RecordBatch.from_arrays([pa.array(key // cells), pa.array(key % cells), pa.array(n)], ["query", "cell", "n"])
+
+    # A query's partners lie in a few cells: at most one row for a query and a cell.
+    got = nodes.select("node", "label", "v").mapInArrow(run, "query long, cell long, n long").groupBy("query", "cell").agg(F.sum("n").alias("n")).toPandas()
+    if not len(got):
         return 1
-    share = count.cumsum() / count.sum()
-    return min(int(np.searchsorted(share, target - 1e-12)) + 1, MOST_VISITS)
+    query, n = got["query"].to_numpy(), got["n"].to_numpy(np.float64)
+    vectors = np.array([q["v"] for q in queries], np.float64)
+    unit = vectors / np.sqrt((vectors**2).sum(1, keepdims=True))
+    share = n / np.bincount(query, n)[query]
+    asked = np.unique(query)
+    home = grid.traverse(unit, 1)[:, 0]
+    _, cell, count = np.unique(home[asked], return_inverse=True, return_counts=True)
+    weight = np.zeros(len(queries))
+    weight[asked] = 1 / count[cell]
+    place = grid.places(unit[query], got["cell"].to_numpy()[:, None])[:, 0]
+    return fewest_visits(place, share * weight[query], target)
 
 
 def _verify(dim: int, cosine: float):
@@ -194,16 +210,16 @@ def _verify(dim: int, cosine: float):
             key = np.stack([batch.column(i).to_numpy(zero_copy_only=False).astype(np.int64) for i in (0, 1, 2, 3)], 1)
             node, n, home = (batch.column(i).to_numpy() for i in (4, 5, 6))
             x = _units(batch.column(7), dim)
-            seen = np.stack(batch.column(8).to_numpy(zero_copy_only=False))
             cuts = np.flatnonzero(np.r_[True, (key[1:] != key[:-1]).any(1), True])
             for lo, hi in zip(cuts[:-1], cuts[1:], strict=True):
                 place = tuple(key[lo, :3])
                 if place != here:
                     yield from close()
-                    here, ids, counts, units, visits, gain, tree = place, np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros((0, dim)), np.zeros((0, seen.shape[1]), np.int64), np.zeros(0, np.int64), np.zeros(0, np.int64)
+                    here, ids, counts, units, visits, gain, tree = place, np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros((0, dim)), None, np.zeros(0, np.int64), np.zeros(0, np.int64)
                 if key[lo, 3] == 0:
                     ids, counts = np.r_[ids, node[lo:hi]], np.r_[counts, n[lo:hi]]
-                    units, visits = np.r_[units, x[lo:hi]], np.r_[visits, seen[lo:hi]]
+                    seen = batch.column(8).slice(lo, hi - lo).flatten().to_numpy().reshape(hi - lo, -1)
+                    units, visits = np.r_[units, x[lo:hi]], seen if visits is None else np.r_[visits, seen]
                     gain, tree = np.zeros(len(ids), np.int64), np.arange(len(ids))
                     continue
                 if not len(ids):
@@ -242,45 +258,61 @@ def near_duplicates(vectors: DataFrame, id_col: str = "vec_id", vec_col: str = "
     sizes = nodes.groupBy(F.size("v").alias("d")).count().orderBy(F.col("count").desc(), "d").limit(1).collect()
     if not sizes:
         return rows.select("vec_id", F.lit(0).cast("long").alias("n_links"), F.col("vec_id").alias("component_id"), F.col("vec_id").isNotNull().alias("kept"))
-    dim, total = sizes[0]["d"], sizes[0]["count"]
+    dim = sizes[0]["d"]
     valid = nodes.where(F.size("v") == dim)
     parts = 1 << 30
-
-    def sample(most: int, salt: int) -> list:
-        keep = parts if total <= most else int(0.95 * most / total * parts)
-        return valid.where(F.pmod(F.xxhash64("node", F.lit(salt)), F.lit(parts)) < keep).select("node", "label", "v").orderBy("node").limit(most).collect()
-
-    learn = np.array([r["v"] for r in sample(FIT_ROWS, 1)], np.float64)
-    if not len(learn):
-        learn = np.array([r["v"] for r in valid.select("v").limit(FIT_ROWS).collect()], np.float64)
-    grid = fit_grid(learn / np.sqrt((learn**2).sum(1, keepdims=True)), total)
-    queries = sample(QUERY_ROWS, 2) or sample(FIT_ROWS, 1)[:QUERY_ROWS] or valid.select("node", "label", "v").limit(QUERY_ROWS).collect()
-    asked = np.array([q["v"] for q in queries], np.float64)
-    visits = max(visits_assumed(asked / np.sqrt((asked**2).sum(1, keepdims=True)), grid, cosine, target), visits_needed(valid, queries, grid, dim, cosine, target))
-    shared = spark.sparkContext.broadcast(grid)
-
-    def place(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            for lo in range(0, batch.num_rows, 2_048):
-                part = batch.slice(lo, 2_048)
-                cells = shared.value.traverse(_units(part.column(2), dim), visits)
-                yield pa.RecordBatch.from_arrays(
-                    [*(part.column(i) for i in range(4)), pa.array(cells[:, 0].astype(np.int64)), pa.array(list(cells.astype(np.int64)), pa.list_(pa.int64()))],
-                    ["node", "label", "v", "n", "home", "cells"],
-                )
-
-    kinds = dict(nodes.dtypes)
-    filed = scratch.cut(valid.select("node", "label", "v", "n").mapInArrow(place, f"node long, label {kinds['label']}, v {kinds['v']}, n long, home long, cells array<long>"), "filed")
     lk = F.xxhash64("label").alias("lk")
-    crowded = filed.groupBy(lk, F.col("home").alias("cell")).agg(F.count("*").alias("c")).where(F.col("c") > BLOCK).select("lk", "cell", F.ceil(F.col("c") / BLOCK).cast("int").alias("blocks"))
-    every = filed.select(lk, "node", "n", "home", "v", "cells")
-    residents = every.withColumn("cell", F.col("home")).join(crowded, ["lk", "cell"], "left").select(
-        "lk", "cell", F.pmod(F.xxhash64("node"), F.coalesce("blocks", F.lit(1))).alias("block"), F.lit(0).alias("role"), "node", "n", "home", "v", "cells"
-    )
-    probes = every.withColumn("cell", F.explode("cells")).join(crowded, ["lk", "cell"], "left").select(
-        "lk", "cell", F.explode(F.sequence(F.lit(0).cast("long"), F.coalesce("blocks", F.lit(1)).cast("long") - 1)).alias("block"), F.lit(1).alias("role"), "node", "n", "home", "v", "cells"
+    groups = scratch.cut(valid.groupBy(lk).agg(F.ceil(F.count("*") / BLOCK).cast("int").alias("blocks"), F.count("*").alias("c")), "groups")
+    total = groups.where(F.col("blocks") > EXACT_BLOCKS).agg(F.sum("c")).first()[0] or 0
+    limit = EXACT_BLOCKS
+    if total:
+        large = valid.join(groups.where(F.col("blocks") > EXACT_BLOCKS).select("lk"), lk == F.col("lk"), "left_semi").select("node", "label", "v")
+
+        def sample(most: int, salt: int) -> list:
+            keep = parts if total <= most else int(0.95 * most / total * parts)
+            return large.where(F.pmod(F.xxhash64("node", F.lit(salt)), F.lit(parts)) < keep).orderBy("node").limit(most).collect()
+
+        learn = sample(FIT_ROWS, 1) or large.limit(FIT_ROWS).collect()
+        units = np.array([r["v"] for r in learn], np.float64)
+        grid = fit_grid(units / np.sqrt((units**2).sum(1, keepdims=True)), total)
+        queries = sample(QUERY_ROWS, 2) or learn[:QUERY_ROWS]
+        asked = np.array([q["v"] for q in queries], np.float64)
+        visits = max(visits_assumed(asked / np.sqrt((asked**2).sum(1, keepdims=True)), grid, cosine, target), visits_needed(large, queries, grid, dim, cosine, target))
+        visits = min(visits, grid.size**2)
+        # Beyond MOST_VISITS labels go block by block where that is fewer places; the visits aren't cut.
+        limit = EXACT_BLOCKS if visits <= MOST_VISITS else max(EXACT_BLOCKS, visits)
+
+    dealt = valid.select(lk, "node", "label", "v", "n").join(groups, "lk")
+    small = dealt.where(F.col("blocks") <= limit).withColumn("cell", F.lit(-1).cast("long"))
+    none = F.lit(None).cast("array<long>").alias("cells")
+    block = F.pmod(F.xxhash64("node"), F.coalesce("blocks", F.lit(1))).alias("block")
+    blocks = F.explode(F.sequence(F.lit(0).cast("long"), F.coalesce("blocks", F.lit(1)).cast("long") - 1)).alias("block")
+    met = small.select("lk", "cell", block, F.lit(0).alias("role"), "node", "n", F.col("cell").alias("home"), "v", F.array("cell").alias("cells")).unionByName(
+        small.select("lk", "cell", blocks, F.lit(1).alias("role"), "node", "n", F.col("cell").alias("home"), "v", none)
     )
-    met = residents.unionByName(probes).repartition("lk", "cell", "block").sortWithinPartitions("lk", "cell", "block", "role")
+    if total:
+        shared = spark.sparkContext.broadcast(grid)
+
+        def place(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            step = int(np.clip((1 << 19) // visits, 64, 2_048))
+            for batch in batches:
+                for lo in range(0, batch.num_rows, step):
+                    part = batch.slice(lo, step)
+                    cells = shared.value.traverse(_units(part.column(2), dim), visits)
+                    yield pa.RecordBatch.from_arrays(
+                        [*(part.column(i) for i in range(4)), pa.array(cells[:, 0].astype(np.int64)), pa.array(list(cells.astype(np.int64)), pa.list_(pa.int64()))],
+                        ["node", "label", "v", "n", "home", "cells"],
+                    )
+
+        kinds = dict(nodes.dtypes)
+        spread = dealt.where(F.col("blocks") > limit).select("node", "label", "v", "n")
+        filed = scratch.cut(spread.mapInArrow(place, f"node long, label {kinds['label']}, v {kinds['v']}, n long, home long, cells array<long>"), "filed")
+        crowded = filed.groupBy(lk, F.col("home").alias("cell")).agg(F.count("*").alias("c")).where(F.col("c") > BLOCK).select("lk", "cell", F.ceil(F.col("c") / BLOCK).cast("int").alias("blocks"))
+        every = filed.select(lk, "node", "n", "home", "v", "cells")
+        residents = every.withColumn("cell", F.col("home")).join(crowded, ["lk", "cell"], "left").select("lk", "cell", block, F.lit(0).alias("role"), "node", "n", "home", "v", "cells")
+        probes = every.withColumn("cell", F.explode("cells")).join(crowded, ["lk", "cell"], "left").select("lk", "cell", blocks, F.lit(1).alias("role"), "node", "n", "home", "v", none)
+        met = met.unionByName(residents).unionByName(probes)
+    met = met.repartition("lk", "cell", "block").sortWithinPartitions("lk", "cell", "block", "role")
     found = scratch.cut(met.mapInArrow(_verify(dim, cosine), "kind int, a long, b long"), "found")
     links = found.where("kind = 0").groupBy(F.col("a").alias("node")).agg(F.sum("b").alias("others"))
     stars = star_edges(found.where("kind = 1"), "a", "b", scratch).withColumnRenamed("node", "_n")

@@ -91,3 +91,26 @@ def test_rare_pairs_of_a_larger_table(spark, monkeypatch):
     monkeypatch.setattr(embeddings, "BLOCK", 100)
     monkeypatch.setattr(embeddings, "CELL_ROWS", 60)
     assert links_of(spark, rare_rows(3_000, 16), 16) == 16
+
+
+def test_pairs_beside_a_cluster_and_above_most_visits(spark, monkeypatch):
+    for name, value in (("QUERY_ROWS", 400), ("BLOCK", 300), ("CELL_ROWS", 30), ("EXACT_BLOCKS", 1), ("MOST_VISITS", 4)):
+        monkeypatch.setattr(embeddings, name, value)
+    rows = rare_rows(2_000, 24, copies=1_000)
+    assert links_of(spark, rows, 24) == 24
+
+
+def test_few_rows_of_a_label_miss_nothing(spark, monkeypatch):
+    monkeypatch.setattr(embeddings, "visits_assumed", lambda *_: 1)
+    monkeypatch.setattr(embeddings, "visits_needed", lambda *_: 1)
+    assert links_of(spark, rare_rows(1_500, 20), 20) == 20
+
+
+def test_true_partners_weigh_by_home_cell(spark):
+    grid = embeddings.Grid(np.eye(4)[:3], np.eye(4)[:3])
+    unit = np.array([[1, 0, 0, 0, 1, 0, 0, 0]] * 30 + [[0.8, 0.6, 0, 0, 0, 0, 1, 0]], float) / math.sqrt(2)
+    near = np.array([[0.6, 0.8, 0, 0, 0, 0, 1, 0]]) / math.sqrt(2)
+    vectors = np.r_[unit, near]
+    nodes = spark.createDataFrame([(k, 1, v.tolist()) for k, v in enumerate(vectors)], "node long, label int, v array<double>")
+    queries = [{"node": k, "label": 1, "v": v.tolist()} for k, v in enumerate(unit)]
+    assert embeddings.visits_needed(nodes, queries, grid, 8, 0.93, 0.995) >= 2
