@@ -3,7 +3,8 @@
 Features of a text: densities of lexicon words by category, hits near second-person
 words, hits that appear only after undoing obfuscation, capitals, punctuation and
 lengthening rates. Part of the lexicon is fixed below, part is learned: hashed words
-that mark toxic training rows far more than others.
+that mark toxic training rows far more than others. Hashed word starts that are dense in
+toxic training rows are features as well; they need no word list of a text's language.
 
 Training uses labelled rows whose crc32(id) mod 5 is not 0, at most ``TRAIN_ROWS`` of
 each class, chosen by hash; a fifth of these is kept for calibration. The sample's
@@ -33,7 +34,11 @@ from .textbytes import ASCII_FOLD, Rolling, Words, per_row_sum, slices
 
 FOLDS, HELD_OUT, CALIBRATE = 5, 0, 1
 TRAIN_ROWS = 10_000
-LEARNED_WORDS = 200
+LEARNED_WORDS = 1_000
+#: A learned word or start stands in so many toxic training rows at least, however large the sample.
+LEAST_ROWS = 5
+#: Word starts: lengths in bytes, hash bins, how many are learned, steps of density, tokens added to a text's own.
+START_BYTES, START_BITS, STARTS, STEPS, PRIOR_TOKENS = (2, 3, 4), 16, 96, 24, 30
 
 # Fixed word lists, by category; matched whole, A-Z folded.
 LEXICON = {
@@ -77,14 +82,16 @@ class Lexicon:
 
     hashes: np.ndarray
     category: np.ndarray
+    #: Sorted hash bins of learned word starts.
+    starts: np.ndarray
 
     @classmethod
-    def build(cls, learned: np.ndarray) -> Lexicon:
+    def build(cls, learned: np.ndarray, starts: np.ndarray | None = None) -> Lexicon:
         parts = [_hash_words(sorted(set(LEXICON[c].split()))) for c in LEXICON] + [learned.astype(np.uint64)]
         h = np.concatenate(parts)
         c = np.concatenate([np.full(len(p), k) for k, p in enumerate(parts)])
         order = np.argsort(h, kind="stable")
-        return cls(h[order], c[order])
+        return cls(h[order], c[order], np.zeros(0, np.int64) if starts is None else np.sort(starts))
 
     def find(self, h: np.ndarray) -> np.ndarray:
         """Category of each hash, -1 if it is none's; the learned list also counts words of others."""
@@ -100,11 +107,22 @@ def token_hashes(data: np.ndarray, offsets: np.ndarray) -> tuple[Words, np.ndarr
     return tokens, Rolling(ASCII_FOLD[data]).of(tokens.start, tokens.end)
 
 
+def word_starts(data: np.ndarray, tokens: Words, but: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Row and hash bin of every start of the tokens, without the tokens of ``but``."""
+    rolling, row = Rolling(ASCII_FOLD[data]), tokens.rows()
+    rows, bins = [], []
+    for k in START_BYTES:
+        on = np.flatnonzero((tokens.end - tokens.start >= k) & ~but)
+        rows.append(row[on])
+        bins.append((rolling.of(tokens.start[on], tokens.start[on] + k) >> np.uint64(64 - START_BITS)).astype(np.int64))
+    return np.concatenate(rows), np.concatenate(bins)
+
+
 def features(data: np.ndarray, offsets: np.ndarray, lexicon: Lexicon) -> np.ndarray:
-    """Feature matrix of a slice's texts, columns as in FEATURES."""
-    rows = len(offsets) - 1
+    """Feature matrix of a slice's texts, columns as in FEATURES and then the densities of learned word starts."""
+    rows, many = len(offsets) - 1, len(lexicon.starts)
     if not len(data):
-        return np.zeros((rows, len(FEATURES)))
+        return np.zeros((rows, len(FEATURES) + many))
     tokens, h = token_hashes(data, offsets)
     words = Words(data, offsets)
     n = np.maximum(tokens.per_row, 1)
@@ -157,7 +175,16 @@ def features(data: np.ndarray, offsets: np.ndarray, lexicon: Lexicon) -> np.ndar
     thrice = np.zeros(len(data), bool)
     thrice[2:] = (data[2:] == data[1:-1]) & (data[1:-1] == data[:-2]) & _LETTER[data[2:]] & ~_DIGIT[data[2:]]
     out["stretched"] = per_row_sum(thrice, offsets) / size
-    return np.stack([np.asarray(out[f], np.float64) for f in FEATURES], 1)
+    x = np.stack([np.asarray(out[f], np.float64) for f in FEATURES], 1)
+    if not many:
+        return x
+    which = np.full(1 << START_BITS, -1)
+    which[lexicon.starts] = np.arange(many)
+    at, bins = word_starts(data, tokens, hit)
+    mark = which[bins]
+    at, mark = at[mark >= 0], mark[mark >= 0]
+    dense = np.bincount(at * many + mark, minlength=rows * many).reshape(rows, many) / (tokens.per_row + PRIOR_TOKENS)[:, None]
+    return np.hstack([x, 100 * dense])
 
 
 def fold_of(doc_id: int | None) -> int:
@@ -219,13 +246,52 @@ def learn_words(sample: DataFrame, most: int = LEARNED_WORDS) -> np.ndarray:
         return np.zeros(0, np.uint64)
     counts = fit.select("toxic", "text").mapInArrow(run, "h long, bad long, good long").groupBy("h").agg(F.sum("bad").alias("bad"), F.sum("good").alias("good"))
     odds = (F.col("bad") / bad) / ((F.col("good") + 1) / good)
-    strong = counts.where((F.col("bad") >= max(5, 0.02 * bad)) & (odds >= 10)).orderBy(F.col("bad").desc(), "h").limit(most).collect()
+    strong = counts.where((F.col("bad") >= LEAST_ROWS) & (odds >= 10)).orderBy(F.col("bad").desc(), "h").limit(most).collect()
     return np.array([r["h"] for r in strong], np.int64).view(np.uint64)
 
 
+def learn_starts(sample: DataFrame, learned: np.ndarray, most: int = STARTS) -> np.ndarray:
+    """Bins of word starts whose density parts toxic from other training rows best; lexicon words left out.
+
+    Tasks count rows by bin, class and step of density, so that the driver gets bounded counts.
+    """
+    shared = sample.sparkSession.sparkContext.broadcast(Lexicon.build(learned))
+    size = 1 << START_BITS
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            toxic = batch.column(0).to_numpy(zero_copy_only=False).astype(np.int64)
+            for lo, hi, data, offsets in slices(batch.column(1)):
+                tokens, h = token_hashes(data, offsets)
+                if not len(h):
+                    continue
+                row, bins = word_starts(data, tokens, shared.value.find(h) >= 0)
+                key, n = np.unique(row * size + bins, return_counts=True)
+                row, bins = key // size, key % size
+                step = np.clip(np.floor(2 * np.log2(1000 * n / (tokens.per_row[row] + PRIOR_TOKENS))), 0, STEPS - 1).astype(np.int64)
+                key, n = np.unique((bins * 2 + toxic[lo:hi][row]) * STEPS + step, return_counts=True)
+                yield pa.RecordBatch.from_arrays([pa.array(key), pa.array(n)], ["key", "n"])
+
+    fit = sample.where(fold_column("doc_id") != CALIBRATE)
+    totals = {r["toxic"]: r["count"] for r in fit.groupBy("toxic").count().collect()}
+    if not totals.get(0) or not totals.get(1):
+        return np.zeros(0, np.int64)
+    got = fit.select("toxic", "text").mapInArrow(run, "key long, n long").groupBy("key").agg(F.sum("n").alias("n")).toPandas()
+    rows = np.zeros(size * 2 * STEPS)
+    rows[got["key"].to_numpy(np.int64)] = got["n"].to_numpy()
+    # Rows with at least a step's density, by bin, class and step.
+    rows = rows.reshape(size, 2, STEPS)[:, :, ::-1].cumsum(2)[:, :, ::-1]
+    good, bad = rows[:, 0], rows[:, 1]
+    odds = ((bad + 0.5) / totals[1]) / ((good + 0.5) / totals[0])
+    gain = np.where((bad >= LEAST_ROWS) & (odds >= 3), bad * np.log(np.maximum(odds, 1)), 0).max(1)
+    best = np.lexsort((np.arange(size), -gain))[:most]
+    return best[gain[best] > 0]
+
+
 def fit(docs: DataFrame, labels: DataFrame, scratch: Scratch) -> Model:
     sample = training_sample(docs, labels, scratch)
-    lexicon = Lexicon.build(learn_words(sample))
+    learned = learn_words(sample)
+    lexicon = Lexicon.build(learned, learn_starts(sample, learned))
     shared = docs.sparkSession.sparkContext.broadcast(lexicon)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

@@ -71,6 +71,16 @@ def test_toxicity_held_out(spark):
     assert len(worded) > 20 and sum(got[d].predicted for d in worded) / len(worded) > 0.9
 
 
+def test_toxicity_held_out_of_all_languages(spark):
+    sf_dir = "/root/testdata/sf0.1"
+    got = {r.doc_id: r.predicted for r in QUERIES["op8_toxicity"](spark, sf_dir).where("held_out").collect()}
+    labels = {r.doc_id: r.toxic for r in spark.read.parquet(f"{sf_dir}/labels.parquet").collect() if r.doc_id in got}
+    toxic, clean = ([d for d in labels if labels[d] == k] for k in (1, 0))
+    found, wrong = sum(got[d] for d in toxic), sum(got[d] for d in clean)
+    print(found, len(toxic), wrong, len(clean))
+    assert len(toxic) > 90 and found / len(toxic) > 0.75 and wrong / len(clean) < 0.01
+
+
 def test_trees_and_isotonic():
     rng = np.random.default_rng(1)
     x = rng.normal(size=(3000, 4))
