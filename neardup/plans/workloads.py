@@ -24,6 +24,8 @@ from .sqltext import RHO, TAU
 MACHINES = (2, 4, 8, 16, 32, 64)
 TABLE1_MACHINES = (12, 24, 36)
 TABLE1_STEPS = (0.1, 0.2, 0.3, 0.5, 0.75, 1.0)
+GROWTH_STEPS = (0.1, 0.2, 0.3, 0.4, 0.5, 0.6, 0.7, 0.8, 0.9, 1.0)
+RHOS = (1.0, 1.05, 1.1, 1.15, 1.2, 1.25, 1.3)
 
 
 def _balanced(spark: SparkSession, sf_dir: str, n: int) -> DataFrame:
@@ -162,7 +164,7 @@ def growth(spark: SparkSession, sf_dir: str, steps: tuple[float, ...], cfg: Conf
 
 
 @query("w6_time_ratio", None)
-def w6_time_ratio(spark, sf_dir, steps: tuple[float, ...] = (0.25, 0.5, 0.75, 1.0)):
+def w6_time_ratio(spark, sf_dir, steps: tuple[float, ...] = GROWTH_STEPS):
     """Time of clustering all pages from scratch over the time of the incremental batch."""
     cfg = Config(grid=fine_grid(sigs(spark, sf_dir), 3))
     rows = [(s, float(t1), float(t0), t0 / t1) for s, _, _, t1, t0, _ in growth(spark, sf_dir, steps, cfg)]
@@ -170,7 +172,7 @@ def w6_time_ratio(spark, sf_dir, steps: tuple[float, ...] = (0.25, 0.5, 0.75, 1.
 
 
 @query("table1_errors", None)
-def table1_errors(spark, sf_dir, steps: tuple[float, ...] = (0.3, 0.75, 1.0), machines: tuple[int, ...] = TABLE1_MACHINES):
+def table1_errors(spark, sf_dir, steps: tuple[float, ...] = TABLE1_STEPS, machines: tuple[int, ...] = TABLE1_MACHINES):
     """Relative precision and recall errors of incremental groups against groups from scratch.
 
     Machines change where pages meet, not which pages meet: one replay serves all counts,
@@ -187,7 +189,7 @@ def table1_errors(spark, sf_dir, steps: tuple[float, ...] = (0.3, 0.75, 1.0), ma
 
 
 @query("w9_rho_sweep", None)
-def w9_rho_sweep(spark, sf_dir, taus: tuple[float, ...] = (0.7, 0.8, 0.9), rhos: tuple[float, ...] = (1.0, 1.1, 1.2, 1.3)):
+def w9_rho_sweep(spark, sf_dir, taus: tuple[float, ...] = (0.7, 0.8, 0.9), rhos: tuple[float, ...] = RHOS):
     """Recall of true pairs and cells contacted, by threshold, factor and dimensions."""
     s = sigs(spark, sf_dir)
     truth = Scratch(spark, "truth").cut(compare.brute_pairs(s, min(taus)), "pairs")
