@@ -72,7 +72,7 @@ def _q(s: str) -> str:
 def entities(text: str = "text") -> Column:
     """Array of the entities of a text, in order; empty for null."""
     # Most texts have none of the marks below and skip the long pattern.
-    marks = rf"@|[0-9]{{3}}|[0-9]\.[0-9]|[0-9a-f]{{32}}|(?<![\p{{L}}])(?:{_ALL_TITLES}|{_ALL_GIVEN})[. ]|[A-Z]{{2}}[0-9]{{2}}|(?:sk|pk|ghp|gho|xox|AKIA)[-_A-Za-z0-9]{{16}}"
+    marks = rf"@|[0-9]{{3}}|[0-9](?:[ -]?[0-9]){{12}}|[0-9]\.[0-9]|[0-9a-f]{{32}}|(?<![\p{{L}}])(?:{_ALL_TITLES}|{_ALL_GIVEN})[. ]|[A-Z]{{2}}[0-9]{{2}}|(?:sk|pk|ghp|gho|xox|AKIA)[-_A-Za-z0-9]{{16}}"
     return F.expr(f"CASE WHEN `{text}` RLIKE {_q(marks)} THEN regexp_extract_all(`{text}`, {_q(ANY)}, 0) ELSE CAST(array() AS ARRAY<STRING>) END")
 
 

@@ -84,3 +84,10 @@ def test_plan_is_native_and_empty_works(spark):
     plan = pii.replace_entities(frame)._jdf.queryExecution().executedPlan().toString()
     assert not re.search("Python|Arrow|Pandas", plan)
     assert pii.replace_entities(frame.limit(0)).count() == 0
+
+
+def test_a_number_in_pairs_needs_no_other_mark(spark):
+    texts = [(1, "card 41 11 11 11 11 11 11 11 only"), (2, "card 4-1-1-1-1-1-1-1-1-1-1-1-1-1-1-1 only")]
+    frame = spark.createDataFrame([(d, t, "a", 1) for d, t in texts], "doc_id long, text string, e string, form int")
+    got = {r.doc_id: r for r in pii.replace_entities(frame).collect()}
+    assert all(got[d].n_entities == 1 and got[d].text != t for d, t in texts)
