@@ -267,14 +267,23 @@ def mark_revisits(pages: DataFrame, min_bytes: int = 0) -> DataFrame:
     )
 
 
+def sample_pages(pages: DataFrame) -> list:
+    """About SAMPLE_RECORDS pages at most, by hash over the whole table, each cut to its share of SAMPLE_BYTES; in a fixed order."""
+    each, parts, total = SAMPLE_BYTES // SAMPLE_RECORDS, 1 << 30, pages.count()
+    cut = pages.select("page_id", F.substring("url", 1, 2_000).alias("url"), F.substring("html", 1, each).alias("html"))
+    keep = parts if total <= SAMPLE_RECORDS else int(0.95 * SAMPLE_RECORDS / total * parts)
+    hashed = F.pmod(F.xxhash64("page_id", "url"), F.lit(parts))
+    # Where many rows share an id and a URL the hash may pick none of them.
+    rows = cut.where(hashed < keep).limit(SAMPLE_RECORDS).collect() or cut.limit(SAMPLE_RECORDS).collect()
+    return sorted(rows, key=lambda r: (r["page_id"] or 0, r["url"] or "", r["html"] or ""))
+
+
 def archive_pages(pages: DataFrame, folder: str | None = None, min_bytes: int = 0) -> tuple[DataFrame, str]:
     """Train, mark revisits, write; returns the written manifest and the folder."""
     spark = pages.sparkSession
     scratch = Scratch(spark, "warc")
     folder = folder or scratch.path("archives")
-    # A bounded sample: at most SAMPLE_RECORDS pages, each cut to its share of SAMPLE_BYTES.
-    each = SAMPLE_BYTES // SAMPLE_RECORDS
-    sample = pages.select("page_id", F.substring("url", 1, 2_000).alias("url"), F.substring("html", 1, each).alias("html")).limit(SAMPLE_RECORDS).collect()
+    sample = sample_pages(pages)
     dictionary = train_dictionary([build_record(r["page_id"], r["url"], (r["html"] or "").encode(), None) for r in sample])
     manifest = scratch.cut(write_archives(mark_revisits(pages, min_bytes), folder, dictionary), "manifest")
     return manifest, folder

@@ -125,3 +125,12 @@ def test_packing_plan_is_the_cheapest_preference():
         _, _, filled = packing._pack(sizes[order].tolist(), packing.LENGTHS, prefer)
         assert cost <= sum(packing.bin_cost(min(c for c in packing.LENGTHS if c >= f)) for f in filled)
     assert (offset + sizes <= capacity).all()
+
+
+def test_dictionary_sample_is_spread_over_the_table(spark, monkeypatch):
+    monkeypatch.setattr(warc, "SAMPLE_RECORDS", 100)
+    seen = []
+    monkeypatch.setattr(warc, "train_dictionary", lambda samples: seen.extend(samples) or b"")
+    pages = spark.createDataFrame([(k, f"http://site{k // 1_000}.org/{k}", "x") for k in range(4_000)], "page_id long, url string, html string").coalesce(1)
+    warc.archive_pages(pages)
+    assert 50 < len(seen) <= 100 and all(sum(b"site%d.org" % k in x for x in seen) >= 8 for k in range(4))
