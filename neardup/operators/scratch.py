@@ -2,14 +2,16 @@
 
 Iterative operators write each round as Parquet below the shared folder named by
 ``spark.checkpoint.dir`` and read it back. Local checkpoints are never used: their
-blocks have one copy and go with their executor. Where the setting is absent (unit
-tests, notebooks) one temporary folder per session takes its place.
+blocks have one copy and go with their executor. Where the setting is absent, a session
+whose executors run on this machine (unit tests, notebooks) gets one temporary folder;
+on a cluster, where executors wouldn't see such a folder, it is an error.
 """
 
 from __future__ import annotations
 
 import atexit
 import gc
+import re
 import tempfile
 import uuid
 
@@ -23,6 +25,8 @@ def shared_folder(spark: SparkSession) -> str:
     named = spark.sparkContext.getConf().get("spark.checkpoint.dir") or spark.conf.get("spark.checkpoint.dir", None)
     if named:
         return named.rstrip("/")
+    if not re.match(r"local(\[|$)", spark.sparkContext.master):
+        raise RuntimeError("spark.checkpoint.dir must name a folder that all executors share")
     app = spark.sparkContext.applicationId
     if app not in _OWN:
         _OWN[app] = tempfile.mkdtemp(prefix="neardup-")

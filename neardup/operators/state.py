@@ -15,13 +15,15 @@ from .incremental import GROUPS, MEMBERSHIP, REDIRECTS, SIGNATURES, State
 _TABLES = {"membership": MEMBERSHIP, "groups": GROUPS, "signatures": SIGNATURES, "redirects": REDIRECTS}
 
 
-class StateStore:
+class SharedFolder:
+    """Small named files of a folder, through the Hadoop file system; a swap replaces a file in one step."""
+
     def __init__(self, spark: SparkSession, root: str):
         self.spark, self.root = spark, root.rstrip("/")
         self._path = spark._jvm.org.apache.hadoop.fs.Path
         self._fs = self._path(self.root).getFileSystem(spark._jsc.hadoopConfiguration())
 
-    def _read(self, name: str) -> str | None:
+    def read(self, name: str) -> str | None:
         at = self._path(f"{self.root}/{name}")
         if not self._fs.exists(at):
             return None
@@ -31,7 +33,7 @@ class StateStore:
         finally:
             stream.close()
 
-    def _swap(self, name: str, text: str) -> None:
+    def swap(self, name: str, text: str) -> None:
         new, at = self._path(f"{self.root}/{name}.new"), self._path(f"{self.root}/{name}")
         out = self._fs.create(new, True)
         out.write(bytearray(text.encode()))
@@ -42,8 +44,17 @@ class StateStore:
         array[0] = overwrite
         context.rename(new, at, array)
 
+    def delete(self, name: str) -> None:
+        self._fs.delete(self._path(f"{self.root}/{name}"), True)
+
+
+class StateStore:
+    def __init__(self, spark: SparkSession, root: str):
+        self.spark, self.root = spark, root.rstrip("/")
+        self._files = SharedFolder(spark, root)
+
     def pointer(self) -> dict:
-        return json.loads(self._read("CURRENT") or '{"version": 0, "batch": -1}')
+        return json.loads(self._files.read("CURRENT") or '{"version": 0, "batch": -1}')
 
     def load(self) -> State:
         now = self.pointer()
@@ -60,8 +71,7 @@ class StateStore:
         version = now["version"] + 1
         for t in _TABLES:
             getattr(state, t).write.mode("overwrite").parquet(f"{self.root}/v{version:08d}/{t}")
-        self._swap("CURRENT", json.dumps({"version": version, "batch": batch_id}))
-        old = self._path(f"{self.root}/v{version - 2:08d}")
-        if version > 2 and self._fs.exists(old):
-            self._fs.delete(old, True)
+        self._files.swap("CURRENT", json.dumps({"version": version, "batch": batch_id}))
+        if version > 2:
+            self._files.delete(f"v{version - 2:08d}")
         return True
