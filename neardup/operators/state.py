@@ -44,6 +44,10 @@ class SharedFolder:
         array[0] = overwrite
         context.rename(new, at, array)
 
+    def folders(self, name: str) -> list[str]:
+        """Names of the folders in one of this folder's."""
+        return [s.getPath().getName() for s in self._fs.listStatus(self._path(f"{self.root}/{name}")) if s.isDirectory()]
+
     def delete(self, name: str) -> None:
         self._fs.delete(self._path(f"{self.root}/{name}"), True)
 
