@@ -1,51 +1,90 @@
 """Best-fit packing of documents into sequences of several permitted lengths.
 
-Items are taken longest first; each goes to the open bin it fills best, or opens one. Which
-size is opened is a joint choice: for every permitted length as the preferred opening size
-the whole shard is packed, every bin is then downsized to the least permitted length that
-holds its contents, and the plan of least total cost is kept. A bin of length c costs
-c * (1 + c / QUADRATIC) + FIXED: linear work, attention and a fixed share.
+Items are taken longest first; each goes to the open bin it fills best, of equals to the one
+last put into. Where it fits none, a
+bin is opened, of the length that costs least: for every permitted length the bin is filled
+in advance with the largest items still to come, downsized to the least length that holds
+them, and its cost divided by the words in it. At the end every bin is downsized to its
+contents. A bin of length c costs c * (1 + c / QUADRATIC) + FIXED: linear work, attention and
+a fixed share.
 
 Items longer than the largest length are cut into full pieces and a rest, nothing is
-dropped. Sizes travel without texts; they are dealt evenly over shards of about
-``SHARD_ITEMS`` items, each packed by one task in bounded chunks.
+dropped. Sizes travel without texts; they are dealt by hash over shards of about
+``SHARD_ITEMS`` items, each packed by one task. Shards and the order in them follow ids,
+sizes and the place among equal rows, so the plan doesn't depend on how rows were dealt,
+and a task that runs again makes the same bins.
 
 Defined results: null, empty and blank texts have size 0 and take no bin (bin null,
-capacity 0); repeated rows are separate items.
+position and capacity 0); repeated rows are separate items; ties fall to a hash of the id;
+other columns are left out.
 """
 
 from __future__ import annotations
 
-from bisect import bisect_left
-from collections.abc import Iterator
+from bisect import bisect_left, bisect_right
 
 import numpy as np
 import pyarrow as pa
-from pyspark import TaskContext
 from pyspark.sql import DataFrame, functions as F
 
 from neardup.operators.scratch import Scratch
 
 from .mixing import word_count
+from .ordinals import counted, numbered
 
 LENGTHS = (512, 1024, 2048, 4096, 8192)
 QUADRATIC = 16_384
 FIXED = 16
 SHARD_ITEMS = 50_000
-CHUNK_ITEMS = 100_000
 
 
 def bin_cost(capacity: int) -> float:
     return capacity * (1 + capacity / QUADRATIC) + FIXED
 
 
-def _pack(sizes: list[int], lengths: tuple[int, ...], prefer: int) -> tuple[list[int], list[int], list[int]]:
-    """Best-fit decreasing of descending sizes: bin and offset of each item, contents of each bin."""
+class _Waiting:
+    """Items still to come: their distinct sizes, ascending, with counts."""
+
+    def __init__(self, sizes: list[int]):
+        self.counts: dict[int, int] = {}
+        for s in sizes:
+            self.counts[s] = self.counts.get(s, 0) + 1
+        self.sizes = sorted(self.counts)
+
+    def take(self, size: int) -> None:
+        self.counts[size] -= 1
+        if not self.counts[size]:
+            del self.counts[size], self.sizes[bisect_left(self.sizes, size)]
+
+    def filling(self, space: int) -> int:
+        """Words put into ``space`` by the largest items that fit, one after the other."""
+        left, at = space, len(self.sizes)
+        while left and (at := bisect_right(self.sizes, left, 0, at)):
+            size = self.sizes[at - 1]
+            left -= size * min(self.counts[size], left // size)
+            at -= 1
+        return space - left
+
+
+def opening(size: int, waiting: _Waiting, lengths: tuple[int, ...]) -> int:
+    """The permitted length whose bin, opened by an item of ``size``, costs least a word; the shortest of equals."""
+    best = None
+    for c in lengths[bisect_left(lengths, size) :]:
+        words = size + waiting.filling(c - size)
+        cost = bin_cost(lengths[bisect_left(lengths, words)]) / words
+        if best is None or cost < best[0] - 1e-12:
+            best = (cost, c)
+    return best[1]
+
+
+def _pack(sizes: list[int], lengths: tuple[int, ...]) -> tuple[list[int], list[int], list[int]]:
+    """Best fit of descending sizes: bin and offset of each item, contents of each bin."""
     spaces: list[int] = []  # distinct free spaces of open bins, ascending
     stacks: dict[int, list[int]] = {}
     where, offset, filled = [], [], []
-    capacity = []
+    waiting = _Waiting(sizes)
     for size in sizes:
+        waiting.take(size)
         at = bisect_left(spaces, size)
         if at < len(spaces):
             free = spaces[at]
@@ -56,8 +95,7 @@ def _pack(sizes: list[int], lengths: tuple[int, ...], prefer: int) -> tuple[list
         else:
             b = len(filled)
             filled.append(0)
-            capacity.append(next(c for c in lengths if c >= max(size, prefer)))
-            free = capacity[b]
+            free = opening(size, waiting, lengths)
         where.append(b)
         offset.append(filled[b])
         filled[b] += size
@@ -71,63 +109,45 @@ def _pack(sizes: list[int], lengths: tuple[int, ...], prefer: int) -> tuple[list
 
 
 def pack_sizes(sizes: np.ndarray, lengths: tuple[int, ...] = LENGTHS) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Bin, offset and final capacity per item (sizes in 1..max(lengths)), of the cheapest plan."""
+    """Bin, offset and final capacity per item (sizes in 1..max(lengths)); equal sizes keep their order."""
     lengths = tuple(sorted(lengths))
     order = np.argsort(-sizes, kind="stable")
-    best = None
-    for prefer in lengths:
-        where, offset, filled = _pack(sizes[order].tolist(), lengths, prefer)
-        final = [lengths[bisect_left(lengths, f)] for f in filled]
-        cost = sum(map(bin_cost, final))
-        if best is None or cost < best[0]:
-            best = (cost, where, offset, final)
-    _, where, offset, final = best
+    where, offset, filled = _pack(sizes[order].tolist(), lengths)
+    final = np.array([lengths[bisect_left(lengths, f)] for f in filled], np.int64)
     out = [np.zeros(len(sizes), np.int64) for _ in range(3)]
     out[0][order], out[1][order] = where, offset
-    out[2][order] = np.array(final, np.int64)[where] if len(where) else []
+    out[2][order] = final[where] if len(where) else []
     return tuple(out)
 
 
 def pack(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", size: object = None, lengths: tuple[int, ...] = LENGTHS) -> DataFrame:
     """(doc_id, piece, start, size, bin, position, capacity): where each piece of each document goes."""
-    spark = docs.sparkSession
-    scratch = Scratch(spark, "packing")
+    scratch = Scratch(docs.sparkSession, "packing")
     most = max(lengths)
-    sized = scratch.cut(docs.select(F.col(id_col).alias("doc_id"), (word_count(F.col(text_col)) if size is None else size).cast("long").alias("n")), "sizes")
-    pieces = sized.select("doc_id", F.posexplode(F.expr(f"sequence(0L, greatest(n - 1, 0L), {most}L)")).alias("piece", "start"), "n").select(
-        "doc_id", "piece", "start", F.least(F.lit(most), F.col("n") - F.col("start")).alias("size")
+    sized = docs.select(F.col(id_col).alias("doc_id"), (word_count(F.col(text_col)) if size is None else size).cast("long").alias("n"))
+    distinct = counted(sized, scratch, "sizes")
+    total = distinct.agg(F.sum(F.col("n_equal") * F.greatest(F.lit(1), F.ceil(F.col("n") / most)))).first()[0] or 0
+    shards = max(1, -(-total // SHARD_ITEMS))
+    pieces = numbered(distinct).select("doc_id", "ordinal", F.posexplode(F.expr(f"sequence(0L, greatest(n - 1, 0L), {most}L)")).alias("piece", "start"), "n").select(
+        "doc_id", "ordinal", "piece", "start", F.least(F.lit(most), F.col("n") - F.col("start")).alias("size")
     )
-    shards = max(1, -(-sized.count() // SHARD_ITEMS))
-    kind = dict(sized.dtypes)["doc_id"]
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        shard, chunk = TaskContext.get().partitionId(), 0
-
-        def solve(held: list[pa.RecordBatch]) -> pa.RecordBatch:
-            rows = pa.Table.from_batches(held).combine_chunks().to_batches()[0]
-            sizes = rows.column(3).to_numpy()
-            some = np.flatnonzero(sizes)
-            place = [np.zeros(len(sizes), np.int64) for _ in range(3)]
-            if len(some):
-                for full, part in zip(place, pack_sizes(sizes[some], lengths), strict=True):
-                    full[some] = part
-            name = (np.int64(shard) << 40) + (np.int64(chunk) << 24) + place[0]
-            return pa.RecordBatch.from_arrays(
-                [*rows.columns, pa.array(name, mask=sizes == 0), pa.array(place[1]), pa.array(place[2])], ["doc_id", "piece", "start", "size", "bin", "position", "capacity"]
-            )
-
-        held, n = [], 0
-        for batch in batches:
-            held.append(batch)
-            n += batch.num_rows
-            if n >= CHUNK_ITEMS:
-                yield solve(held)
-                held, n, chunk = [], 0, chunk + 1
-        if n:
-            yield solve(held)
+    turn = F.xxhash64(F.lit(9), "doc_id", "size", "ordinal", "piece")
+    pieces = pieces.withColumn("turn", turn).withColumn("shard", F.pmod("turn", F.lit(shards)))
+    kind = dict(distinct.dtypes)["doc_id"]
+
+    def solve(rows: pa.Table) -> pa.Table:
+        shard = rows["shard"][0].as_py()
+        rows = rows.sort_by([("size", "descending"), ("turn", "ascending"), ("doc_id", "ascending"), ("piece", "ascending"), ("ordinal", "ascending")])
+        sizes = rows["size"].to_numpy()
+        some = int(np.count_nonzero(sizes))  # sizes of 0 come last
+        place = [np.zeros(len(sizes), np.int64) for _ in range(3)]
+        for full, part in zip(place, pack_sizes(sizes[:some], lengths), strict=True):
+            full[:some] = part
+        name = pa.array((np.int64(shard) << 32) + place[0], mask=sizes == 0)
+        return pa.table([*(rows[c] for c in ("doc_id", "piece", "start", "size")), name, pa.array(place[1]), pa.array(place[2])], ["doc_id", "piece", "start", "size", "bin", "position", "capacity"])
 
     schema = f"doc_id {kind}, piece int, start long, size long, bin long, position long, capacity long"
-    return pieces.repartition(shards).mapInArrow(run, schema)
+    return pieces.groupBy("shard").applyInArrow(solve, schema)
 
 
 def packing_report(packed: DataFrame) -> DataFrame:
