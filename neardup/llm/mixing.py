@@ -1,32 +1,46 @@
 """Mixing sources to target weights by entropy balancing.
 
-Find document rates w >= 0 that move the least from a base rate of one copy, in
-token-weighted relative entropy, while each source's expected tokens equal its target:
-the dual has one multiplier per constraint and the optimum tilts exponentially,
-w_d = exp(lambda_source). Newton steps on the dual are Spark aggregations over a
-(source, size) histogram of the corpus, so no step sees a document, and the state is a
-table with a row per source, never a driver-side map. Rates then become whole copies:
-floor(w) each, and one more where it brings the words taken so far nearer to what the
-rates ask. This runs through salted groups of a source, largest documents first, so that
-small ones settle what large ones leave, and a source's words come near its target.
+Find document rates w in [0, limit] that move the least, in relative entropy, from a base
+rate of one copy, while each source's expected tokens equal its target. The dual is convex
+with one multiplier per constraint, and the optimum tilts every document's rate
+exponentially by its tokens:
+
+    w_d = min(limit, exp(lambda_source * tokens_d / scale_source))
+
+so that a source which is to grow does so by its long documents first, and one which is to
+shrink loses them first. Newton steps on the logarithm of the constraint, kept inside a
+bracket that shrinks, are Spark aggregations over a (source, size) histogram of the corpus:
+no step sees a document, and the state is a table with a row per source, never a driver-side
+map. Rates, in millionths, then become whole copies: floor(w) each, and one more where it
+brings the words taken so far nearer to what the rates ask. This runs in whole numbers through
+salted groups of a source, largest documents first, so that small ones settle what large
+ones leave, and a source's words come near its target. Nothing depends on how rows were dealt.
 
 Defined results: null text has size 0; null sources form one source, ordered last;
-documents of size 0 take 0 words; repeated rows are separate documents; a source of
-total size 0 gets target 0. Ties in the rounding order fall to a hash of the id.
+documents of size 0 have rate 1 and take 0 words; repeated rows are separate documents; a
+source of total size 0 gets target 0; a source whose target is ``limit`` times its size takes every
+document so often. Ties in the rounding order fall to a hash of the id; other columns
+are left out.
 """
 
 from __future__ import annotations
 
+import math
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window, functions as F
 
 from neardup.operators.scratch import Scratch
 
+from .ordinals import counted, numbered
+
 WORD = r"[^\x20\x09-\x0D]+"
 MAX_COPIES = 3
 #: Documents per rounding group; large sources are dealt over count / GROUP_ROWS groups.
 GROUP_ROWS = 2_000
+#: Rates are whole numbers of this share of a copy.
+UNIT = 1_000_000
 
 
 def word_count(text: Column) -> Column:
@@ -59,79 +73,107 @@ def waterfill_targets(sources: DataFrame, weight: str = "weight", size: str = "s
         fixed = fixed | (limit * F.col(size).cast("double") < share * F.col(weight))
 
 
-def newton_rates(histogram: DataFrame, targets: DataFrame, key: str, scratch: Scratch, steps: int = 30, tol: float = 1e-10, limit: int = MAX_COPIES) -> DataFrame:
-    """(key, lambda): damped Newton on the dual, gradient and curvature summed by Spark.
+def newton_rates(histogram: DataFrame, targets: DataFrame, key: str, scratch: Scratch, steps: int = 60, tol: float = 1e-9, limit: int = MAX_COPIES) -> DataFrame:
+    """(key, target, lam, scale, full) of each source: Newton on the dual, sums made by Spark.
 
-    ``histogram`` has key, size, n. The multiplier starts at 0 (every document once);
-    steps are clipped to 1 so that far targets can't overshoot.
+    ``histogram`` has key, size, n; targets lie between 0 and ``limit`` times the source's
+    size. A step that leaves the bracket known so far is replaced by halving it.
     """
-    state = targets.select(key, "target", F.lit(0.0).alias("lam"))
+    some = histogram.where("size > 0")
+    shape = some.groupBy(F.col(key).alias("k")).agg(
+        F.sum(F.col("size") * F.col("n")).cast("double").alias("total"), F.min("size").cast("double").alias("least"),
+        (F.sum(F.col("size").cast("double") ** 2 * F.col("n")) / F.sum(F.col("size") * F.col("n"))).alias("scale"),
+    )
+    t, total, room = F.col("target"), F.col("total"), F.col("scale") / F.col("least")
+    full = t >= limit * total * (1 - 1e-12)
+    state = targets.select(key, "target").join(shape, F.col(key).eqNullSafe(F.col("k")), "left").drop("k")
+    state = state.select(
+        key, "target", "scale", F.coalesce(full, F.lit(False)).alias("full"), F.lit(0.0).alias("lam"),
+        F.when(t < total, F.log(t / total) * room).otherwise(0.0).alias("lo"), F.when(t > total, (math.log(limit) + 1e-9) * room).otherwise(0.0).alias("hi"),
+        (total.isNull() | full | (t <= 0) | (F.abs(t - total) <= tol * t)).alias("done"),
+    )
     state = scratch.cut(state, "dual")
     for _ in range(steps):
+        if not state.where("NOT done").limit(1).count():
+            break
+        moving = state.where("NOT done").select(F.col(key).alias("k"), "scale", "lam")
+        x = F.col("size") / F.col("scale")
+        w = F.exp(F.col("lam") * x)
         sums = (
-            histogram.join(state, histogram[key].eqNullSafe(state[key]))
-            .groupBy(state[key].alias("k"))
-            .agg(F.sum(F.col("size") * F.col("n") * F.exp("lam")).alias("mass"))
+            some.join(moving, F.col(key).eqNullSafe(F.col("k"))).groupBy("k")
+            .agg(F.sum(F.col("n") * F.col("size") * F.least(F.lit(float(limit)), w)).alias("mass"), F.sum(F.when(w < limit, F.col("n") * F.col("size") * x * w).otherwise(0.0)).alias("slope"))
         )
-        moved = (
-            state.join(sums, state[key].eqNullSafe(sums["k"]), "left")
-            .select(
-                state[key], "target",
-                F.when((F.coalesce("mass", F.lit(0.0)) > 0) & (F.col("target") > 0), F.greatest(F.lit(-1.0), F.least(F.lit(1.0), (F.col("target") - F.col("mass")) / F.col("mass"))))
-                .otherwise(0.0).alias("step"),
-                "lam",
-            )
-            .select(key, "target", (F.col("lam") + F.col("step")).alias("lam"), F.abs("step").alias("step"))
+        at = state.join(sums, F.col(key).eqNullSafe(F.col("k")), "left")
+        mass, lam = F.col("mass"), F.col("lam")
+        lo, hi = F.when(mass < t, lam).otherwise(F.col("lo")), F.when(mass > t, lam).otherwise(F.col("hi"))
+        newton = lam + F.when((F.col("slope") > 0) & (mass > 0), (F.log(t) - F.log(mass)) * mass / F.col("slope"))
+        inside = newton.isNotNull() & (newton > lo) & (newton < hi)
+        met = F.col("done") | (F.abs(mass - t) <= tol * t) | (hi - lo <= 1e-14 * F.greatest(F.abs(lo), F.abs(hi)))
+        moved = at.select(
+            key, "target", "scale", "full", F.when(met, lam).when(inside, newton).otherwise((lo + hi) / 2).alias("lam"),
+            F.when(F.col("done"), F.col("lo")).otherwise(lo).alias("lo"), F.when(F.col("done"), F.col("hi")).otherwise(hi).alias("hi"), met.alias("done"),
         )
         nxt = scratch.cut(moved, "dual")
-        far = nxt.agg(F.max("step")).first()[0] or 0.0
         scratch.drop(state)
-        state = nxt.drop("step")
-        state._neardup_path = nxt._neardup_path
-        if far < tol:
-            break
-    return state.select(key, "target", F.when(F.col("target") > 0, F.least(F.lit(float(limit)), F.exp("lam"))).otherwise(0.0).alias("rate"))
+        state = nxt
+    return state.select(key, "target", F.round("lam", 11).alias("lam"), "scale", "full")
 
 
-def round_copies(size: np.ndarray, rate: np.ndarray) -> np.ndarray:
+def rate_units(size: Column, limit: int = MAX_COPIES) -> Column:
+    """A document's rate in millionths of a copy, from its source's lam, scale, target and full."""
+    tilted = F.least(F.lit(float(limit)), F.exp(F.col("lam") * size / F.col("scale")))
+    rate = F.when(F.col("full"), float(limit)).when(F.col("target") > 0, tilted).otherwise(0.0)
+    return F.when(size == 0, UNIT).otherwise(F.round(F.coalesce(rate, F.lit(0.0)) * UNIT)).cast("long")
+
+
+def round_copies(size: np.ndarray, units: np.ndarray) -> np.ndarray:
     """Whole copies of documents in order: floors, and one more when the words owed reach half the document."""
-    floor = np.floor(rate + 1e-12)
-    copies, owed = floor.astype(np.int64), 0.0
-    for i, (n, part) in enumerate(zip(size.tolist(), (rate - floor).tolist(), strict=True)):
+    copies, owed = units // UNIT, 0
+    for i, (n, part) in enumerate(zip(size.tolist(), (units % UNIT).tolist(), strict=True)):
         owed += n * part
-        if n and part > 1e-12 and 2 * owed >= n:
+        if n and part and 2 * owed >= n * UNIT:
             copies[i] += 1
-            owed -= n
+            owed -= n * UNIT
     return copies
 
 
 def _round_group(rows: pa.Table) -> pa.Table:
-    rows = rows.sort_by([("size", "descending"), ("turn", "ascending"), ("doc_id", "ascending")])
-    size = rows["size"].to_numpy()
-    copies = round_copies(size, rows["rate"].to_numpy())
-    kept = rows.select(["doc_id", "source", "size", "source_size", "target", "rate"])
+    rows = rows.sort_by([("size", "descending"), ("turn", "ascending"), ("doc_id", "ascending"), ("ordinal", "ascending")])
+    size, units = rows["size"].to_numpy(), rows["units"].to_numpy()
+    copies = round_copies(size, units)
+    kept = rows.select(["doc_id", "source", "size", "source_size", "target"]).append_column("rate", pa.array(units / UNIT))
     return kept.append_column("copies", pa.array(copies.astype(np.int32))).append_column("taken", pa.array(copies * size))
 
 
+def ordered_weights(sources: DataFrame, weights: tuple[int, ...], scratch: Scratch) -> DataFrame:
+    """Adds ``weight``: the weights in turn, over sources by code point, null last. No task sees all sources."""
+    order = F.col("source").asc_nulls_last()
+    dealt = scratch.cut(sources.repartitionByRange(order).withColumn("part", F.spark_partition_id()), "by_source")
+    sizes = dealt.groupBy("part").agg(F.count("*").alias("c"))  # a row a partition
+    before = sizes.alias("a").join(sizes.select(F.col("part").alias("p"), F.col("c").alias("ahead")), F.col("p") < F.col("part"), "left").groupBy("part").agg(F.coalesce(F.sum("ahead"), F.lit(0)).alias("ahead"))
+    place = F.row_number().over(Window.partitionBy("part").orderBy(order)) - 1 + F.col("ahead")
+    weight = F.element_at(F.array(*map(F.lit, weights)), (place % len(weights) + 1).cast("int"))
+    return scratch.cut(dealt.join(before, "part").withColumn("weight", weight).drop("part", "ahead"), "sources")
+
+
 def balance(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", weights: tuple[int, ...] = (1, 2, 3), limit: int = MAX_COPIES) -> DataFrame:
-    """Per document: id, size, source, source_size, target, rate, copies, taken.
+    """Per document: doc_id, source, size, source_size, target, rate, copies, taken.
 
     Sources in code-point order (null last) weigh ``weights`` in turn.
     """
     scratch = Scratch(docs.sparkSession, "mixing")
-    sized = scratch.cut(docs.select(F.col(id_col).alias("doc_id"), F.col(source_col).alias("source"), word_count(F.col(text_col)).alias("size")), "sizes")
-    hist = scratch.cut(sized.groupBy("source", "size").agg(F.count("*").alias("n")), "histogram")
+    sized = counted(docs.select(F.col(id_col).alias("doc_id"), F.col(source_col).alias("source"), word_count(F.col(text_col)).alias("size")), scratch, "sizes")
+    hist = scratch.cut(sized.groupBy("source", "size").agg(F.sum("n_equal").alias("n")), "histogram")
     sources = hist.groupBy("source").agg(F.sum(F.col("size") * F.col("n")).alias("source_size"), F.sum("n").alias("n_docs"))
-    order = Window.orderBy(F.col("source").asc_nulls_last())
-    weight = F.element_at(F.array(*map(F.lit, weights)), ((F.row_number().over(order) - 1) % len(weights) + 1).cast("int"))
-    sources = scratch.cut(sources.withColumn("weight", weight), "sources")
+    sources = ordered_weights(sources, weights, scratch)
     goals = scratch.cut(waterfill_targets(sources, limit=limit), "targets")
     rates = newton_rates(hist, goals.select("source", "target"), "source", scratch, limit=limit)
-    plan = goals.select("source", "source_size", "n_docs").alias("g").join(rates.alias("r"), F.col("g.source").eqNullSafe(F.col("r.source"))).select("g.source", "source_size", "n_docs", "target", "rate")
-    plan = scratch.cut(plan, "plan").withColumnRenamed("source", "_source")
-    every = sized.join(plan, sized["source"].eqNullSafe(plan["_source"])).drop("_source")
-    mixed = F.xxhash64(F.coalesce("doc_id", F.lit(-1)).cast("string"), F.lit(17))
-    every = every.withColumn("salt", F.pmod(mixed, F.ceil(F.col("n_docs") / GROUP_ROWS)))
+    plan = goals.select(F.col("source").alias("_source"), "source_size", "n_docs").join(rates, F.col("_source").eqNullSafe(F.col("source"))).drop("source")
+    plan = scratch.cut(plan, "plan")
+    every = numbered(sized).join(plan, F.col("source").eqNullSafe(F.col("_source"))).drop("_source").withColumn("units", rate_units(F.col("size"), limit))
+    turn = F.xxhash64(F.lit(17), "doc_id", "size", "ordinal")
+    every = every.withColumn("turn", turn).withColumn("salt", F.pmod("turn", F.ceil(F.col("n_docs") / GROUP_ROWS)))
+    every = every.select("doc_id", "ordinal", "source", "size", "source_size", "target", "units", "turn", "salt")
     kinds = dict(every.dtypes)
     schema = f"doc_id {kinds['doc_id']}, source {kinds['source']}, size long, source_size long, target double, rate double, copies int, taken long"
-    return every.withColumn("turn", mixed).groupBy("source", "salt").applyInArrow(_round_group, schema)
+    return every.groupBy("source", "salt").applyInArrow(_round_group, schema)

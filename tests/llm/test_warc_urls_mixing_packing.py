@@ -116,15 +116,92 @@ def test_packing_holds_every_word(spark):
     assert packing.pack(spark.createDataFrame([], "doc_id long, text string")).count() == 0
 
 
-def test_packing_plan_is_the_cheapest_preference():
-    sizes = np.array([4000, 4000, 300, 200, 8192, 1, 511])
-    where, offset, capacity = packing.pack_sizes(sizes)
-    cost = sum(packing.bin_cost(c) for c in {b: c for b, c in zip(where, capacity, strict=True)}.values())
-    for prefer in packing.LENGTHS:
-        order = np.argsort(-sizes, kind="stable")
-        _, _, filled = packing._pack(sizes[order].tolist(), packing.LENGTHS, prefer)
-        assert cost <= sum(packing.bin_cost(min(c for c in packing.LENGTHS if c >= f)) for f in filled)
-    assert (offset + sizes <= capacity).all()
+def slow_pack(sizes, lengths):
+    """Best fit by the docstring's words: plain lists, every open bin looked at."""
+    bins, todo = [], sorted(sizes, reverse=True)  # bins in the order in which they were last put into
+    held = lambda words: min(c for c in lengths if c >= words)
+    while todo:
+        size = todo.pop(0)
+        fits = [b for b in bins if b[0] - sum(b[1:]) >= size]
+        if fits:
+            best = min(reversed(fits), key=lambda b: b[0] - sum(b[1:]))
+            best.append(size)
+            bins = [b for b in bins if b is not best] + [best]
+            continue
+        costs = []
+        for c in [c for c in lengths if c >= size]:
+            words, left = size, todo[:]
+            while left:
+                first = left.pop(0)
+                words += first if words + first <= c else 0
+            costs.append((packing.bin_cost(held(words)) / words, c))
+        least = min(x for x, _ in costs)
+        bins.append([next(c for x, c in costs if x <= least + 1e-12), size])
+    return sorted((held(sum(b[1:])), sum(b[1:])) for b in bins)
+
+
+def test_packing_opens_the_least_cost_bin():
+    rnd = random.Random(6)
+    for _ in range(30):
+        sizes = np.array([rnd.choice([rnd.randint(1, 60), rnd.randint(1, 900), rnd.randint(400, 8_192)]) for _ in range(rnd.randint(1, 60))])
+        where, offset, capacity = packing.pack_sizes(sizes)
+        filled = np.bincount(where, sizes).astype(int)
+        got = sorted(zip([int(capacity[list(where).index(b)]) for b in range(len(filled))], filled.tolist(), strict=True))
+        assert got == slow_pack(sizes.tolist(), packing.LENGTHS)
+        assert (offset + sizes <= capacity).all()
+
+
+def test_packing_beats_any_single_length():
+    rnd = random.Random(7)
+    sizes = np.array([min(8_192, int(rnd.lognormvariate(5.5, 1.2)) + 1) for _ in range(3_000)])
+    where, _, capacity = packing.pack_sizes(sizes)
+    ours = sum(packing.bin_cost(c) for c in dict(zip(where, capacity, strict=True)).values())
+    where, _, capacity = packing.pack_sizes(sizes, (8_192,))
+    assert ours < sum(packing.bin_cost(c) for c in dict(zip(where, capacity, strict=True)).values())
+
+
+def test_packing_and_mixing_do_not_depend_on_partitions(spark, monkeypatch):
+    monkeypatch.setattr(packing, "SHARD_ITEMS", 100)
+    monkeypatch.setattr(mixing, "GROUP_ROWS", 60)
+    rnd = random.Random(9)
+    rows = [(None if k % 3 == 0 else k % 400, "w " * (4 if k % 3 == 0 else rnd.randint(0, 900)), rnd.choice(["a", "b", None])) for k in range(900)]
+    frame = spark.createDataFrame(rows, "doc_id long, text string, source string")
+    for run in (packing.pack, mixing.balance):
+        one, two = (sorted(run(frame.repartition(n)).collect(), key=str) for n in (1, 13))
+        assert one == two and len(one) >= 900
+
+
+def test_numbers_of_many_equal_rows(spark, monkeypatch, tmp_path):
+    from neardup.llm import ordinals
+    from neardup.operators.scratch import Scratch
+
+    monkeypatch.setattr(ordinals, "RUN", 7)
+    frame = spark.createDataFrame([(None, 1)] * 50 + [(3, 1)] * 7 + [(4, 2)], "a int, b int")
+    got = ordinals.numbered(ordinals.counted(frame, Scratch(spark, "t"))).collect()
+    assert sorted((r.a or 0, r.b, r.ordinal) for r in got) == sorted([(0, 1, k) for k in range(50)] + [(3, 1, k) for k in range(7)] + [(4, 2, 0)])
+
+
+def test_rates_are_the_entropy_optimum(spark):
+    """Rates against the dual solved by bisection, document by document."""
+    rnd = random.Random(10)
+    rows = [(k, "w " * max(0, int(rnd.lognormvariate(3, 1))), "abc"[min(2, k // 300)]) for k in range(700)]
+    got = mixing.balance(spark.createDataFrame(rows, "doc_id long, text string, source string")).collect()
+    for name in "abc":
+        mine = [r for r in got if r.source == name]
+        size, target = np.array([r.size for r in mine], float), mine[0].target
+        scale = (size**2).sum() / size.sum()
+        if target >= 3 * size.sum() - 1e-6:
+            assert all(r.rate == 3 for r in mine)
+            continue
+        lo, hi = -1e3, 1e3
+        for _ in range(200):
+            lam = (lo + hi) / 2
+            mass = (size * np.minimum(3, np.exp(np.minimum(50, lam * size / scale)))).sum()
+            lo, hi = (lam, hi) if mass < target else (lo, lam)
+        want = np.minimum(3, np.exp(np.minimum(50, lam * size / scale)))
+        assert np.abs(np.array([r.rate for r in mine]) - want).max() < 2e-6
+        assert len({r.rate for r in mine}) > 5  # documents of a source differ by their tokens
+        assert abs(sum(r.taken for r in mine) - target) <= 0.02 * target
 
 
 def test_dictionary_sample_is_spread_over_the_table(spark, monkeypatch):
