@@ -29,8 +29,16 @@ def op2_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
     return records.select("page_id", "payload_bytes", "payload_digest", "record_type", "refers_to", "url")
 
 
+#: Setting that holds the secret of surrogates. The synthetic tables are replaced under a name of their own where it is unset.
+PII_KEY, DEMO_KEY = "spark.neardup.pii.key", "key of the synthetic tables"
+
+
+def pii_key(spark: SparkSession) -> str:
+    return spark.conf.get(PII_KEY, DEMO_KEY)
+
+
 def op3_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return pii.replace_entities(_table(spark, sf_dir, "documents")).select("doc_id", "text", "n_entities")
+    return pii.replace_entities(_table(spark, sf_dir, "documents"), pii_key(spark)).select("doc_id", "text", "n_entities")
 
 
 def op4_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
