@@ -57,6 +57,72 @@ def test_ratio_prefers_target_words(spark):
     assert min(score[k] for k in range(81) if k in score and k % 2) > max(score[k] for k in score if not k % 2)
 
 
+def test_cut_rejects_bad_and_keeps_good():
+    good, bad = np.linspace(0.5, 1, 100), np.linspace(-1, 0.45, 40)
+    assert 0.45 < quality.cut_of(good, bad) <= good[2]
+    assert quality.cut_of(good, np.array([])) == pytest.approx(good.mean() - 4 * good.std())
+    assert quality.cut_of(np.array([]), bad) is None
+    mixed = quality.cut_of(good, np.linspace(0.4, 2, 50))
+    assert (good < mixed).sum() <= 2
+    assert quality.cut_of(np.array([0.2]), np.array([0.9])) <= 0.2
+
+
+def test_verdict_of_labelled_documents(spark):
+    sf_dir = "/root/testdata/sf0.01"
+    rows = {r.doc_id: r for r in QUERIES["op1_quality"](spark, sf_dir).collect()}
+    labels = spark.read.parquet(f"{sf_dir}/labels.parquet").where("quality IS NOT NULL").collect()
+    good, bad = ([rows[r.doc_id].kept for r in labels if r.quality == q and r.doc_id in rows] for q in (1, 0))
+    print(sum(good), len(good), sum(bad), len(bad))
+    assert sum(good) >= 0.95 * len(good) and sum(bad) <= 0.2 * len(bad)
+
+
+def test_scores_match_brute_force(spark):
+    """Scores and verdicts against dictionaries of words and pairs, in as many bins as words."""
+    sf_dir = "/root/testdata/sf0.001"
+    texts = {r.doc_id: r.text or "" for r in spark.read.parquet(f"{sf_dir}/documents.parquet").collect()}
+    rows = {r.doc_id: r for r in QUERIES["op1_quality"](spark, sf_dir).collect()}
+    labels = spark.read.parquet(f"{sf_dir}/labels.parquet")
+    role = quality.F.pmod(quality.F.xxhash64("doc_id", quality.F.lit(5)), quality.F.lit(4)) == 0
+    good = {r.doc_id: r.held for r in quality.labelled_ids(labels, 1, 10**6).withColumn("held", role).collect()}
+    bad = {r.doc_id for r in quality.labelled_ids(labels, 0, 10**6).collect()}
+
+    def bins(text):
+        data = np.frombuffer(text.encode(), np.uint8)
+        out = {}
+        for w in re.findall(r"[^\x20\x09-\x0D]+", text):
+            if w not in cache:
+                raw = np.frombuffer(w.encode(), np.uint8)
+                cache[w] = int(quality.Rolling(quality.ASCII_FOLD[raw]).of(np.array([0]), np.array([len(raw)]))[0])
+            out.setdefault("h", []).append(cache[w])
+        del data
+        h = np.array(out.get("h", []), np.uint64)
+        return [int(x) >> 48 for x in h] + [int(x) >> 48 for x in quality.mix(h[:-1] * np.uint64(3) + h[1:])]
+
+    cache, raw, target = {}, np.zeros(quality.BINS), np.zeros(quality.BINS)
+    grams = {d: bins(t) for d, t in texts.items()}
+    for d, g in grams.items():
+        np.add.at(raw, g, 1)
+        if d in good and not good[d]:
+            np.add.at(target, g, 1)
+    p = (raw + 1) / (raw.sum() + quality.BINS)
+    ratio = np.log((target + quality.SMOOTHING * p) / (target.sum() + quality.SMOOTHING)) - np.log(p)
+    score = {d: float(np.mean(ratio[g])) if g else None for d, g in grams.items()}
+    for d in texts:
+        assert (rows[d].score is None) == (score[d] is None) and (score[d] is None or abs(rows[d].score - score[d]) < 1e-9)
+    passed = {d for d in texts if not rows[d].base_failed}
+    cut = quality.cut_of(np.array([rows[d].score for d in passed if good.get(d)]), np.array([rows[d].score for d in passed & bad]))
+    assert {d for d in texts if rows[d].kept} == {d for d in passed if cut is None or rows[d].score >= cut}
+
+
+def test_toxicity_takes_any_id(spark):
+    docs = spark.createDataFrame([(f"id{k}", "you idiot " * (k % 3) + f"plain words {k}", 1) for k in range(60)], "doc_id string, text string, toxic int")
+    labels = spark.createDataFrame([(f"id{k}", 1, int(k % 3 > 0)) for k in range(60)], "doc_id string, quality int, toxic int")
+    got = {r.doc_id: r.predicted for r in toxicity.score(docs, labels).collect()}
+    assert len(got) == 60 and sum(got[f"id{k}"] == (k % 3 > 0) for k in range(60)) > 50
+    kept = toxicity.drop_toxic(docs, labels)
+    assert kept.dtypes == docs.dtypes and 10 < kept.count() < 40
+
+
 def test_toxicity_held_out(spark):
     sf_dir = "/root/testdata/sf0.1"
     got = {r.doc_id: r for r in QUERIES["op8_toxicity"](spark, sf_dir).collect()}
