@@ -43,7 +43,7 @@ EXACT_BLOCKS, MOST_VISITS = 4, 256
 CELL_ROWS = 256
 #: Made partners of a sampled query.
 PARTNERS = 16
-MOST_CODES = 256
+MOST_CODES = 1_024
 
 
 @dataclass
@@ -67,7 +67,7 @@ class Grid:
             near.append((order, np.take_along_axis(d, order, 1)))
         visits = min(visits, self.size**2)
         # The cell at ranks (i, j) has (i + 1)(j + 1) - 1 cells before it at least.
-        ranks = [(i, j) for i in range(self.size) for j in range(self.size) if (i + 1) * (j + 1) <= visits]
+        ranks = [(i, j) for i in range(min(self.size, visits)) for j in range(min(self.size, visits // (i + 1)))]
         i, j = (np.array(x) for x in zip(*ranks, strict=True))
         first = np.argsort(near[0][1][:, i] + near[1][1][:, j], 1, kind="stable")[:, :visits]
         return np.take_along_axis(near[0][0], i[first], 1) * self.size + np.take_along_axis(near[1][0], j[first], 1)
@@ -115,7 +115,7 @@ def nodes_of(vectors: DataFrame, id_col: str, vec_col: str, label_col: str) -> t
     """Rows (vec_id, node or null) and distinct valid nodes (node, label, v, n, least)."""
     rows = vectors.select(F.col(id_col).alias("vec_id"), F.col(label_col).alias("label"), F.col(vec_col).alias("v"))
     sound = (
-        F.col("label").isNotNull() & F.col("v").isNotNull() & (F.size("v") > 1)
+        F.col("label").isNotNull() & F.col("v").isNotNull() & (F.size("v") > 0)
         & F.forall("v", lambda x: x.isNotNull() & ~F.isnan(x) & (F.abs(x) < float("inf"))) & F.exists("v", lambda x: x != 0)
     )
     rows = rows.select("vec_id", "label", "v", F.when(F.coalesce(sound, F.lit(False)), F.xxhash64("label", "v")).alias("node"))
@@ -249,19 +249,17 @@ def _verify(dim: int, cosine: float):
     return run
 
 
-def near_duplicates(vectors: DataFrame, id_col: str = "vec_id", vec_col: str = "embedding", label_col: str = "label", cosine: float = COSINE, target: float = TARGET_RECALL) -> DataFrame:
-    """Per row: vec_id, n_links, component_id, kept."""
-    spark = vectors.sparkSession
-    scratch = Scratch(spark, "multiindex")
-    rows, nodes = nodes_of(vectors, id_col, vec_col, label_col)
-    nodes = scratch.cut(nodes, "nodes")
-    sizes = nodes.groupBy(F.size("v").alias("d")).count().orderBy(F.col("count").desc(), "d").limit(1).collect()
-    if not sizes:
-        return rows.select("vec_id", F.lit(0).cast("long").alias("n_links"), F.col("vec_id").alias("component_id"), F.col("vec_id").isNotNull().alias("kept"))
-    dim = sizes[0]["d"]
-    valid = nodes.where(F.size("v") == dim)
+def links_of(nodes: DataFrame, dim: int, cosine: float, target: float, scratch: Scratch) -> DataFrame:
+    """Link counts (kind 0: a = node, b = others) and forest edges (kind 1: a, b) of nodes of up to ``dim`` components.
+
+    Nodes meet if label and number of components are equal; both go into one key.
+    """
+    spark = nodes.sparkSession
+    zero = F.lit(0).cast(dict(nodes.dtypes)["v"].removeprefix("array<").removesuffix(">"))
+    full = F.concat("v", F.array_repeat(zero, F.lit(dim) - F.size("v")))
+    valid = nodes.select("node", F.xxhash64("label", F.size("v")).alias("label"), full.alias("v"), "n")
     parts = 1 << 30
-    lk = F.xxhash64("label").alias("lk")
+    lk = F.col("label").alias("lk")
     groups = scratch.cut(valid.groupBy(lk).agg(F.ceil(F.count("*") / BLOCK).cast("int").alias("blocks"), F.count("*").alias("c")), "groups")
     total = groups.where(F.col("blocks") > EXACT_BLOCKS).agg(F.sum("c")).first()[0] or 0
     limit = EXACT_BLOCKS
@@ -304,7 +302,7 @@ def near_duplicates(vectors: DataFrame, id_col: str = "vec_id", vec_col: str = "
                         ["node", "label", "v", "n", "home", "cells"],
                     )
 
-        kinds = dict(nodes.dtypes)
+        kinds = dict(valid.dtypes)
         spread = dealt.where(F.col("blocks") > limit).select("node", "label", "v", "n")
         filed = scratch.cut(spread.mapInArrow(place, f"node long, label {kinds['label']}, v {kinds['v']}, n long, home long, cells array<long>"), "filed")
         crowded = filed.groupBy(lk, F.col("home").alias("cell")).agg(F.count("*").alias("c")).where(F.col("c") > BLOCK).select("lk", "cell", F.ceil(F.col("c") / BLOCK).cast("int").alias("blocks"))
@@ -313,7 +311,22 @@ def near_duplicates(vectors: DataFrame, id_col: str = "vec_id", vec_col: str = "
         probes = every.withColumn("cell", F.explode("cells")).join(crowded, ["lk", "cell"], "left").select("lk", "cell", blocks, F.lit(1).alias("role"), "node", "n", "home", "v", none)
         met = met.unionByName(residents).unionByName(probes)
     met = met.repartition("lk", "cell", "block").sortWithinPartitions("lk", "cell", "block", "role")
-    found = scratch.cut(met.mapInArrow(_verify(dim, cosine), "kind int, a long, b long"), "found")
+    return scratch.cut(met.mapInArrow(_verify(dim, cosine), "kind int, a long, b long"), "found")
+
+
+def near_duplicates(vectors: DataFrame, id_col: str = "vec_id", vec_col: str = "embedding", label_col: str = "label", cosine: float = COSINE, target: float = TARGET_RECALL) -> DataFrame:
+    """Per row: vec_id, n_links, component_id, kept."""
+    scratch = Scratch(vectors.sparkSession, "multiindex")
+    rows, nodes = nodes_of(vectors, id_col, vec_col, label_col)
+    nodes = scratch.cut(nodes, "nodes")
+    d = F.size("v").alias("d")
+    usual = nodes.groupBy(d).count().orderBy(F.col("count").desc(), "d").select("d").first()
+    if not usual:
+        return rows.select("vec_id", F.lit(0).cast("long").alias("n_links"), F.col("vec_id").alias("component_id"), F.col("vec_id").isNotNull().alias("kept"))
+    found = links_of(nodes.where(d == usual["d"]), max(2, usual["d"]), cosine, target, scratch)
+    longest = nodes.where(d != usual["d"]).agg(F.max(d).alias("d")).first()["d"]
+    if longest:
+        found = found.unionByName(links_of(nodes.where(d != usual["d"]), max(2, longest), cosine, target, scratch))
     links = found.where("kind = 0").groupBy(F.col("a").alias("node")).agg(F.sum("b").alias("others"))
     stars = star_edges(found.where("kind = 1"), "a", "b", scratch).withColumnRenamed("node", "_n")
     rooted = nodes.select("node", "n", "least").join(stars, F.col("node") == F.col("_n"), "left").select("node", "n", "least", F.coalesce("root", "node").alias("root"))
@@ -321,3 +334,22 @@ def near_duplicates(vectors: DataFrame, id_col: str = "vec_id", vec_col: str = "
     known = rooted.join(least, "root").join(links, "node", "left").select("node", (F.col("n") - 1 + F.coalesce("others", F.lit(0))).alias("links"), "component_id")
     out = rows.join(known, "node", "left").select("vec_id", F.coalesce("links", F.lit(0)).cast("long").alias("n_links"), F.coalesce("component_id", "vec_id").alias("component_id"))
     return out.withColumn("kept", F.coalesce(F.col("vec_id") == F.col("component_id"), F.lit(False)))
+
+
+def measured_recall(vectors: DataFrame, cosine: float = COSINE, id_col: str = "vec_id", vec_col: str = "embedding", label_col: str = "label", queries: int = QUERY_ROWS, target: float = TARGET_RECALL) -> DataFrame:
+    """(n_queries, n_true, n_found, recall): links found for a bounded sample of rows, against brute force over all rows."""
+    spark = vectors.sparkSession
+    scratch = Scratch(spark, "recall")
+    found = scratch.cut(near_duplicates(vectors, id_col, vec_col, label_col, cosine, target), "found")
+    rows, nodes = nodes_of(vectors, id_col, vec_col, label_col)
+    nodes = scratch.cut(nodes, "nodes")
+    asked = nodes.orderBy(F.xxhash64("node", F.lit(3))).limit(queries).select("least", F.col("label").alias("q_label"), F.col("v").alias("q"))
+    dot = F.aggregate(F.zip_with("q", "v", lambda a, b: a.cast("double") * b.cast("double")), F.lit(0.0), lambda acc, x: acc + x)
+    norm = lambda c: F.sqrt(F.aggregate(c, F.lit(0.0), lambda acc, x: acc + x.cast("double") * x.cast("double")))
+    near = (F.col("q_label") == F.col("label")) & (F.size("q") == F.size("v")) & (dot / (norm("q") * norm("v")) >= cosine)
+    # The stated query set against all rows: its size is a parameter.
+    met = nodes.select("label", "v", "n").join(F.broadcast(scratch.cut(asked, "asked")), F.col("label") == F.col("q_label")).where(near)
+    true = met.groupBy("least").agg((F.sum("n") - 1).alias("n_true"))
+    both = true.join(found.select(F.col("vec_id").alias("least"), "n_links").dropDuplicates(["least"]), "least")
+    n = both.agg(F.count("*").alias("n_queries"), F.coalesce(F.sum("n_true"), F.lit(0)).alias("n_true"), F.coalesce(F.sum(F.least("n_links", "n_true")), F.lit(0)).alias("n_found"))
+    return n.withColumn("recall", F.when(F.col("n_true") > 0, F.col("n_found") / F.col("n_true")))

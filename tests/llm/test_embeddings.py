@@ -114,3 +114,25 @@ def test_true_partners_weigh_by_home_cell(spark):
     nodes = spark.createDataFrame([(k, 1, v.tolist()) for k, v in enumerate(vectors)], "node long, label int, v array<double>")
     queries = [{"node": k, "label": 1, "v": v.tolist()} for k, v in enumerate(unit)]
     assert embeddings.visits_needed(nodes, queries, grid, 8, 0.93, 0.995) >= 2
+
+
+def test_lengths_meet_only_their_own(spark):
+    rng = np.random.default_rng(9)
+    rows, k = [], 0
+    for dim, n in ((8, 60), (5, 30), (1, 4), (2, 6)):
+        base = rng.normal(size=(n, dim))
+        for v in np.r_[base, base + 0.02 * rng.normal(size=base.shape)]:
+            rows.append((k, v.tolist(), 1))
+            k += 1
+    unit = [np.array(v) / np.linalg.norm(v) for _, v, _ in rows]
+    want = {d: sum(e != d and len(a) == len(b) and a @ b >= 0.93 for e, b in enumerate(unit)) for d, a in enumerate(unit)}
+    assert {d: n for d, n, _, _ in run(spark, rows)} == want
+
+
+def test_recall_of_the_index(spark, monkeypatch):
+    for name, value in (("BLOCK", 100), ("CELL_ROWS", 40), ("EXACT_BLOCKS", 1), ("MOST_VISITS", 10**6)):
+        monkeypatch.setattr(embeddings, name, value)
+    rows = spark.createDataFrame([(k, v, label, 0.0, 1) for k, v, label in rare_rows(2_000, 200)], "vec_id long, embedding array<float>, label int, n double, lk int")
+    got = embeddings.measured_recall(rows, queries=1_000).first()
+    assert got.n_true > 50 and got.recall >= 0.99
+    assert embeddings.measured_recall(rows.limit(0)).first().recall is None
