@@ -187,7 +187,7 @@ def features(data: np.ndarray, offsets: np.ndarray, lexicon: Lexicon) -> np.ndar
     return np.hstack([x, 100 * dense])
 
 
-def fold_of(doc_id: int | None) -> int:
+def fold_of(doc_id: object) -> int:
     return zlib.crc32(str(doc_id).encode()) % FOLDS if doc_id is not None else CALIBRATE
 
 
@@ -308,7 +308,7 @@ def fit(docs: DataFrame, labels: DataFrame, scratch: Scratch) -> Model:
         return Model(lexicon, None, (np.zeros(1), np.zeros(1)), float(got["toxic"].mean()) if len(got) else 0.0)
     got = got.sort_values("doc_id", kind="stable")
     x, y = np.stack(got["x"].to_numpy()), got["toxic"].to_numpy(np.float64)
-    later = np.array([fold_of(int(d)) == CALIBRATE for d in got["doc_id"]])
+    later = np.array([fold_of(d) == CALIBRATE for d in got["doc_id"]])
     if later.all() or len(set(y[~later])) < 2 or len(set(y[later])) < 2:
         later = np.zeros(len(y), bool)
     trees = fit_trees(x[~later], y[~later])

@@ -57,6 +57,16 @@ class UrlTrie:
         self.root: dict = {}
         for rule in rules:
             self._add(rule)
+        self._measure(self.root)
+
+    def _measure(self, node: dict) -> None:
+        """Stores with each node the lengths of its tails, longest first."""
+        todo = [node]
+        while todo:
+            node = todo.pop()
+            todo += [child for key, child in node.items() if isinstance(key, tuple)]
+            if "tails" in node:
+                node["lengths"] = sorted({len(t) for t in node["tails"]}, reverse=True)
 
     def _add(self, rule: Rule) -> None:
         node = self.root
@@ -77,7 +87,7 @@ class UrlTrie:
         while True:
             tails = node.get("tails")
             if tails:
-                for n in sorted({len(t) for t in tails}, reverse=True):
+                for n in node["lengths"]:
                     if n <= len(rest) and (hit := tails.get(rest[:n])) is not None:
                         best = hit
                         break
@@ -147,7 +157,6 @@ def judge_by_join(urls: DataFrame, rules: DataFrame, id_col: str, url_col: str =
         .withColumn("_h", F.substring_index("_rest", "/", 1))
         .select("_n", "id", F.translate("_h", UPPER, LOWER).alias("host"), path.alias("path"))
     )
-    labels = F.split("host", r"\.")
     suffixes = base.select(
         "*", F.explode(F.expr(r"transform(sequence(1, size(split(host, '\\.'))), i -> array_join(slice(split(host, '\\.'), -i, i), '.'))")).alias("suffix")
     )
@@ -165,7 +174,6 @@ def judge_by_join(urls: DataFrame, rules: DataFrame, id_col: str, url_col: str =
             ).alias("best")
         )
     )
-    del labels, host
     return base.join(hits, "_n", "left").select(
         F.col("id").alias(id_col), "host", "path", F.col("best.rule").alias("rule"), F.coalesce("best.verdict", F.lit(default)).alias("verdict")
     )
