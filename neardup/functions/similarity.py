@@ -2,6 +2,9 @@
 
 from __future__ import annotations
 
+from collections.abc import Callable
+from dataclasses import dataclass
+
 from pyspark.sql import Column, functions as F
 
 from .text import _c
@@ -31,6 +34,39 @@ def is_dup(a: Column | str, b: Column | str, tau: float) -> Column:
     return F.coalesce(jaccard(a, b) >= tau - TOLERANCE, F.lit(False))
 
 
+@dataclass(frozen=True)
+class Similarity:
+    """The pair test F as a value: a score over columns of two signatures, similar at the threshold or above.
+
+    A score may not exceed the Jaccard similarity of the shingle sets, by which candidates are found.
+    """
+
+    name: str
+    columns: tuple[str, ...]
+    score: Callable[[Column, Column], Column]
+
+    def similar(self, a: Column, b: Column, tau: float) -> Column:
+        return F.coalesce(self.score(a, b) >= tau - TOLERANCE, F.lit(False))
+
+
+JACCARD = Similarity("jaccard", ("shingles",), lambda a, b: jaccard(a["shingles"], b["shingles"]))
+
+
+def agreeing(length_ratio: float = 0.9, part_ratio: float = 0.7) -> Similarity:
+    """Several heuristics that must agree: Jaccard counts only where lengths, and all sub-lengths, are alike."""
+
+    def alike(x: Column, y: Column, ratio: float) -> Column:
+        return F.least(x, y) >= ratio * F.greatest(x, y) - TOLERANCE
+
+    def score(a: Column, b: Column) -> Column:
+        parts = F.forall(F.arrays_zip(a["len_vec"].alias("x"), b["len_vec"].alias("y")), lambda p: alike(p["x"], p["y"], part_ratio))
+        both = alike(a["len"], b["len"], length_ratio) & parts
+        value = jaccard(a["shingles"], b["shingles"])
+        return F.when(both, value).when(value.isNotNull(), F.lit(0.0))
+
+    return Similarity(f"jaccard, lengths within {length_ratio}, parts within {part_ratio}", ("shingles", "len", "len_vec"), score)
+
+
 def size_ratio_ok(na: Column | str, nb: Column | str, tau: float) -> Column:
     """Necessary for Jaccard >= tau: the smaller set has tau of the larger one's size."""
     return F.least(_c(na), _c(nb)) >= tau * F.greatest(_c(na), _c(nb)) - TOLERANCE

@@ -1,88 +1,132 @@
-"""Pair detection: routed all-to-all and many-to-all comparison, and exact baselines."""
+"""Pair detection: routed all-to-all and many-to-all comparison, and exact baselines.
+
+Comparison is partitioned: every page resides on the machine that hosts its home cell, and is
+sent to the machines that its box meets. On a machine pages meet by (language, prefix
+shingle), so the keys of the join are (place, language, token): a frequent shingle is spread
+over the machines, and adaptive execution splits what is still skewed.
+"""
 
 from __future__ import annotations
 
 from pyspark.sql import Column, DataFrame, functions as F
 
-from neardup.functions.similarity import TOLERANCE, jaccard_of, overlap, size_ratio_ok
+from neardup.functions.similarity import JACCARD, TOLERANCE, Similarity, jaccard_of, overlap, size_ratio_ok
 
-from .routing import inside_box, route
-from .slicing import Grid
+from .routing import cells_of, inside_box, machine_at, machines_of
+from .scratch import Scratch
+from .slicing import TABLE_CELLS, Grid
 
 #: Frequent shingles that are put last in every prefix; order only changes cost, never results.
 HEAVY_SHINGLES, HEAVY_SAMPLE = 1_024, 20_000
+#: A shingle is frequent if it stands in so many sampled pages, and in this share of them.
+HEAVY_PAGES, HEAVY_SHARE = 64, 0.004
+POSTINGS = "place long, lang string, page_id long, n_shingles int, len_vec array<int>, token long"
 
 
 def heavy_shingles(sig: DataFrame, most: int = HEAVY_SHINGLES) -> list[int]:
     """The most frequent shingles of a bounded sample of pages."""
     n = sig.count()
     part = sig if n <= HEAVY_SAMPLE else sig.sample(HEAVY_SAMPLE / n, 11)
-    top = part.select(F.explode("shingles").alias("s")).groupBy("s").count().where("count > 8").orderBy(F.col("count").desc(), "s").limit(most)
+    least = max(HEAVY_PAGES, int(HEAVY_SHARE * min(n, HEAVY_SAMPLE)))
+    top = part.select(F.explode("shingles").alias("s")).groupBy("s").count().where(F.col("count") > least).orderBy(F.col("count").desc(), "s").limit(most)
     return [r["s"] for r in top.collect()]
 
 
 def prefix(shingles: Column, tau: float, heavy: list[int] | None = None) -> Column:
     """Rare-first prefix of a set: two sets similar at tau share an element of both prefixes."""
-    rare = shingles
+    rare = F.array_sort(shingles)
     if heavy:
-        common = F.array(*(F.lit(h).cast("long") for h in heavy))
-        rare = F.concat(F.array_sort(F.array_except(shingles, common)), F.array_sort(F.array_intersect(shingles, common)))
-    else:
-        rare = F.array_sort(shingles)
+        common = F.split(F.lit(",".join(map(str, heavy))), ",").cast("array<bigint>")
+        late = F.concat(F.array_sort(F.array_except(shingles, common)), F.array_sort(F.array_intersect(shingles, common)))
+        rare = F.when(F.arrays_overlap(shingles, common), late).otherwise(rare)
     n = F.size(shingles)
     return F.slice(rare, 1, F.greatest(n - F.ceil(n * tau - TOLERANCE).cast("int") + 1, F.lit(0)))
 
 
-def _candidates(probe: DataFrame, resident: DataFrame, grid: Grid | None, tau: float, rho: float, meet: str, new_ids: bool, heavy: list[int]) -> DataFrame:
-    """Distinct (lo_id, hi_id) that share a prefix shingle within the box.
+def home_place(grid: Grid | None, meet: str) -> Column:
+    """Where a page resides: its cell, the machine of its cell, or one place for all."""
+    if grid is None or meet == "token":
+        return F.lit(0).cast("long")
+    home = grid.home(F.col("len_vec"))
+    if meet == "cell" or grid.cells > TABLE_CELLS:
+        return home
+    if meet != "machine":
+        raise ValueError(f"unknown meeting {meet}")
+    return machine_at(grid, home).cast("long")
+
+
+def visited_places(grid: Grid | None, tau: float, rho: float, meet: str) -> Column:
+    """Where a page is sent: an array of places."""
+    if grid is None or meet == "token":
+        return F.array(F.lit(0).cast("long"))
+    if meet == "cell" or grid.cells > TABLE_CELLS:
+        return cells_of(F.col("len_vec"), grid, tau, rho)
+    return machines_of(F.col("len_vec"), grid, tau, rho).cast("array<long>")
+
+
+def prefixes(sig: DataFrame, tau: float, heavy: list[int]) -> DataFrame:
+    """(lang, page_id, n_shingles, len_vec, prefix) of pages with content."""
+    return sig.where("n_shingles > 0").select("lang", "page_id", "n_shingles", "len_vec", prefix(F.col("shingles"), tau, heavy).alias("prefix"))
+
+
+def resident_postings(cut: DataFrame, grid: Grid | None, meet: str = "machine") -> DataFrame:
+    """(place, lang, page_id, n_shingles, len_vec, token): prefix shingles of pages where they reside."""
+    rows = cut.select("lang", "page_id", "n_shingles", "len_vec", F.explode("prefix").alias("token"))
+    return rows.select(home_place(grid, meet).alias("place"), "lang", "page_id", "n_shingles", "len_vec", "token")
+
+
+def probe_postings(cut: DataFrame, grid: Grid | None, tau: float, rho: float, meet: str = "machine") -> DataFrame:
+    """The same rows of pages at every place they are sent to."""
+    if grid is None or meet == "token":
+        return resident_postings(cut, grid, meet)
+    sent = cut.select("lang", "page_id", "n_shingles", "len_vec", "prefix", F.explode(visited_places(grid, tau, rho, meet)).alias("place"))
+    return sent.select("place", "lang", "page_id", "n_shingles", "len_vec", F.explode("prefix").alias("token"))
+
+
+def candidates(probes: DataFrame, residents: DataFrame, grid: Grid | None, tau: float, rho: float, ordered: bool) -> DataFrame:
+    """Distinct (lo_id, hi_id) that share a place, language and prefix shingle, sizes and box permitting.
 
-    meet = cell sends each probe to every cell of its box and joins on cell and shingle;
-    meet = token joins on the shingle and tests the box as a residual. Both meet the same
-    pairs but for cells cut coarser than the box.
+    ``ordered``: every page is probe and resident, so that one direction of a pair is enough.
     """
-    side = ["lang", "page_id", "n_shingles", "len_vec"]
-    # Prefixes are cut once, before routing copies a page's row to its cells.
-    cut = prefix(F.col("shingles"), tau, heavy).alias("prefix")
-    extra = ["is_new"] if new_ids else []
-    p, r = probe.select(*side, cut), resident.select(*side, *extra, cut)
-    keys = ["lang", "token"]
-    if grid is not None and meet == "cell":
-        p = route(p, grid, tau, rho)
-        r = r.withColumn("cell_id", grid.home(F.col("len_vec")))
-        keys, side = ["lang", "cell_id", "token"], [*side, "cell_id"]
-    p = p.select(*side, F.explode("prefix").alias("token")).alias("p")
-    r = r.select(*side, *extra, F.explode("prefix").alias("token")).alias("r")
-    on = [F.col(f"p.{k}").eqNullSafe(F.col(f"r.{k}")) if k == "lang" else F.col(f"p.{k}") == F.col(f"r.{k}") for k in keys]
-    on.append(size_ratio_ok("p.n_shingles", "r.n_shingles", tau))
-    if grid is not None and meet == "token":
+    p, r = probes.alias("p"), residents.alias("r")
+    on = [F.col("p.place") == F.col("r.place"), F.col("p.lang").eqNullSafe(F.col("r.lang")), F.col("p.token") == F.col("r.token"), size_ratio_ok("p.n_shingles", "r.n_shingles", tau)]
+    if grid is not None:
         on.append(inside_box(F.col("p.len_vec"), F.col("r.len_vec"), grid.n_dims, tau, rho))
-    once = F.col("p.page_id") < F.col("r.page_id")
-    on.append((F.when(F.col("r.is_new"), once).otherwise(F.col("p.page_id") != F.col("r.page_id"))) if new_ids else once)
+    on.append(F.col("p.page_id") < F.col("r.page_id") if ordered else F.col("p.page_id") != F.col("r.page_id"))
     met = p.join(r, on)
     return met.select(F.least("p.page_id", "r.page_id").alias("lo_id"), F.greatest("p.page_id", "r.page_id").alias("hi_id")).distinct()
 
 
-def verify(candidates: DataFrame, sig: DataFrame, tau: float) -> DataFrame:
-    """(lo_id, hi_id, sim) of candidates with Jaccard tau or above, on full sets."""
-    a = sig.select(F.col("page_id").alias("lo_id"), F.col("shingles").alias("a"))
-    b = sig.select(F.col("page_id").alias("hi_id"), F.col("shingles").alias("b"))
-    both = candidates.join(a, "lo_id").join(b, "hi_id")
-    sim = jaccard_of(overlap("a", "b"), F.size("a"), F.size("b"))
+def verify(pairs: DataFrame, sig: DataFrame, tau: float, similarity: Similarity = JACCARD) -> DataFrame:
+    """(lo_id, hi_id, sim) of candidates that are similar at tau, on full sets."""
+    whole = F.struct(*similarity.columns)
+    a = sig.select(F.col("page_id").alias("lo_id"), whole.alias("a"))
+    b = sig.select(F.col("page_id").alias("hi_id"), whole.alias("b"))
+    both = pairs.join(a, "lo_id").join(b, "hi_id")
+    sim = similarity.score(F.col("a"), F.col("b"))
     return both.select("lo_id", "hi_id", sim.alias("sim")).where(F.col("sim") >= tau - TOLERANCE)
 
 
-def all_pairs(sig: DataFrame, grid: Grid | None, tau: float = 0.8, rho: float = 1.1, meet: str = "token") -> DataFrame:
+def all_pairs(sig: DataFrame, grid: Grid | None, tau: float = 0.8, rho: float = 1.1, meet: str = "machine", similarity: Similarity = JACCARD, scratch: Scratch | None = None) -> DataFrame:
     """All-to-all: every similar pair whose vectors lie in each other's box."""
+    scratch = scratch or Scratch(sig.sparkSession, "all_pairs")
     full = sig.where("n_shingles > 0")
-    return verify(_candidates(full, full, grid, tau, rho, meet, False, heavy_shingles(full)), full, tau)
+    # Prefixes are cut once and read on both sides.
+    cut = scratch.cut(prefixes(full, tau, heavy_shingles(full)), "prefixes")
+    found = candidates(probe_postings(cut, grid, tau, rho, meet), resident_postings(scratch.again(cut), grid, meet), grid, tau, rho, True)
+    return verify(scratch.cut(found, "candidates"), full, tau, similarity)
 
 
-def new_pairs(new: DataFrame, existing: DataFrame, grid: Grid | None, tau: float = 0.8, rho: float = 1.1, meet: str = "token") -> DataFrame:
+def new_pairs(new: DataFrame, existing: DataFrame, grid: Grid | None, tau: float = 0.8, rho: float = 1.1, meet: str = "machine", similarity: Similarity = JACCARD, scratch: Scratch | None = None) -> DataFrame:
     """Many-to-all: new pages against existing ones and among themselves; a new page replaces an existing version."""
+    scratch = scratch or Scratch(new.sparkSession, "new_pairs")
     fresh = new.where("n_shingles > 0")
-    old = existing.where("n_shingles > 0").join(fresh.select("page_id"), "page_id", "left_anti")
-    every = old.withColumn("is_new", F.lit(False)).unionByName(fresh.withColumn("is_new", F.lit(True)), allowMissingColumns=True)
-    return verify(_candidates(fresh, every, grid, tau, rho, meet, True, heavy_shingles(every)), every, tau)
+    every = existing.where("n_shingles > 0").join(fresh.select("page_id"), "page_id", "left_anti").unionByName(fresh, allowMissingColumns=True)
+    heavy = heavy_shingles(every)
+    residents = scratch.cut(prefixes(every, tau, heavy), "prefixes")
+    probes = scratch.cut(prefixes(fresh, tau, heavy), "new_prefixes")
+    found = candidates(probe_postings(probes, grid, tau, rho, meet), resident_postings(residents, grid, meet), grid, tau, rho, False)
+    return verify(scratch.cut(found, "candidates"), every, tau, similarity)
 
 
 def brute_pairs(sig: DataFrame, tau: float = 0.8) -> DataFrame:

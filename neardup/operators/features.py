@@ -6,6 +6,9 @@ from pyspark.sql import Column, DataFrame, Window, functions as F
 
 from neardup.functions.text import exact_signature, length_of, shingles, tokens
 
+from .ordering import running_before
+from .scratch import Scratch
+
 #: Dictionaries up to this many words are shipped to every executor; beyond it they join by shuffle.
 MAX_BROADCAST_WORDS = 2_000_000
 
@@ -47,30 +50,24 @@ def build_dictionary(toks: DataFrame, n_dims: int, method: str = "balanced") ->
     freq = toks.select(F.explode("tokens").alias("word")).groupBy("word").agg(F.count("*").alias("freq"))
     if method == "hash":
         return freq.withColumn("dim", portable_dim("word", n_dims))
+    scratch = Scratch(toks.sparkSession, "dictionary")
+    freq = scratch.cut(freq, "frequencies")
     if method == "alphabetic":
-        # Word ranges from quantiles of first characters' mass would need a total order of all
-        # words in one task; a range exchange and per-partition prefix sums avoid that.
+        # Word ranges by the mass of first characters; words themselves are never put in order.
         total = freq.agg(F.sum("freq")).first()[0] or 1
-        lead = F.substring("word", 1, 2)
-        heads = freq.groupBy(lead.alias("lead")).agg(F.sum("freq").alias("mass"))
-        before = F.coalesce(F.sum("mass").over(Window.orderBy("lead").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
-        cut = heads.select("lead", F.least(F.lit(n_dims - 1), F.floor((before + F.col("mass") / 2) * n_dims / total)).cast("int").alias("dim"))
+        heads = freq.groupBy(F.substring("word", 1, 2).alias("lead")).agg(F.sum("freq").alias("mass"))
+        middle = (F.col("before") + F.col("mass") / 2) * n_dims / total
+        cut = running_before(heads, [F.col("lead")], "mass", scratch).select("lead", F.least(F.lit(n_dims - 1), F.floor(middle)).cast("int").alias("dim"))
         return freq.join(cut, F.substring("word", 1, 2) == F.col("lead")).select("word", "freq", "dim")
     if method != "balanced":
         raise ValueError(f"unknown dictionary method {method}")
-    # Frequencies repeat heavily: rank by frequency class, then within the class by word.
-    classes = freq.groupBy("freq").agg(F.count("*").alias("words"))
-    ahead = F.coalesce(F.sum("words").over(Window.orderBy(F.col("freq").desc()).rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
-    start = classes.select(F.col("freq").alias("f"), ahead.alias("ahead"))
-    frequent = freq.join(F.broadcast(start.limit(1_000_000)), F.col("freq") == F.col("f"))
-    salt = F.substring(F.md5("word"), 1, 2)
-    counts = frequent.groupBy("f", salt.alias("salt")).agg(F.count("*").alias("c"))
-    offset = F.coalesce(F.sum("c").over(Window.partitionBy("f").orderBy("salt").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
-    offsets = counts.select(F.col("f").alias("of"), F.col("salt").alias("os"), offset.alias("offset"))
-    rank = F.row_number().over(Window.partitionBy("f", "salt").orderBy("word")) + F.col("ahead") + F.col("offset") - 1
-    ranked = frequent.withColumn("salt", salt).join(offsets, (F.col("f") == F.col("of")) & (F.col("salt") == F.col("os"))).withColumn("rank", rank)
-    turn = F.pmod(F.col("rank"), F.lit(2 * n_dims))
-    return ranked.select("word", "freq", F.when(turn < n_dims, turn).otherwise(2 * n_dims - 1 - turn).cast("int").alias("dim"))
+    # Frequencies repeat heavily: rank by frequency class, then within the class by salt and word.
+    classes = freq.groupBy(F.col("freq").alias("f"), F.substring(F.md5("word"), 1, 2).alias("salt")).agg(F.count("*").alias("words"))
+    starts = scratch.cut(running_before(classes, [F.col("f").desc(), F.col("salt")], "words", scratch, "ahead").select("f", "salt", "ahead"), "classes")
+    salted = freq.withColumn("word_salt", F.substring(F.md5("word"), 1, 2)).join(starts, (F.col("freq") == F.col("f")) & (F.col("word_salt") == F.col("salt")))
+    rank = F.row_number().over(Window.partitionBy("f", "salt").orderBy("word")) + F.col("ahead") - 1
+    turn = F.pmod(rank, F.lit(2 * n_dims))
+    return salted.withColumn("turn", turn).select("word", "freq", F.when(F.col("turn") < n_dims, F.col("turn")).otherwise(2 * n_dims - 1 - F.col("turn")).cast("int").alias("dim"))
 
 
 def length_vector(toks: DataFrame, n_dims: int, dictionary: DataFrame | None = None, floor: int = 0, id_col: str = "page_id") -> DataFrame:

@@ -78,6 +78,34 @@ def route(df: DataFrame, grid: Grid, tau: float, rho: float = 1.0, occupied: lis
     return out
 
 
+def machine_at(grid: Grid, cell: Column) -> Column:
+    """Machine of a cell number, looked up in the grid's table, which the plan holds as one literal."""
+    table = F.split(F.lit(",".join(map(str, grid.machine_table()))), ",").cast("array<int>")
+    return F.element_at(table, (cell + 1).cast("int"))
+
+
+def cells_of(vec: Column, grid: Grid, tau: float, rho: float) -> Column:
+    """Cell numbers that the box of ``vec`` meets. No row widens, nothing moves."""
+    cells = F.array(F.lit(0).cast("long"))
+    for i, (lo, hi) in enumerate(box_ranges(vec, grid, tau, rho)):
+        cells = _sums(cells, _scaled(F.sequence(lo, hi), grid.place(i)))
+    return cells
+
+
+def _scaled(indexes: Column, place: int) -> Column:
+    return F.transform(indexes, lambda k: k.cast("long") * place)
+
+
+def _sums(a: Column, b: Column) -> Column:
+    """Every element of one array plus every element of the other."""
+    return F.flatten(F.transform(a, lambda x: F.transform(b, lambda y: x + y)))
+
+
+def machines_of(vec: Column, grid: Grid, tau: float, rho: float) -> Column:
+    """Distinct machines that host a cell of the vector's box."""
+    return F.array_distinct(F.transform(cells_of(vec, grid, tau, rho), lambda c: machine_at(grid, c)))
+
+
 def with_machine(routes: DataFrame, grid: Grid) -> DataFrame:
     """Adds the machine of each cell; cells without a machine (empty in training) hash to one."""
     known = routes.sparkSession.createDataFrame(list(grid.machine_of.items()), "cell_id long, machine int")

@@ -47,14 +47,24 @@ class Scratch:
         self._step += 1
         return f"{self.root}/{self._step:04d}-{name}"
 
-    def cut(self, df: DataFrame, name: str = "cut") -> DataFrame:
-        """Write ``df`` once, return a scan of what was written."""
+    def cut(self, df: DataFrame, name: str = "cut", partition_by: str | None = None) -> DataFrame:
+        """Write ``df`` once, return a scan of what was written; ``partition_by`` gives folders that scans can prune."""
         where = self.path(name)
-        df.write.parquet(where)
+        w = df.write
+        (w.partitionBy(partition_by) if partition_by else w).parquet(where)
         out = self.spark.read.schema(df.schema).parquet(where)
         out._neardup_path = where  # type: ignore[attr-defined]
         return out
 
+    def again(self, frame: DataFrame) -> DataFrame:
+        """A second scan of what ``cut`` wrote, for the other side of a join with itself."""
+        return self.spark.read.schema(frame.schema).parquet(frame._neardup_path)
+
+    def size(self, frame: DataFrame) -> int:
+        """Bytes of the files behind a frame made by ``cut``."""
+        path = self.spark._jvm.org.apache.hadoop.fs.Path(frame._neardup_path)
+        return path.getFileSystem(self.spark._jsc.hadoopConfiguration()).getContentSummary(path).getLength()
+
     def tidy(self) -> None:
         """Let Spark's cleaner remove shuffle files of finished steps, which it does when the driver collects garbage."""
         gc.collect()
@@ -66,6 +76,11 @@ class Scratch:
             if frame is not None and getattr(frame, "_neardup_path", None):
                 self._delete(frame._neardup_path)
 
+    def close(self) -> None:
+        """Delete everything this call wrote, at once rather than when the interpreter ends."""
+        atexit.unregister(self._quietly_remove)
+        self._delete(self.root)
+
     def _delete(self, where: str) -> None:
         jvm = self.spark._jvm
         path = jvm.org.apache.hadoop.fs.Path(where)

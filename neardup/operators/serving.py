@@ -39,10 +39,6 @@ def removed_losers(status: DataFrame) -> DataFrame:
     return status.where("status = 'loser' AND verified").select("page_id", "winner_id")
 
 
-def removal_share(removed: DataFrame, total: int) -> float | None:
-    return removed.count() / total if total else None
-
-
 def assign_serving_tier(pages: DataFrame, capacity: int) -> DataFrame:
     """tier 1 for about the ``capacity`` best pages by quality, 2 for the rest.
 

@@ -67,6 +67,10 @@ def merge_optimal(counts: list[int], s: int) -> list[list[int]]:
     return groups[::-1]
 
 
+#: Products of more cells have no table of machines.
+TABLE_CELLS = 1 << 16
+
+
 @dataclass
 class Grid:
     """Left bounds per dimension; the first interval reaches down to 0, the last up without end."""
@@ -114,6 +118,25 @@ class Grid:
             cell //= n
         return tuple(out)
 
+    @property
+    def cells(self) -> int:
+        return self.place(self.n_dims)
+
+    def machine_table(self) -> list[int]:
+        """Machine of every cell of the product, bounded by ``TABLE_CELLS``.
+
+        A cell that was empty when machines were dealt goes where the cell before it in Z-order
+        went, so that neighbours stay together. Without machines, cells are dealt in Z-order.
+        """
+        if self.cells > TABLE_CELLS:
+            raise ValueError(f"{self.cells} cells are too many for a table of machines")
+        order = sorted(range(self.cells), key=lambda c: (z_order(self.indexes(c)), c))
+        out, last = [0] * self.cells, 0
+        for k, c in enumerate(order):
+            last = self.machine_of.get(c, last) if self.machine_of else k * self.machines // self.cells
+            out[c] = last
+        return out
+
     def locate(self, vec: list[float]) -> int:
         """Cell number on the driver, for tests and reports."""
         cell = 0
@@ -123,7 +146,11 @@ class Grid:
 
 
 def histograms(vectors: DataFrame, n_dims: int) -> list[list[tuple[int, int]]]:
-    """Per dimension the sorted (length, pages): one aggregate, a bounded result."""
+    """Per dimension the sorted (length, pages): one aggregate.
+
+    The result has a row for each distinct sub-length, so it is bounded by the longest page
+    (words), not by the corpus.
+    """
     rows = vectors.select(F.posexplode("len_vec").alias("dim", "v")).groupBy("dim", "v").agg(F.count("*").alias("n")).collect()
     out: list[list[tuple[int, int]]] = [[] for _ in range(n_dims)]
     for r in sorted(rows, key=lambda r: r["v"]):

@@ -6,6 +6,8 @@ from dataclasses import dataclass
 
 from pyspark.sql import Column, DataFrame, functions as F
 
+from neardup.functions.aggregates import group_representative
+
 FEATURES = "page_id long, popularity double, clicks long, url_len int, is_dynamic boolean, tld string"
 
 
@@ -44,7 +46,7 @@ def with_features(members: DataFrame, features: DataFrame) -> DataFrame:
 def select_winners(members: DataFrame, features: DataFrame, policy: Policy | None = None) -> DataFrame:
     """(group_id, winner_id, size): one map-side combined minimum per group."""
     keyed = with_features(members, features).withColumn("k", (policy or Policy()).key())
-    return keyed.groupBy("group_id").agg(F.min_by("page_id", "k").alias("winner_id"), F.count("*").alias("size"))
+    return keyed.groupBy("group_id").agg(group_representative("page_id", "k").alias("winner_id"), F.count("*").alias("size"))
 
 
 def select_market_winners(members: DataFrame, features: DataFrame, markets: list[str], floor: float = 0.0) -> DataFrame:

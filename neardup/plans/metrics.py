@@ -120,16 +120,40 @@ def removal_share(status: DataFrame) -> DataFrame:
     return status.agg(F.count("*").alias("pages"), F.sum(gone.cast("long")).alias("removed"), F.avg(gone.cast("double")).alias("share"))
 
 
-def judgement_error(topk: DataFrame, status: DataFrame, truth: DataFrame) -> DataFrame:
-    """Wrong loser-winner judgements among top results: a loser whose true similarity to its winner is below the threshold.
+def word_similarity(pairs: DataFrame, pages: DataFrame, a: str, b: str) -> DataFrame:
+    """(a, b, word_sim): shared word occurrences over all word occurrences of two pages; no shingle takes part.
 
-    truth: lo_id, hi_id of similar pairs.
+    pages: page_id, tokens. Only words of the pairs' pages are counted.
     """
-    seen = topk.select("page_id").distinct().join(status, "page_id", "left")
-    judged = seen.withColumn("lo_id", F.least("page_id", "winner_id")).withColumn("hi_id", F.greatest("page_id", "winner_id"))
-    right = judged.join(truth.select("lo_id", "hi_id", F.lit(True).alias("ok")), ["lo_id", "hi_id"], "left")
-    wrong = (F.col("status") == "loser") & F.col("ok").isNull()
-    return right.agg(F.count("*").alias("examined"), F.sum(wrong.cast("long")).alias("errors"), F.avg(wrong.cast("double")).alias("error_rate"))
+    ids = pairs.select(F.explode(F.array(a, b)).alias("page_id")).distinct()
+    words = pages.join(ids, "page_id", "left_semi").select("page_id", F.explode("tokens").alias("word")).groupBy("page_id", "word").agg(F.count("*").alias("n"))
+    size = words.groupBy("page_id").agg(F.sum("n").alias("size"))
+    x, y = (words.select(F.col("page_id").alias(k), "word", F.col("n").alias(f"n_{i}")) for i, k in enumerate((a, b)))
+    shared = pairs.select(a, b).join(x, a).join(y, [b, "word"]).groupBy(a, b).agg(F.sum(F.least("n_0", "n_1")).alias("shared"))
+    sizes = [size.select(F.col("page_id").alias(k), F.col("size").alias(f"size_{i}")) for i, k in enumerate((a, b))]
+    every = pairs.select(a, b).join(shared, [a, b], "left").join(sizes[0], a, "left").join(sizes[1], b, "left")
+    common = F.coalesce("shared", F.lit(0))
+    return every.select(a, b, ratio(common, F.coalesce("size_0", F.lit(0)) + F.coalesce("size_1", F.lit(0)) - common).alias("word_sim"))
+
+
+def judgement_error(topk: DataFrame, status: DataFrame, winners: DataFrame, pages: DataFrame, truth: float = 0.9) -> DataFrame:
+    """Wrong loser-winner judgements among top results, by a measure that detection doesn't use.
+
+    A loser is judged wrongly if its words and its winner's agree by less than ``truth``
+    (``word_similarity``). Counted for what is reported (losers verified against their winner), and
+    for all group losers, whom the closure alone may have put there.
+    status: page_id, group_id, status, verified; winners: group_id, winner_id; pages: page_id, tokens.
+    """
+    seen = topk.select("page_id").distinct().join(status.select("page_id", "group_id", "status", "sim"), "page_id")
+    losers = seen.where("sim IS NOT NULL").join(winners.select("group_id", F.col("winner_id").alias("w")), "group_id").select("page_id", "w", "status")
+    judged = losers.join(word_similarity(losers, pages, "page_id", "w"), ["page_id", "w"], "left")
+    wrong = F.coalesce(F.col("word_sim"), F.lit(0.0)) < truth - 1e-12
+    reported = F.col("status") == "loser"
+    found = judged.agg(
+        F.coalesce(F.sum(reported.cast("long")), F.lit(0)).alias("losers"), F.coalesce(F.sum((reported & wrong).cast("long")), F.lit(0)).alias("errors"),
+        F.count("*").alias("group_losers"), F.coalesce(F.sum(wrong.cast("long")), F.lit(0)).alias("group_errors"),
+    )
+    return seen.agg(F.count("*").alias("examined")).crossJoin(found)  # one row each
 
 
 def size_skew(hist: DataFrame) -> DataFrame:

@@ -6,17 +6,21 @@ from functools import lru_cache
 
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
-from neardup.functions.similarity import TOLERANCE
+from neardup.functions.aggregates import representative_signature
+from neardup.functions.similarity import TOLERANCE, agreeing
 from neardup.functions.text import canonical_url, exact_signature, html_text, shingles, tokens, url_features
-from neardup.operators import baselines, compare, features, groups, incremental, redirects, routing, serving, slicing, winners
+from neardup.operators import baselines, compare, features, feed, groups, incremental, redirects, routing, serving, slicing, winners
+from neardup.operators.ordering import running_before
 from neardup.operators.scratch import Scratch
 from neardup.sources.tables import document_pages, load, web_pages
-from neardup.sources.traces import click_popularity, recrawl, redirects as trace_redirects
+from neardup.sources.traces import click_popularity, crawl_trace, recrawl, redirects as trace_redirects
 
 from . import metrics
-from .sqltext import RHO, TAU, sql
+from .sqltext import LANGS_AGREE, RHO, TAU, pairs_sql, reach_sql, sql
 
 REGISTRY: dict[str, tuple] = {}
+#: Machines that comparisons of the queries are partitioned over.
+MACHINES = 16
 
 
 def query(name: str, text: str | None = None):
@@ -45,10 +49,16 @@ def fine_grid(v: DataFrame, n: int) -> slicing.Grid:
     return slicing.build_grid(v, n, TAU)
 
 
-def similar(spark: SparkSession, sf_dir: str, meet: str = "token") -> tuple[DataFrame, DataFrame]:
+def placed_grid(v: DataFrame, n: int, machines: int = MACHINES, tau: float = TAU) -> slicing.Grid:
+    """The fine grid with its cells dealt to machines: what comparison is partitioned by."""
+    g = slicing.build_grid(v, n, tau)
+    return slicing.assign_machines(g, slicing.cell_counts(v, g), machines, "zorder")
+
+
+def similar(spark: SparkSession, sf_dir: str, meet: str = "machine") -> tuple[DataFrame, DataFrame]:
     """Signatures and similar pairs: exact copies meet once, by their shared shingle set."""
     s = sigs(spark, sf_dir)
-    return s, compare.all_pairs(s, fine_grid(s, 3), TAU, RHO, meet)
+    return s, compare.all_pairs(s, placed_grid(s, 3), TAU, RHO, meet)
 
 
 def grouped(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame]:
@@ -58,7 +68,7 @@ def grouped(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame]:
     # Equal shingle sets are one node: their pairs need no comparison.
     keyed = s.withColumn("key", F.when(F.col("n_shingles") > 0, F.xxhash64(F.coalesce("lang", F.lit("-")), F.array_sort("shingles"))).otherwise(F.xxhash64(F.lit("empty"), "page_id")))
     survivors, copies = features.drop_exact(keyed, key=F.col("key"))
-    pairs = compare.all_pairs(survivors.drop("key"), fine_grid(s, 3), TAU, RHO).select("lo_id", "hi_id")
+    pairs = compare.all_pairs(scratch.cut(survivors.drop("key"), "survivors"), placed_grid(s, 3), TAU, RHO).select("lo_id", "hi_id")
     edges = scratch.cut(pairs.unionByName(copies.select(F.col("kept_id").alias("lo_id"), F.col("dup_id").alias("hi_id"))), "edges")
     return s, scratch.cut(groups.connected_groups(s, edges), "membership")
 
@@ -76,8 +86,7 @@ def page_features(spark: SparkSession, sf_dir: str) -> DataFrame:
 def state_of(spark: SparkSession, sf_dir: str) -> incremental.State:
     s, m = grouped(spark, sf_dir)
     g = winners.select_winners(m, page_features(spark, sf_dir)).withColumn("rejects", F.lit(0).cast("long"))
-    empty = spark.createDataFrame([], incremental.REDIRECTS)
-    return incremental.State(m, Scratch(spark, "state").cut(g, "groups"), s, empty)
+    return incremental.State(m, Scratch(spark, "state").cut(g, "groups"), s, incremental.Layered("redirects", None))
 
 
 # Features
@@ -173,7 +182,10 @@ for _n in (1, 2, 3):
     _vector_query(_n)
 
 
-@query("length_vector_balanced", None)
+@query("length_vector_balanced", sql("""SELECT page_id, greatest(count(*) FILTER (WHERE dim = 0), 1) AS len_0, greatest(count(*) FILTER (WHERE dim = 1), 1) AS len_1, greatest(count(*) FILTER (WHERE dim = 2), 1) AS len_2
+  FROM tok LEFT JOIN (SELECT page_id, unnest(tokens) AS word FROM tok) USING (page_id) LEFT JOIN dealt USING (word) GROUP BY page_id""",
+  dealt="""SELECT word, CASE WHEN r % 6 < 3 THEN r % 6 ELSE 5 - r % 6 END AS dim FROM (
+  SELECT word, freq, row_number() OVER (ORDER BY freq DESC, substr(md5(word), 1, 2), word) - 1 AS r FROM (SELECT word, count(*) AS freq FROM (SELECT unnest(tokens) AS word FROM tok) GROUP BY word))"""))
 def length_vector_balanced(spark, sf_dir):
     """Length vectors over the frequency-balanced dictionary (words looked up, counted per page)."""
     t = toks(spark, sf_dir)
@@ -363,7 +375,7 @@ def pairs_new_vs_existing(spark, sf_dir):
     """Pages with ids divisible by four arrive; the others are there already."""
     s = sigs(spark, sf_dir)
     new, old = s.where("page_id % 4 = 0"), s.where("page_id % 4 <> 0")
-    return _rounded(compare.new_pairs(new, old, fine_grid(s, 3), TAU, RHO))
+    return _rounded(compare.new_pairs(new, old, placed_grid(s, 3), TAU, RHO))
 
 
 @query("pairs_minhash", None)
@@ -487,7 +499,11 @@ def repair_candidates(spark, sf_dir):
     return st.groups.join(incremental.groups_to_repair(st, 0.3), "group_id").select("group_id", "rejects")
 
 
-@query("repaired_groups", None)
+@query("repaired_groups", sql("""SELECT g.page_id, CASE WHEN g.group_id IN (SELECT group_id FROM broken) THEN r.root ELSE g.group_id END AS group_id
+  FROM grp g LEFT JOIN (SELECT page_id, min(here) AS root FROM d_reach GROUP BY page_id) r USING (page_id)""",
+  broken="SELECT group_id FROM sizes LEFT JOIN (SELECT group_id, count(*) AS rejects FROM loser WHERE sim < 0.9 - 1e-12 GROUP BY 1) USING (group_id) WHERE size > 1 AND coalesce(rejects, 0) / size > 0.3",
+  dlink="SELECT lo_id, hi_id FROM pairs JOIN grp x ON x.page_id = lo_id WHERE sim >= 0.9 - 1e-12 AND x.group_id IN (SELECT group_id FROM broken)",
+  d_pages="SELECT page_id FROM grp WHERE group_id IN (SELECT group_id FROM broken)", d_reach=reach_sql("d_pages", "dlink")))
 def repaired_groups(spark, sf_dir):
     """Membership after rejection-driven repair at a stricter threshold."""
     st = state_of(spark, sf_dir)
@@ -508,7 +524,7 @@ def retired_winners(spark, sf_dir):
     """Winners after every winner of a group of two or more has died."""
     st = state_of(spark, sf_dir)
     dead = st.groups.where("size > 1").select(F.col("winner_id").alias("page_id"))
-    out = incremental.retire(st, dead, incremental.Config(grid=fine_grid(st.signatures, 3)), page_features(spark, sf_dir))
+    out = incremental.retire(st, dead, incremental.Config(grid=placed_grid(st.signatures, 3)), page_features(spark, sf_dir))
     return out.groups.select("group_id", "winner_id")
 
 
@@ -525,23 +541,27 @@ def _batches(spark, sf_dir):
 
 def _first_state(spark, sf_dir):
     a, b = _batches(spark, sf_dir)
-    grid = fine_grid(sigs(spark, sf_dir), 3)
+    grid = placed_grid(sigs(spark, sf_dir), 3)
     # Winners by least id, so that the replay needs no page features.
     cfg = incremental.Config(grid=grid)
     return incremental.apply_updates(incremental.State.empty(spark), a, cfg)[0], b, cfg
 
 
+def _second_batch(spark, sf_dir):
+    """Signatures of batch B with their Tier 1 verdict."""
+    st, b, cfg = _first_state(spark, sf_dir)
+    return incremental.tier1_check(Scratch(spark, "batch_b").cut(features.signatures(b, 3), "signatures"), st, cfg)
+
+
 @query("tier1_stay", sql("SELECT page_id, group_id, stay FROM t1"))
 def tier1_stay(spark, sf_dir):
-    st, b, cfg = _first_state(spark, sf_dir)
-    checked = incremental.tier1_check(features.signatures(b, 3), st, cfg)
+    checked = _second_batch(spark, sf_dir)
     return checked.where("group_id IS NOT NULL").select("page_id", "group_id", "stay")
 
 
 @query("tier2_pending", sql("SELECT page_id FROM btok WHERE page_id NOT IN (SELECT page_id FROM t1 WHERE stay)"))
 def tier2_pending(spark, sf_dir):
-    st, b, cfg = _first_state(spark, sf_dir)
-    return incremental.tier1_check(features.signatures(b, 3), st, cfg).where("NOT stay").select("page_id")
+    return _second_batch(spark, sf_dir).where("NOT stay").select("page_id")
 
 
 @query("fig8_stay_rate", sql("""SELECT milestone, count(*) AS updated, round(avg(CASE WHEN stay THEN 1 ELSE 0 END), 9) AS stay_rate
@@ -549,24 +569,27 @@ FROM t1 JOIN (SELECT page_id, row_number() OVER (ORDER BY page_id) / count(*) OV
   ms="SELECT round(unnest([1/12, 1/6, 1/3, 1/2, 2/3, 5/6, 1.0]), 6) AS milestone"))
 def fig8_stay_rate(spark, sf_dir):
     """Share of updated pages still similar to their group's representative, at milestones of batch B."""
-    st, b, cfg = _first_state(spark, sf_dir)
-    total = b.count()
-    checked = incremental.tier1_check(features.signatures(b, 3), st, cfg).where("group_id IS NOT NULL").select("page_id", "stay")
-    # A page's place in the batch without a global window: counts per id range, then ranks inside.
-    from pyspark.sql import Window
-
-    block = F.floor(F.col("page_id") / 1_000)
-    ids = b.select("page_id", block.alias("block"))
-    before = F.coalesce(F.sum("n").over(Window.orderBy("block").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
-    starts = ids.groupBy("block").agg(F.count("*").alias("n")).withColumn("before", before).select("block", "before")
-    place = ids.join(starts, "block").select("page_id", ((F.col("before") + F.row_number().over(Window.partitionBy("block").orderBy("page_id"))) / total).alias("at"))
+    checked = Scratch(spark, "stay").cut(_second_batch(spark, sf_dir).select("page_id", "group_id", "stay", F.lit(1).alias("one")), "checked")
+    total = checked.count()
+    placed = running_before(checked, [F.col("page_id")], "one", Scratch(spark, "place"))
+    place = placed.select("page_id", ((F.col("before") + 1) / total).alias("at"))
+    checked = checked.where("group_id IS NOT NULL").select("page_id", "stay")
     ms = spark.createDataFrame([(round(x, 6),) for x in (1 / 12, 1 / 6, 1 / 3, 1 / 2, 2 / 3, 5 / 6, 1.0)], "milestone double")
     rows = checked.join(place, "page_id").join(F.broadcast(ms), F.col("at") <= F.col("milestone") + 1e-9)
     return rows.groupBy("milestone").agg(F.count("*").alias("updated"), F.round(F.avg(F.col("stay").cast("double")), 9).alias("stay_rate"))
 
 
-@query("two_tier_groups_after_update", None)
+@query("two_tier_groups_after_update", sql("SELECT page_id, min(here) AS group_id FROM c_reach GROUP BY page_id",
+  pend="SELECT page_id FROM btok WHERE page_id NOT IN (SELECT page_id FROM t1 WHERE stay)",
+  # Current texts: batch B's, and A's of pages that B doesn't hold.
+  csh="SELECT page_id, s FROM bsh UNION ALL SELECT page_id, s FROM sh WHERE page_id % 3 = 0",
+  csh_n="SELECT page_id, count(*) AS m FROM csh GROUP BY page_id", cpairs=pairs_sql("csh", LANGS_AGREE),
+  # Pages that weren't compared anew stay together with their old group.
+  clink="""SELECT lo_id, hi_id FROM cpairs WHERE lo_id IN (SELECT page_id FROM pend) OR hi_id IN (SELECT page_id FROM pend)
+    UNION ALL SELECT min(page_id) OVER (PARTITION BY group_id), page_id FROM a_grp WHERE page_id NOT IN (SELECT page_id FROM pend)""",
+  c_pages="SELECT doc_id AS page_id FROM documents", c_reach=reach_sql("c_pages", "clink")))
 def two_tier_groups_after_update(spark, sf_dir):
+    """Groups after batch B: Tier 1 stays, Tier 2 pairs of the others, lazy splits."""
     st, b, cfg = _first_state(spark, sf_dir)
     return incremental.apply_updates(st, b, cfg)[0].membership
 
@@ -604,7 +627,12 @@ def online_dedup_topk(spark, sf_dir):
     return serving.dedup_results(serving.top_results(_benchmark_queries(spark, sf_dir), s), m)
 
 
-@query("online_dedup_exact", None)
+@query("online_dedup_exact", sql("""SELECT query_id, unnest(range(1, len(kept) + 1)) AS place, unnest(kept) AS page_id
+  FROM (SELECT query_id, kept FROM walk QUALIFY row_number() OVER (PARTITION BY query_id ORDER BY rank DESC) = 1)""", top=_TOP,
+  nb="SELECT page_id, list(o) AS near FROM (SELECT lo_id AS page_id, hi_id AS o FROM pairs UNION ALL SELECT hi_id, lo_id FROM pairs) GROUP BY page_id",
+  near_top="SELECT query_id, rank, page_id, coalesce(near, CAST([] AS BIGINT[])) AS near FROM top LEFT JOIN nb USING (page_id)",
+  walk="""SELECT query_id, rank, [page_id] AS kept FROM near_top WHERE rank = 1 UNION ALL
+    SELECT t.query_id, t.rank, CASE WHEN list_has_any(t.near, w.kept) THEN w.kept ELSE list_append(w.kept, t.page_id) END FROM walk w JOIN near_top t ON t.query_id = w.query_id AND t.rank = w.rank + 1""", **_QS))
 def online_dedup_exact(spark, sf_dir):
     s = sigs(spark, sf_dir)
     return serving.dedup_results_exact(serving.top_results(_benchmark_queries(spark, sf_dir), s), s, TAU)
@@ -619,12 +647,69 @@ def serving_tiers(spark, sf_dir):
     return serving.tiered_search(serving.top_results(_benchmark_queries(spark, sf_dir), s, 20), tiers)
 
 
-@query("judgement_error", sql("""SELECT count(*) AS examined, count(*) FILTER (WHERE status = 'loser' AND p.lo_id IS NULL) AS errors FROM (
-  SELECT DISTINCT page_id FROM top) t JOIN status s USING (page_id) LEFT JOIN pairs p ON p.lo_id = least(s.page_id, s.winner_id) AND p.hi_id = greatest(s.page_id, s.winner_id)""", top=_TOP, **_QS))
+@query("judgement_error", sql("""SELECT (SELECT count(*) FROM seen) AS examined, count(*) FILTER (WHERE status = 'loser') AS losers, count(*) FILTER (WHERE status = 'loser' AND word_sim < 0.9 - 1e-12) AS errors,
+  count(*) AS group_losers, count(*) FILTER (WHERE word_sim < 0.9 - 1e-12) AS group_errors FROM judged""", top=_TOP,
+  seen="SELECT DISTINCT page_id FROM top", wc="SELECT page_id, word, count(*) AS n FROM (SELECT page_id, unnest(tokens) AS word FROM tok) GROUP BY 1, 2", ws="SELECT page_id, sum(n) AS size FROM wc GROUP BY 1",
+  judged="""SELECT l.page_id, s.status, coalesce(h.shared, 0) / (x.size + y.size - coalesce(h.shared, 0)) AS word_sim FROM seen JOIN loser l USING (page_id) JOIN status s USING (page_id)
+    LEFT JOIN (SELECT l2.page_id, sum(least(a.n, b.n)) AS shared FROM loser l2 JOIN wc a ON a.page_id = l2.page_id JOIN wc b ON b.page_id = l2.winner_id AND a.word = b.word GROUP BY 1) h ON h.page_id = l.page_id
+    JOIN ws x ON x.page_id = l.page_id JOIN ws y ON y.page_id = l.winner_id""", **_QS))
 def judgement_error(spark, sf_dir):
+    """Losers among top results whose words, unlike their shingles, disagree with their winner's."""
     st = state_of(spark, sf_dir)
     top = serving.top_results(_benchmark_queries(spark, sf_dir), st.signatures)
-    return metrics.judgement_error(top, incremental.duplicate_status(st, TAU), compare.brute_pairs(st.signatures, TAU)).select("examined", "errors")
+    status = Scratch(spark, "status").cut(incremental.duplicate_status(st, TAU), "status")
+    return metrics.judgement_error(top, status, st.groups, toks(spark, sf_dir))
+
+
+_LAG = "SELECT event_id AS seq, (user_id * 31 + event_id) % (SELECT greatest(count(*), 1) FROM documents) AS page_id, ts AS asked, date_trunc('day', ts) + INTERVAL 1 DAY AS answered FROM events"
+
+
+def _requests(spark, sf_dir):
+    """Every crawl event asks for its page's status; a day's requests are answered together at its end."""
+    t = crawl_trace(spark, sf_dir).select("seq", "page_id", F.col("crawl_ts").alias("asked_ts"))
+    return t.withColumn("answered_ts", F.date_trunc("day", "asked_ts") + F.expr("INTERVAL 1 DAY"))
+
+
+@query("status_feed", """SELECT a.seq, a.page_id, max(b.seq) FILTER (WHERE b.answered = m.latest) AS used
+FROM req a LEFT JOIN (SELECT a2.seq, max(b2.answered) AS latest FROM req a2 JOIN req b2 ON a2.page_id = b2.page_id AND b2.answered <= a2.asked GROUP BY 1) m ON m.seq = a.seq
+LEFT JOIN req b ON b.page_id = a.page_id AND b.answered = m.latest GROUP BY 1, 2""".join([f"WITH req AS ({_LAG}) ", ""]))
+def status_feed(spark, sf_dir):
+    """The stored answer that each request is served from while its own is still to come."""
+    r = _requests(spark, sf_dir)
+    answers = r.select("page_id", "answered_ts", F.col("seq").alias("answer"))
+    return feed.served(r, answers).select("seq", "page_id", "used")
+
+
+@query("status_lag", f"SELECT count(*) AS n, round(quantile_cont(lag, 0.5), 6) AS p50, round(quantile_cont(lag, 0.95), 6) AS p95, round(max(lag), 6) AS longest FROM (SELECT (epoch_us(answered) - epoch_us(asked)) / 1e6 AS lag FROM ({_LAG}))")
+def status_lag(spark, sf_dir):
+    """Seconds between a request and its answer."""
+    lag = metrics.status_lag(_requests(spark, sf_dir))
+    return lag.select("n", *(F.round(c, 6).alias(c) for c in ("p50", "p95", "longest")))
+
+
+@query("latest_status", f"SELECT page_id, max(answered) AS answered_ts, count(*) AS answers FROM ({_LAG}) GROUP BY 1")
+def latest_status(spark, sf_dir):
+    """The latest-by-key view on all answers."""
+    r = _requests(spark, sf_dir).withColumn("batch", F.col("seq"))
+    n = r.groupBy("page_id").agg(F.count("*").alias("answers"))
+    return feed.latest_status(r).join(n, "page_id").select("page_id", F.col("answered_ts").cast("timestamp_ntz").alias("answered_ts"), "answers")
+
+
+@query("group_representatives", sql("SELECT group_id, winner_id AS page_id, coalesce(m, 0) AS n_shingles FROM win LEFT JOIN sh_n ON sh_n.page_id = winner_id"))
+def group_representatives(spark, sf_dir):
+    """Each group's representative signature, by one aggregate."""
+    s, m = grouped(spark, sf_dir)
+    rows = winners.with_features(m, page_features(spark, sf_dir)).join(s.select("page_id", "shingles"), "page_id").withColumn("k", winners.Policy().key())
+    reps = rows.groupBy("group_id").agg(representative_signature("page_id", "k", "shingles").alias("r"))
+    return reps.select("group_id", "r.page_id", F.size("r.shingles").alias("n_shingles"))
+
+
+@query("pairs_agreeing", sql("""SELECT lo_id, hi_id, round(sim, 9) AS sim FROM pairs JOIN vec3 x ON x.page_id = lo_id JOIN vec3 y ON y.page_id = hi_id
+  WHERE least(x.len, y.len) >= 0.9 * greatest(x.len, y.len) - 1e-12 AND """ + " AND ".join(f"least(x.v[{i}], y.v[{i}]) >= 0.7 * greatest(x.v[{i}], y.v[{i}]) - 1e-12" for i in (1, 2, 3))))
+def pairs_agreeing(spark, sf_dir):
+    """All-to-all comparison with another pair test: several heuristics that must agree, given as F."""
+    s = sigs(spark, sf_dir)
+    return _rounded(compare.all_pairs(s, placed_grid(s, 3), TAU, RHO, similarity=agreeing()))
 
 
 @query("scheme_b_share", sql("SELECT count(*) AS pages, count(*) FILTER (WHERE status = 'loser') AS removed, round(count(*) FILTER (WHERE status = 'loser') / count(*), 9) AS share FROM status"))
@@ -639,7 +724,7 @@ def scheme_a_share(spark, sf_dir):
     """Conservative offline removal: near-identical pages of one source (standing for a host)."""
     s = sigs(spark, sf_dir)
     src = load(spark, sf_dir, "documents").select("doc_id", "source")
-    strict = compare.all_pairs(s, fine_grid(s, 3), 0.98, RHO)
+    strict = compare.all_pairs(s, placed_grid(s, 3), 0.98, RHO)
     a, b = src.select(F.col("doc_id").alias("lo_id"), F.col("source").alias("sa")), src.select(F.col("doc_id").alias("hi_id"), F.col("source").alias("sb"))
     gone = strict.join(a, "lo_id").join(b, "hi_id").where("sa = sb").agg(F.countDistinct("hi_id").alias("removed"))
     return src.agg(F.count("*").alias("pages")).crossJoin(gone)  # one row each

@@ -294,7 +294,8 @@ def sketches(spark: SparkSession, sf_dir: str) -> DataFrame:
     e = load(spark, sf_dir, "events")
     return e.agg(
         F.approx_count_distinct("user_id", 0.02).alias("approx_users"), F.countDistinct("user_id").alias("users"),
-        F.hll_sketch_estimate(F.hll_sketch_agg("user_id")).alias("hll_users"), F.percentile_approx("value", 0.5, 10_000).alias("approx_median"), F.percentile("value", F.lit(0.5)).alias("median"),
+        F.hll_sketch_estimate(F.hll_sketch_agg("user_id")).alias("hll_users"), F.theta_sketch_estimate(F.theta_sketch_agg("user_id")).alias("theta_users"),
+        F.kll_sketch_get_quantile_double(F.kll_sketch_agg_double("value"), F.lit(0.5)).alias("kll_median"), F.length(F.count_min_sketch("user_id", F.lit(0.01), F.lit(0.99), F.lit(7))).alias("count_min_bytes"), F.percentile_approx("value", 0.5, 10_000).alias("approx_median"), F.percentile("value", F.lit(0.5)).alias("median"),
     )
 
 

@@ -21,14 +21,18 @@ def grams_sql(tokens: str = "tokens") -> str:
     )
 
 
-def _pairs(sh: str, where: str = "TRUE") -> str:
+def pairs_sql(sh: str, where: str = "TRUE") -> str:
     return f"""SELECT lo_id, hi_id, c / (x.m + y.m - c) AS sim FROM (
       SELECT a.page_id AS lo_id, b.page_id AS hi_id, count(*) AS c FROM {sh} a JOIN {sh} b ON a.s = b.s AND a.page_id < b.page_id GROUP BY 1, 2) t
       JOIN {sh}_n x ON x.page_id = lo_id JOIN {sh}_n y ON y.page_id = hi_id
       WHERE c / (x.m + y.m - c) >= {TAU} - {EPS} AND {where}"""
 
 
-def _reach(pages: str, pairs: str) -> str:
+#: Pages of a pair have the same language.
+LANGS_AGREE = "(SELECT any_value(lang) FROM documents WHERE doc_id = lo_id) IS NOT DISTINCT FROM (SELECT any_value(lang) FROM documents WHERE doc_id = hi_id)"
+
+
+def reach_sql(pages: str, pairs: str) -> str:
     return f"""SELECT page_id, page_id AS here FROM {pages} UNION
       SELECT r.page_id, e.b FROM {{name}} r JOIN (SELECT lo_id AS a, hi_id AS b FROM {pairs} UNION ALL SELECT hi_id, lo_id FROM {pairs}) e ON r.here = e.a"""
 
@@ -45,8 +49,8 @@ TABLES: dict[str, str] = {
     "lens": "SELECT page_id, lang, source, len(tokens) AS len FROM tok",
     "sh": f"SELECT page_id, lang, unnest({grams_sql()}) AS s FROM tok",
     "sh_n": "SELECT page_id, count(*) AS m FROM sh GROUP BY page_id",
-    "pairs": _pairs("sh"),
-    "reach": _reach("tok", "pairs"),
+    "pairs": pairs_sql("sh"),
+    "reach": reach_sql("tok", "pairs"),
     "grp": "SELECT page_id, min(here) AS group_id FROM reach GROUP BY page_id",
     "sizes": "SELECT group_id, count(*) AS size FROM grp GROUP BY group_id",
     "feat": """SELECT d.doc_id AS page_id, coalesce(q.quality, 0) AS popularity, coalesce(c.clicks, 0) AS clicks, p.url_len, p.is_dynamic, p.tld
@@ -70,7 +74,7 @@ TABLES: dict[str, str] = {
     "bsh_n": "SELECT page_id, count(*) AS m FROM bsh GROUP BY page_id",
     "a_pages": "SELECT page_id FROM tok WHERE page_id % 3 IN (0, 1)",
     "a_pairs": "SELECT * FROM pairs WHERE lo_id % 3 IN (0, 1) AND hi_id % 3 IN (0, 1)",
-    "a_reach": _reach("a_pages", "a_pairs"),
+    "a_reach": reach_sql("a_pages", "a_pairs"),
     "a_grp": "SELECT page_id, min(here) AS group_id FROM a_reach GROUP BY page_id",
     "a_win": "SELECT group_id, min(page_id) AS winner_id FROM a_grp GROUP BY group_id",
     "t1": f"""SELECT page_id, group_id, coalesce(c / (m + wm - c) >= {TAU} - {EPS}, FALSE) AS stay FROM (
@@ -94,7 +98,7 @@ for _n in (1, 2, 3):
         f"mach{_n}": f"SELECT cell_id, n, (row_number() OVER (ORDER BY cell_id) - 1) % 16 AS machine FROM cnt{_n}",
     }
 
-RECURSIVE = {"reach", "a_reach", "bnd1", "bnd2", "bnd3", "merge_fold"}
+RECURSIVE = {"reach", "a_reach", "bnd1", "bnd2", "bnd3", "merge_fold", "c_reach", "d_reach", "walk"}
 
 
 def sql(final: str, **more: str) -> str:

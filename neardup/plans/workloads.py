@@ -11,14 +11,15 @@ import time
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
 from neardup.functions.similarity import is_dup
-from neardup.operators import baselines, compare, features, incremental, routing, slicing
+from neardup.operators import baselines, compare, features, groups, incremental, routing, serving, slicing
 from neardup.operators.incremental import Config, State
+from neardup.operators.winners import FEATURES, select_winners
 from neardup.operators.scratch import Scratch
 from neardup.sources.tables import document_pages, load
 from neardup.sources.traces import recrawl
 
 from . import costmodel, metrics
-from .queries import REGISTRY, fine_grid, grouped, page_features, query, sigs, state_of, toks
+from .queries import REGISTRY, _benchmark_queries, fine_grid, grouped, page_features, placed_grid, query, sigs, state_of, toks
 from .sqltext import RHO, TAU
 
 MACHINES = (2, 4, 8, 16, 32, 64)
@@ -109,16 +110,20 @@ def w4_speedup(spark, sf_dir, machines: tuple[int, ...] = MACHINES):
 
 
 @query("w5_drift_cv", None)
-def w5_drift_cv(spark, sf_dir, machines: int = 16):
-    """CV of the imbalance over ten later data sets under a mapping trained before them."""
+def w5_drift_cv(spark, sf_dir, machines: tuple[int, ...] = (2, 4, 8, 16)):
+    """CV of the imbalance over ten later data sets, and over sources, under a mapping trained before them."""
     out = None
     for n in (1, 2, 3):
         v = _balanced(spark, sf_dir, n).withColumn("part", F.col("page_id") % 11)
         train = v.where("part = 0")
-        g = fine_grid(train, n)
-        g = slicing.assign_machines(g, slicing.cell_counts(train, g), machines, "zorder")
-        row = metrics.imbalance_cv(v.where("part > 0"), g, "part").select(F.lit(n).alias("n_dims"), "cv", "mean_imbalance")
-        out = row if out is None else out.unionByName(row)
+        fine = fine_grid(train, n)
+        cells = slicing.cell_counts(train, fine)
+        for s in machines:
+            g = slicing.assign_machines(fine, cells, s, "zorder")
+            for by in ("part", "source"):
+                cv = metrics.imbalance_cv(v.where("part > 0"), g, by)
+                row = cv.select(F.lit(n).alias("n_dims"), F.lit(s).alias("machines"), F.lit(by).alias("slices"), "cv", "mean_imbalance")
+                out = row if out is None else out.unionByName(row)
     return out
 
 
@@ -141,49 +146,67 @@ def _as_batch(pages: DataFrame, op: str = "new") -> DataFrame:
     return pages.select("page_id", "version", "lang", "text", F.lit(None).cast("long").alias("redirect_to"), F.lit(op).alias("op"))
 
 
-def growth(spark: SparkSession, sf_dir: str, steps: tuple[float, ...], cfg: Config, recrawled: bool = True):
-    """Yields (share, state, from-scratch membership, seconds incremental, seconds from scratch, counts)."""
+def growth(spark: SparkSession, sf_dir: str, steps: tuple[float, ...], recrawled: bool = True):
+    """Yields (share, batch, texts): pages that are new or changed since the last step, and all pages as they are then."""
     d = document_pages(spark, sf_dir)
     n = (d.agg(F.max("page_id")).first()[0] or 0) + 1
-    state, before = State.empty(spark), 0.0
-    again = recrawl(d)
+    again, before = Scratch(spark, "recrawl").cut(recrawl(d), "pages"), 0.0
     for k, share in enumerate(steps):
-        new = d.where((F.col("page_id") >= before * n) & (F.col("page_id") < share * n)).withColumn("version", F.lit(k))
-        batch = _as_batch(new)
-        if recrawled and k:
-            # A tenth of the pages known so far comes again, changed.
+        batch = _as_batch(d.where((F.col("page_id") >= before * n) & (F.col("page_id") < share * n)).withColumn("version", F.lit(k)))
+        changed = [j for j in range(1, k + 1) if recrawled]
+        if changed:
+            # A tenth of the pages known by then comes again, changed.
             old = again.where((F.col("page_id") < before * n) & (F.col("page_id") % 10 == k % 10)).withColumn("version", F.lit(k))
             batch = batch.unionByName(_as_batch(old, "recrawl"))
-        t = time.perf_counter()
-        state, counts = incremental.apply_updates(state, batch, cfg)
-        t_inc = time.perf_counter() - t
-        t = time.perf_counter()
-        base = Scratch(spark, "scratchbase").cut(incremental.recompute(state.signatures, cfg), "groups")
-        yield share, state, base, t_inc, time.perf_counter() - t, counts
+        # A page's text at this step: its recrawl's, once step j recrawled it (classes by id, known before step j).
+        seen = F.lit(False)
+        for j in changed:
+            seen = seen | ((F.col("page_id") < steps[j - 1] * n) & (F.col("page_id") % 10 == j % 10))
+        now = d.where(F.col("page_id") < share * n)
+        texts = now.where(~seen).select("page_id", "lang", "text", "version").unionByName(again.where((F.col("page_id") < share * n) & seen).select("page_id", "lang", "text", "version"))
+        yield share, batch, texts
         before = share
 
 
 @query("w6_time_ratio", None)
 def w6_time_ratio(spark, sf_dir, steps: tuple[float, ...] = GROWTH_STEPS):
-    """Time of clustering all pages from scratch over the time of the incremental batch."""
-    cfg = Config(grid=fine_grid(sigs(spark, sf_dir), 3))
-    rows = [(s, float(t1), float(t0), t0 / t1) for s, _, _, t1, t0, _ in growth(spark, sf_dir, steps, cfg)]
+    """Time of clustering all pages from scratch over the time of the incremental batch, each from texts to groups with winners."""
+    s = sigs(spark, sf_dir)
+    cfg = Config(grid=placed_grid(s, 3))
+    state, rows = State.empty(spark), []
+    for share, batch, texts in growth(spark, sf_dir, steps):
+        t = time.perf_counter()
+        state, _ = incremental.apply_updates(state, batch, cfg)
+        mid = time.perf_counter()
+        scratch = Scratch(spark, "from_scratch")
+        corpus = scratch.cut(features.signatures(texts, 3), "signatures")
+        members = scratch.cut(incremental.recompute(corpus, cfg, scratch), "membership")
+        scratch.cut(select_winners(members, spark.createDataFrame([], FEATURES)), "winners")
+        rows.append((share, mid - t, time.perf_counter() - mid, (time.perf_counter() - mid) / (mid - t)))
+        scratch.close()
     return spark.createDataFrame(rows, "share double, incremental_s double, scratch_s double, ratio double")
 
 
 @query("table1_errors", None)
 def table1_errors(spark, sf_dir, steps: tuple[float, ...] = TABLE1_STEPS, machines: tuple[int, ...] = TABLE1_MACHINES):
-    """Relative precision and recall errors of incremental groups against groups from scratch.
+    """Relative precision and recall errors of incremental groups against centralised ones, by milestone and machines.
 
-    Machines change where pages meet, not which pages meet: one replay serves all counts,
-    and its errors come from lazy splits and from pages that Tier 1 lets stay.
+    Each machine count is a replay of its own: pages are sent to the machines that their boxes
+    meet, and compared with all pages there, so that more machines see fewer pairs. The
+    baseline has neither grid nor Tier 1 nor lazy splits.
     """
-    cfg = Config(grid=fine_grid(sigs(spark, sf_dir), 3))
+    s = sigs(spark, sf_dir)
+    cfgs = {m: Config(grid=placed_grid(s, 3, m), rho=1.0, within_box=False) for m in machines}
+    states = {m: State.empty(spark) for m in machines}
     out = None
-    for share, state, base, *_ in growth(spark, sf_dir, steps, cfg):
-        e = metrics.closure_errors(state.membership, base)
+    for share, batch, texts in growth(spark, sf_dir, steps):
+        scratch = Scratch(spark, "milestone")
+        batch = scratch.cut(batch, "batch")
+        base = scratch.cut(incremental.centralized_groups(scratch.cut(features.signatures(texts, 3), "signatures"), TAU, scratch), "base")
         for m in machines:
-            row = e.select(F.lit(share).alias("share"), F.lit(m).alias("machines"), "n_ours", "n_base", "rep", "rer")
+            states[m], _ = incremental.apply_updates(states[m], batch, cfgs[m])
+            row = metrics.closure_errors(states[m].membership, base).select(F.lit(share).alias("share"), F.lit(m).alias("machines"), "n_ours", "n_base", "rep", "rer")
+            row = scratch.cut(row, "row")
             out = row if out is None else out.unionByName(row)
     return out
 
@@ -231,7 +254,7 @@ def pair_quality(spark, sf_dir):
     a = scratch.cut(baselines.minhash_pairs(s).select("lo_id", "hi_id"), "minhash")
     b = scratch.cut(baselines.simhash_pairs(s, 7).select("lo_id", "hi_id"), "simhash")
     out = None
-    for name, p in (("min-hash", a), ("sign bits", b), ("combined", a.join(b, ["lo_id", "hi_id"])), ("grid", compare.all_pairs(s, fine_grid(s, 3), TAU, RHO).select("lo_id", "hi_id"))):
+    for name, p in (("min-hash", a), ("sign bits", b), ("combined", a.join(b, ["lo_id", "hi_id"])), ("grid", compare.all_pairs(s, placed_grid(s, 3), TAU, RHO).select("lo_id", "hi_id"))):
         row = metrics.pair_quality(p, truth).select(F.lit(name).alias("detector"), "n_pairs", "n_true", "precision", "recall")
         out = row if out is None else out.unionByName(row)
     return out
@@ -243,7 +266,7 @@ def w15_representatives(spark, sf_dir):
     s, m = grouped(spark, sf_dir)
     state = state_of(spark, sf_dir)
     changed = features.signatures(recrawl(document_pages(spark, sf_dir)), 3).select("page_id", "shingles")
-    rows = changed.join(m, "page_id")
+    rows = Scratch(spark, "changed").cut(changed.join(m, "page_id"), "changed")
     reps = incremental.representatives(state).select("group_id", "rep")
     cent = baselines.centroid_rep(m, s)
     out = None
@@ -270,59 +293,117 @@ def w16_dimensions(spark, sf_dir, machines: int = 36):
 
 @query("w17_ablation", None)
 def w17_ablation(spark, sf_dir):
-    """Errors of one recrawl batch by cause: Tier 1 on or off, lazy or exact splits."""
-    grid = fine_grid(sigs(spark, sf_dir), 3)
+    """Errors of one recrawl of all pages by cause: Tier 1, lazy splits, old versions, the box, and the closure itself."""
+    s = sigs(spark, sf_dir)
+    grid = placed_grid(s, 3)
     d = document_pages(spark, sf_dir)
+    scratch = Scratch(spark, "ablation")
     first, _ = incremental.apply_updates(State.empty(spark), _as_batch(d), Config(grid=grid))
-    batch = _as_batch(recrawl(d).where("page_id % 3 = 0"), "recrawl")
-    out = None
-    for tier1 in (True, False):
-        for split in ("lazy", "recompute"):
-            cfg = Config(grid=grid, tier1=tier1, split=split)
-            state, _ = incremental.apply_updates(first, batch, cfg)
-            e = metrics.closure_errors(state.membership, incremental.recompute(state.signatures, cfg))
-            row = e.select(F.lit(tier1).alias("tier1"), F.lit(split).alias("split"), "n_ours", "n_base", "rep", "rer")
-            out = row if out is None else out.unionByName(row)
-    return out
+    batch = scratch.cut(_as_batch(recrawl(d), "recrawl"), "batch")
+    corpus = scratch.cut(features.signatures(batch, 3), "signatures")
+    truth = scratch.cut(compare.brute_pairs(corpus, TAU).select("lo_id", "hi_id"), "truth")
+    base = scratch.cut(groups.connected_groups(corpus, truth), "base")
+    rows = []
+
+    def add(cause: str, e: DataFrame) -> None:
+        r = e.first()
+        rows.append((cause, r["n_ours"], r["n_base"], r["rep"], r["rer"]))
+
+    for cause, cfg in (
+        ("tier 1 and lazy splits", Config(grid=grid)), ("lazy splits", Config(grid=grid, tier1=False)), ("tier 1", Config(grid=grid, split="recompute")),
+        ("box", Config(grid=grid, tier1=False, split="recompute")), ("none", Config(tier1=False, split="recompute")),
+    ):
+        add(cause, metrics.closure_errors(incremental.apply_updates(first, batch, cfg)[0].membership, base))
+    # Half of the pages are compared with versions from before the recrawl.
+    late = corpus.where("page_id % 2 = 0").unionByName(s.where("page_id % 2 = 1").select(*corpus.columns))
+    seen = compare.new_pairs(corpus.where("page_id % 2 = 0"), late, grid, TAU, RHO).select("lo_id", "hi_id")
+    add("old versions", metrics.relative_errors(seen, truth.where("lo_id % 2 = 0 OR hi_id % 2 = 0")))
+    # The closure of true pairs, against the pairs.
+    n = metrics.closure_errors(base, base).first()["n_base"]
+    t = truth.count()
+    rows.append(("closure", n, t, (n - t) / n if n else None, 0.0))
+    return spark.createDataFrame(rows, "cause string, n_ours long, n_base long, rep double, rer double")
 
 
 @query("w18_staleness", None)
 def w18_staleness(spark, sf_dir):
-    """Recall error when Tier 2 compares with versions that are 0, 1 or 2 batches old."""
-    grid = fine_grid(sigs(spark, sf_dir), 3)
-    cfg = Config(grid=grid)
+    """Errors when Tier 2 compares with versions that are 0, 1 or 2 batches old."""
     d = document_pages(spark, sf_dir)
     scratch = Scratch(spark, "staleness")
-    versions = [features.signatures(d, 3)]
+    versions = [scratch.cut(features.signatures(d, 3), "version")]
+    grid = placed_grid(versions[0], 3)
+    fresh = scratch.cut(features.signatures(recrawl(d), 3), "fresh")
     for k in (1, 2):
-        part = recrawl(d).where(F.col("page_id") % 4 == k)
-        fresh = features.signatures(part, 3)
-        versions.append(scratch.cut(versions[-1].join(fresh.select("page_id"), "page_id", "left_anti").unionByName(fresh), "version"))
-    now = versions[-1]
-    truth = scratch.cut(compare.all_pairs(now, grid, TAU, RHO).select("lo_id", "hi_id"), "truth")
-    pending = now.where("page_id % 4 = 2")
-    touched = truth.where("lo_id % 4 = 2 OR hi_id % 4 = 2")
+        part = fresh.where(F.col("page_id") % 4 == k)
+        versions.append(scratch.cut(versions[-1].where(F.col("page_id") % 4 != k).unionByName(part), "version"))
+    pending = versions[-1].where("page_id % 4 = 2")
+    touched = scratch.cut(compare.new_pairs(pending, versions[-1], grid, TAU, RHO).select("lo_id", "hi_id"), "truth")
     out = None
     for lag in (0, 1, 2):
-        seen = incremental.tier2_detect(pending, versions[-1 - lag], cfg).select("lo_id", "hi_id")
+        seen = scratch.cut(compare.new_pairs(pending, versions[-1 - lag], grid, TAU, RHO).select("lo_id", "hi_id"), "seen")
         row = metrics.relative_errors(seen, touched).select(F.lit(lag).alias("lag"), "n_ours", "n_base", "rep", "rer")
         out = row if out is None else out.unionByName(row)
     return out
 
 
+@query("repair_cost", None)
+def repair_cost(spark, sf_dir, tau_verify: float = 0.9):
+    """How many groups need repair at a stricter check, and how long it takes."""
+    st = state_of(spark, sf_dir)
+    st = incremental.count_rejects(st, incremental.duplicate_status(st, tau_verify))
+    wanted = Scratch(spark, "wanted").cut(incremental.groups_to_repair(st, 0.3), "groups")
+    seconds = metrics.timed(lambda: incremental.repair(st, wanted, Config(tau=tau_verify, grid=placed_grid(st.signatures, 3))).membership)
+    return metrics.repair_cost(st.groups, wanted, round(seconds, 3))
+
+
+@query("w12_replication", None)
+def w12_replication(spark, sf_dir):
+    """Saving by replication of the online system."""
+    return costmodel.replication_table(spark)
+
+
+@query("w12_saving_region", None)
+def w12_saving_region(spark, sf_dir):
+    """Least and greatest saving over all parameters that aren't published."""
+    return costmodel.saving_region(spark)
+
+
+@query("w4_throughput", None)
+def w4_throughput(spark, sf_dir, machines: tuple[int, ...] = (1, 4, 16, 64)):
+    """Pages a second of Tier 2, measured in this session, by dimensions and places that comparison is partitioned over."""
+    rows = []
+    for n in (1, 3):
+        s = sigs(spark, sf_dir, n)
+        new, old = s.where("page_id % 4 = 0"), s.where("page_id % 4 <> 0")
+        pages = new.count()
+        for m in machines:
+            grid = placed_grid(s, n, m)
+            t = metrics.throughput(lambda grid=grid, new=new, old=old: compare.new_pairs(new, old, grid, TAU, RHO), pages)
+            rows.append((n, m, round(t["seconds"], 3), round(t["pages_per_second"], 3)))
+    return spark.createDataFrame(rows, "n_dims int, machines int, seconds double, pages_per_second double")
+
+
 @query("removal_schemes", None)
 def removal_schemes(spark, sf_dir):
-    """Shares of pages removed offline by both schemes, after exact copies are gone."""
+    """Both schemes after exact copies are gone: pages removed offline, and results that are left to online removal."""
     s = sigs(spark, sf_dir)
-    survivors = features.drop_exact(document_pages(spark, sf_dir))[0].select("page_id")
-    left = s.join(survivors, "page_id", "left_semi")
+    scratch = Scratch(spark, "schemes")
+    survivors = scratch.cut(features.drop_exact(document_pages(spark, sf_dir))[0].select("page_id", "lang", "text", "version"), "survivors")
+    left = scratch.cut(s.join(survivors.select("page_id"), "page_id", "left_semi"), "left")
     src = load(spark, sf_dir, "documents").select("doc_id", "source")
-    total = left.count()
-    strict = compare.all_pairs(left, fine_grid(s, 3), 0.98, RHO)
-    a = strict.join(src.withColumnRenamed("doc_id", "lo_id").withColumnRenamed("source", "sa"), "lo_id").join(src.withColumnRenamed("doc_id", "hi_id").withColumnRenamed("source", "sb"), "hi_id").where("sa = sb").select("hi_id").distinct().count()
-    state, _ = incremental.apply_updates(State.empty(spark), _as_batch(document_pages(spark, sf_dir).join(survivors, "page_id", "left_semi")), Config(grid=fine_grid(s, 3)), page_features(spark, sf_dir))
-    b = metrics.removal_share(incremental.duplicate_status(state, TAU)).first()["removed"] or 0
-    return spark.createDataFrame([("A", total, a, a / total if total else None), ("B", total, b, b / total if total else None)], "scheme string, pages long, removed long, share double")
-
-
-WORKLOADS = [name for name in REGISTRY if name.startswith("w") or name in ("table1_errors", "pair_quality", "removal_schemes")]
+    grid = placed_grid(s, 3)
+    strict = compare.all_pairs(left, grid, 0.98, RHO)
+    same = strict.join(src.withColumnRenamed("doc_id", "lo_id").withColumnRenamed("source", "sa"), "lo_id").join(src.withColumnRenamed("doc_id", "hi_id").withColumnRenamed("source", "sb"), "hi_id").where("sa = sb")
+    state, _ = incremental.apply_updates(State.empty(spark), _as_batch(survivors), Config(grid=grid), page_features(spark, sf_dir))
+    status = incremental.duplicate_status(state, TAU)
+    removed = {"A": scratch.cut(same.select(F.col("hi_id").alias("page_id")).distinct(), "a"), "B": scratch.cut(serving.removed_losers(status).select("page_id"), "b")}
+    total, asked, rows = left.count(), _benchmark_queries(spark, sf_dir), []
+    for scheme, gone in removed.items():
+        online = scratch.cut(left.join(gone, "page_id", "left_anti"), "online")
+        top = scratch.cut(serving.top_results(asked, online), "top")
+        shown, kept, n = top.count(), serving.dedup_results_exact(top, online, TAU).count(), gone.count()
+        rows.append((scheme, total, n, n / total if total else None, shown, shown - kept))
+    return spark.createDataFrame(rows, "scheme string, pages long, removed long, share double, results long, removed_online long")
+
+
+WORKLOADS = [name for name in REGISTRY if name.startswith("w") or name in ("table1_errors", "pair_quality", "removal_schemes", "repair_cost")]

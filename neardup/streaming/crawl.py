@@ -8,6 +8,7 @@ from pyspark.sql import DataFrame, functions as F
 from pyspark.sql.streaming.query import StreamingQuery
 
 from neardup.operators.incremental import Config, apply_updates
+from neardup.operators.scratch import Scratch
 from neardup.operators.state import StateStore
 from neardup.sources.tables import crawl_files
 
@@ -88,8 +89,10 @@ def run_two_tier(stream: DataFrame, store: StateStore, cfg: Config, checkpoint:
         waiting.add(batch, batch_id)
         if not waiting.ready(done, batch_id):
             return
-        state, counts = apply_updates(store.load(), waiting.pending(done).drop("batch", "crawl_ts"), cfg)
+        scratch = Scratch(spark, "stream")
+        state, counts = apply_updates(store.load(), waiting.pending(done).drop("batch", "crawl_ts"), cfg, scratch=scratch)
         if store.commit(state, batch_id) and on_commit:
             on_commit(counts | {"batch": batch_id})
+        scratch.close()
 
     return stream.writeStream.foreachBatch(step).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()

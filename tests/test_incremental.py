@@ -112,6 +112,66 @@ def test_random_replay_without_shortcuts_equals_from_scratch(spark):
         assert {r.page_id: r.group_id for r in state.membership.collect()} == want
 
 
+def test_update_reads_and_writes_only_what_it_touches(spark, tmp_path):
+    """A page is sent to one place of the grid: the other places aren't scanned, and the base of no table is written again."""
+    from neardup.operators import compare, features, slicing
+
+    rows = [page(k, " ".join(f"w{k}x{i}" for i in range(5 + 10 * (k % 12)))) for k in range(240)]
+    pages = batch(spark, *rows)
+    sig = features.signatures(pages, 2)
+    grid = slicing.build_grid(sig, 2, 0.8)
+    grid = slicing.assign_machines(grid, slicing.cell_counts(sig, grid), 6, "zorder")
+    cfg = Config(n_dims=2, grid=grid)
+    state, _ = apply_updates(State.empty(spark), pages, cfg)
+    one = batch(spark, page(1_000, rows[3][2] + " more"))
+    places = {r[0] for r in features.signatures(one, 2).select(compare.F.explode(compare.visited_places(grid, 0.8, 1.1, "machine"))).collect()}
+    assert 0 < len(places) < 6
+    scanned = state.index.postings.current().where(compare.F.col("place").isin(sorted(places)))
+    plan = scanned._jdf.queryExecution().executedPlan().toString()
+    assert "PartitionFilters: [place" in plan or "PartitionFilters: [isnotnull(place" in plan
+    assert {int(r.f.split("place=")[1].split("/")[0]) for r in scanned.select(compare.F.input_file_name().alias("f")).distinct().collect()} <= places
+    after, n = apply_updates(state, one, cfg)
+    assert n["pairs"] == 1 and {r.group_id for r in after.membership.collect() if r.page_id in (3, 1_000)} == {3}
+    for t in ("membership", "groups", "signatures"):
+        assert after.tables[t].base is state.tables[t].base and after.tables[t].delta.count() <= 2
+    assert after.index.postings.base is state.index.postings.base
+    store = StateStore(spark, f"file://{tmp_path}/state")
+    assert store.commit(state, 0)
+    loaded = store.load()
+    assert store.commit(apply_updates(loaded, one, cfg)[0], 1)
+    names = [f for f in (tmp_path / "state").iterdir() if f.is_dir()]
+    assert len([f for f in names if f.name.startswith("signatures-base")]) == 1
+    again = store.load()
+    assert again.membership.count() == 241 and again.index.mark == cfg.index_mark()
+    assert sorted(map(tuple, again.membership.collect())) == sorted(map(tuple, after.membership.collect()))
+
+
+def test_layers_are_merged_when_they_grow(spark, monkeypatch):
+    from neardup.operators import incremental
+
+    monkeypatch.setattr(incremental, "SMALL_LAYER", 0)
+    state = State.empty(spark)
+    for k in range(4):
+        state, _ = apply_updates(state, batch(spark, *(page(10 * k + i, f"{A} n{k} m{i} " + " ".join(f"q{k}{i}{j}" for j in range(30))) for i in range(4))), CFG)
+    members = state.tables["membership"]
+    assert members.current().count() == 16 and members.keys is None and members.base.count() == 16
+
+
+def test_centralized_groups_and_another_pair_test(spark):
+    from neardup.functions.similarity import agreeing
+    from neardup.operators import features, incremental
+
+    pages = batch(spark, page(1, A), page(2, A + " extra"), page(3, A + " one two three four five six"), page(4, B))
+    sig = features.signatures(pages, 1)
+    got = {r.page_id: r.group_id for r in incremental.centralized_groups(sig, 0.5).collect()}
+    assert got == {1: 1, 2: 1, 3: 1, 4: 4}
+    strict = Config(tau=0.5, tau_rep=0.5, n_dims=1, rho=1.5, similarity=agreeing(0.9, 0.5))
+    assert groups(apply_updates(State.empty(spark), pages, strict)[0]) == [[1, 2], [3], [4]]
+    moved = batch(spark, page(2, A + " extra", 1, "recrawl"), page(1, A + " one two three four five six", 1, "recrawl"))
+    first, _ = apply_updates(State.empty(spark), pages, strict)
+    assert groups(apply_updates(first, moved, strict)[0]) == [[1, 3], [2], [4]]
+
+
 def test_store_commits_once(spark, tmp_path, first):
     store = StateStore(spark, f"file://{tmp_path}/state")
     assert store.load().membership.count() == 0

@@ -71,8 +71,9 @@ def test_pairs_and_groups_match_brute_force(spark):
     inside = {(a, b) for a, b in want}
     vec = {r.page_id: list(r.len_vec) for r in sig.collect()}
     inside = {(a, b) for a, b in want if not routing.outside_box(vec[a], vec[b], 0.7, 1.3)}
-    for meet in ("token", "cell"):
-        assert inside <= got(compare.all_pairs(sig, grid, 0.7, 1.3, meet)) <= want
+    dealt = slicing.assign_machines(grid, slicing.cell_counts(sig, grid), 5, "zorder")
+    for meet in ("token", "cell", "machine"):
+        assert got(compare.all_pairs(sig, dealt, 0.7, 1.3, meet)) == inside
     assert got(compare.setsize_pairs(sig, 0.7)) == want
     assert got(compare.all_pairs(sig, None, 0.7)) == want
     new = {(a, b) for a, b in want if a % 3 == 0 or b % 3 == 0}
@@ -125,6 +126,9 @@ def test_saving_model():
 
     from neardup.plans import costmodel as m
 
+    more = [m.saving(replace(m.SCHEME_A, replication=n), replace(m.SCHEME_B, replication=n)) for n in (1, 2, 3, 4)]
+    assert more == sorted(more) and m.saving(m.SCHEME_A, replace(m.SCHEME_B, collect_gain=0.1)) > m.saving(m.SCHEME_A, m.SCHEME_B)
+
     assert m.saving(m.SCHEME_A, m.SCHEME_A) == 0
     assert m.serving_cost(replace(m.SCHEME_A, removed=0.4)) < m.serving_cost(m.SCHEME_A)
     assert 0 < m.saving(m.SCHEME_A, m.SCHEME_B) < 1
@@ -151,3 +155,143 @@ def test_plans_have_no_cartesian_or_python(spark):
     sig = features.signatures(pages, 3)
     plan = compare.all_pairs(sig, slicing.build_grid(sig, 3, 0.8), 0.8, 1.1)._jdf.queryExecution().executedPlan().toString()
     assert not any(x in plan for x in ("CartesianProduct", "BroadcastNestedLoopJoin", "Python", "Arrow"))
+
+
+def test_local_contraction():
+    import numpy as np
+
+    rnd = np.random.default_rng(4)
+    for n in (1, 5, 200):
+        u, v = rnd.integers(0, n + 1, 2 * n), rnd.integers(0, n + 1, 2 * n)
+        node, root = groups.local_forest(u, v)
+        want = slow_groups(sorted({*u.tolist(), *v.tolist()}), [*zip(u.tolist(), v.tolist(), strict=True)])
+        assert dict(zip(node.tolist(), root.tolist(), strict=True)) == {a: b for a, b in want.items() if a != b}
+
+
+def test_components_over_many_partitions(spark, monkeypatch):
+    monkeypatch.setattr(groups, "CHUNK_EDGES", 20)
+    rnd = random.Random(3)
+    edges = [(rnd.randrange(400), rnd.randrange(400)) for _ in range(380)] + [(7, 7)]
+    spark.conf.set("spark.sql.adaptive.coalescePartitions.enabled", "false")
+    try:
+        got = {r.node: r.root for r in groups.star_edges(spark.createDataFrame(edges, "a long, b long"), "a", "b").collect()}
+    finally:
+        spark.conf.unset("spark.sql.adaptive.coalescePartitions.enabled")
+    want = slow_groups(sorted({x for a, b in edges if a != b for x in (a, b)}), edges)
+    assert got == want
+
+
+def test_running_totals(spark):
+    from neardup.operators.ordering import running_before
+    from neardup.operators.scratch import Scratch
+
+    rows = [(k, (k * 37) % 11) for k in range(500)]
+    got = {r.k: r.before for r in running_before(spark.createDataFrame(rows, "k long, n long").repartition(7), [F.col("k")], "n", Scratch(spark, "t")).collect()}
+    assert got == {k: sum(n for j, n in rows if j < k) for k, _ in rows}
+
+
+def test_dictionary_keeps_every_word(spark):
+    """More frequency classes than any bound on them, and words of all classes."""
+    rnd = random.Random(2)
+    words = [f"w{k}" for k in range(300) for _ in range(k + 1)]
+    rnd.shuffle(words)
+    toks = spark.createDataFrame([(i, words[i::50]) for i in range(50)], "page_id long, tokens array<string>")
+    for method in ("balanced", "alphabetic", "hash"):
+        got = features.build_dictionary(toks, 3, method).collect()
+        assert sorted((r.word, r.freq) for r in got) == sorted((f"w{k}", k + 1) for k in range(300))
+        mass = [sum(r.freq for r in got if r.dim == d) for d in range(3)]
+        assert method != "balanced" or max(mass) - min(mass) <= 300
+
+
+# Brute-force versions of the sketch baselines: the published 64-bit hash of eight and four byte numbers, chained by seed.
+
+
+def _hash(value, seed, size):
+    import xxhash
+
+    return xxhash.xxh64_intdigest((value % (1 << 8 * size)).to_bytes(size, "little"), seed % (1 << 64))
+
+
+def _signed(x):
+    return x - (1 << 64) if x >> 63 else x
+
+
+def _sketch(shingle_set, n):
+    return [min(_signed(_hash(1_000_003 + s, _hash(x, 42, 8), 4)) for x in shingle_set) for s in range(n)]
+
+
+def _fingerprint(shingle_set):
+    return sum(1 << b for b in range(64) if 2 * sum(x >> b & 1 for x in shingle_set) > len(shingle_set))
+
+
+def test_sketch_baselines_match_brute_force(spark):
+    from neardup.operators import baselines
+
+    rows = corpus(random.Random(8), 60)
+    sig = features.signatures(spark.createDataFrame(rows, "page_id long, lang string, text string"), 1).cache()
+    sets = {r.page_id: set(r.shingles) for r in sig.where("n_shingles > 0").collect()}
+    sk = {p: _sketch(x, 32) for p, x in sets.items()}
+    want = {}
+    for a, b in itertools.combinations(sorted(sets), 2):
+        if any(sk[a][4 * k : 4 * k + 4] == sk[b][4 * k : 4 * k + 4] for k in range(8)):
+            est = sum(x == y for x, y in zip(sk[a], sk[b], strict=True)) / 32
+            if est >= 0.5:
+                want[a, b] = est
+    got = {(r.lo_id, r.hi_id): r.est for r in baselines.minhash_pairs(sig).collect()}
+    assert want and got == want
+    fp = {p: _fingerprint(x) for p, x in sets.items()}
+    near = {(a, b): (fp[a] ^ fp[b]).bit_count() for a, b in itertools.combinations(sorted(sets), 2) if (fp[a] ^ fp[b]).bit_count() <= 3}
+    assert near and {(r.lo_id, r.hi_id): r.distance for r in baselines.simhash_pairs(sig).collect()} == near
+    assert {(r.lo_id, r.hi_id) for r in baselines.combined_pairs(sig).collect()} == set(want) & set(near)
+    # Fingerprint mapping: two bands of eight places each; matches are counted over bands.
+    counts = {}
+    for a, b in itertools.combinations(sorted(sets), 2):
+        s = [sk[p][:16] for p in (a, b)]
+        if n := sum(s[0][8 * k : 8 * k + 8] == s[1][8 * k : 8 * k + 8] for k in range(2)):
+            counts[a, b] = n
+    routed = routing.route_lsh(sig.select("page_id", "n_shingles", "shingles"), 2, 4, 16)
+    assert {(r.lo_id, r.hi_id): r.matches for r in routing.lsh_match_counts(routed).collect()} == counts
+    assert routing.route_all(sig.select("page_id"), 4).groupBy("machine").count().select("count").distinct().collect()[0][0] == len(rows)
+
+
+def test_serving_tiers_and_status_feed(spark, tmp_path):
+    from datetime import datetime, timedelta
+
+    from neardup.operators import feed, serving
+
+    pages = spark.createDataFrame([(k, float(k % 10)) for k in range(1_000)], "page_id long, quality double")
+    tiers = {r.page_id: r.tier for r in serving.assign_serving_tier(pages, 300).collect()}
+    first = {p for p, t in tiers.items() if t == 1}
+    assert 290 <= len(first) <= 310 and {p % 10 for p in first} == {7, 8, 9}
+    results = spark.createDataFrame([(q, r, 10 * r + 9 - (q if r % 2 else 0)) for q in (0, 5) for r in range(1, 13)], "query_id long, rank int, page_id long")
+    got = serving.tiered_search(results, spark.createDataFrame(list(tiers.items()), "page_id long, tier int"), 5, 5).collect()
+    for q in (0, 5):
+        mine = [(r.rank if hasattr(r, "rank") else None, r.page_id) for r in got if r.query_id == q]
+        listed = sorted((r.rank, r.page_id) for r in results.collect() if r.query_id == q)
+        top = [p for _, p in listed if tiers[p] == 1]
+        assert [p for _, p in mine] == (top if len(top) >= 5 else [p for _, p in listed])[:5]
+    day = datetime(2024, 1, 1)
+    answers = [(1, day, day + timedelta(hours=2), "unique", None), (1, day, day + timedelta(hours=5), "loser", 7), (2, day, day + timedelta(hours=1), "unique", None)]
+    for b, a in enumerate(answers):
+        feed.append_answers(spark, str(tmp_path / "feed"), spark.createDataFrame([a], "page_id long, asked_ts timestamp, answered_ts timestamp, status string, winner_id long"), b)
+    feed.append_answers(spark, str(tmp_path / "feed"), spark.createDataFrame([answers[0]], "page_id long, asked_ts timestamp, answered_ts timestamp, status string, winner_id long"), 0)
+    stored = feed.stored_answers(spark, str(tmp_path / "feed"))
+    assert stored.count() == 3
+    assert {r.page_id: (r.status, r.winner_id) for r in feed.latest_status(stored).collect()} == {1: ("loser", 7), 2: ("unique", None)}
+    asked = spark.createDataFrame([(10, 1, day + timedelta(hours=1)), (11, 1, day + timedelta(hours=3)), (12, 1, day + timedelta(hours=5)), (13, 3, day)], "seq long, page_id long, asked_ts timestamp")
+    used = feed.served(asked, stored.select("page_id", "answered_ts", F.col("batch").alias("answer")))
+    assert {r.seq: r.used for r in used.collect()} == {10: None, 11: 0, 12: 1, 13: None}
+
+
+def test_bucketed_tables_join_without_exchange(spark):
+    from neardup.sources.tables import write_bucketed
+
+    rows = spark.range(100).withColumnRenamed("id", "page_id")
+    for t in ("bucketed_a", "bucketed_b"):
+        write_bucketed(rows, t, "page_id", 4)
+    try:
+        joined = spark.table("bucketed_a").hint("merge").join(spark.table("bucketed_b"), "page_id")
+        assert joined.count() == 100 and "Exchange hashpartitioning" not in joined._jdf.queryExecution().executedPlan().toString()
+    finally:
+        for t in ("bucketed_a", "bucketed_b"):
+            spark.sql(f"DROP TABLE IF EXISTS {t}")

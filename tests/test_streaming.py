@@ -63,3 +63,14 @@ def test_stream_and_batch_count_the_same_updates(spark, tmp_path, kind):
 def test_unknown_window(spark):
     with pytest.raises(ValueError, match="unknown window"):
         update_rate(spark.createDataFrame([crawled(1)], CRAWL), "hopping")
+
+
+@pytest.mark.parametrize("mode", ["update", "complete"])
+def test_output_modes_give_the_batch_counts(spark, tmp_path, mode):
+    src = tmp_path / "crawl"
+    write(spark, src, [crawled(1), crawled(2, hours=1), crawled(1, 1, 30, "recrawl")])
+    write(spark, src, [crawled(3, hours=2)])
+    got = drain(update_rate(crawl_stream(spark, str(src), files_per_trigger=1)), f"mode_{mode}", tmp_path, mode)
+    last = got.groupBy("start", "end", "op").agg(F.max("updates").alias("updates"))
+    key = lambda df: sorted(map(tuple, df.select("start", "end", "op", "updates").collect()))
+    assert key(last) == key(update_rate(spark.read.schema(CRAWL).parquet(str(src))))
