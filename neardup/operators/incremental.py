@@ -24,7 +24,7 @@ from .compare import POSTINGS, all_pairs, brute_pairs, candidates, heavy_shingle
 from .features import signatures
 from .groups import star_edges
 from .redirects import resolve_redirects
-from .scratch import Scratch
+from .scratch import Scratch, together
 from .slicing import Grid
 from .winners import FEATURES, Policy, select_winners
 
@@ -209,7 +209,7 @@ def tier2_detect(pending: DataFrame, index: Index, corpus: DataFrame, cfg: Confi
     there = index.postings.current().where(F.col("place").isin(places) if places else F.lit(False))
     probes = probe_postings(prefixes(pending, cfg.tau, index.heavy), cfg.grid, cfg.tau, cfg.rho, cfg.meet)
     found = scratch.cut(candidates(probes, there, cfg.grid if cfg.within_box else None, cfg.tau, cfg.rho, False), "candidates")
-    ids = scratch.cut(found.select(F.explode(F.array("lo_id", "hi_id")).alias("page_id")).distinct(), "candidate_ids")
+    ids = found.select(F.explode(F.array("lo_id", "hi_id")).alias("page_id"))
     sig = scratch.cut(_of(corpus, ids, "page_id").select("page_id", *cfg.similarity.columns), "candidate_signatures")
     return verify(found, sig, cfg.tau, cfg.similarity)
 
@@ -243,13 +243,14 @@ def apply_updates(state: State, batch: DataFrame, cfg: Config, features: DataFra
         redirects = redirects.update(turned, rows.select(F.col("page_id").alias("src_id")), scratch)
         targets = scratch.cut(resolve_redirects(redirects.current(), scratch).select(F.col("src_id").alias("page_id"), "target_id"), "targets")
     fresh = scratch.cut(signatures(live.where("redirect_to IS NULL"), cfg.n_dims, cfg.k, floor=cfg.floor), "signatures")
-    checked = scratch.cut(tier1_check(fresh, state, cfg, scratch), "tier1")
-    pending = checked.where("NOT stay").select(*fresh.columns)
     index = index_of(state, cfg, scratch, fresh)
-    posted = index.postings.update(resident_postings(prefixes(fresh, cfg.tau, index.heavy), cfg.grid, cfg.meet), rows, scratch)
-    index = Index(posted, index.heavy, index.mark)
-    stored = old["signatures"].update(fresh, rows, scratch, written=True)
-    sig = stored.current()
+    checked, posted, stored = together(
+        lambda: scratch.cut(tier1_check(fresh, state, cfg, scratch), "tier1"),
+        lambda: index.postings.update(resident_postings(prefixes(fresh, cfg.tau, index.heavy), cfg.grid, cfg.meet), rows, scratch),
+        lambda: old["signatures"].update(fresh, rows, scratch, written=True),
+    )
+    pending = checked.where("NOT stay").select(*fresh.columns)
+    index, sig = Index(posted, index.heavy, index.mark), stored.current()
     pairs = scratch.cut(tier2_detect(pending, index, sig, cfg, scratch), "pairs")
     # Pages that leave their place: pending, dead and redirecting ones.
     movers = pending.select("page_id").unionByName(dead)
@@ -294,7 +295,6 @@ def apply_updates(state: State, batch: DataFrame, cfg: Config, features: DataFra
         every = based.unionByName(follow)
         least = every.groupBy("group_id").agg(F.min("page_id").alias("least"))
         now = scratch.cut(every.join(least, "group_id").select("page_id", F.col("least").alias("group_id")), "now")
-    membership = old["membership"].update(now, members.select("page_id").unionByName(now.select("page_id")).unionByName(dead), scratch, written=True)
     voters = now.join(with_content, "page_id", "left_semi")
     known = spark.createDataFrame([], FEATURES) if features is None else _of(features, voters, "page_id")
     winners = select_winners(voters, known, cfg.policy).select("group_id", "winner_id")
@@ -304,11 +304,16 @@ def apply_updates(state: State, batch: DataFrame, cfg: Config, features: DataFra
     groups = sizes.join(winners, "group_id", "left").join(before, "group_id", "left").select(
         "group_id", F.coalesce("winner_id", "group_id").alias("winner_id"), "size", F.when(F.col("size") == F.col("old_size"), F.col("r")).otherwise(0).cast("long").alias("rejects")
     )
-    groups = scratch.cut(groups, "now_groups")
-    grouped = old["groups"].update(groups, touched.unionByName(groups.select("group_id")), scratch, written=True)
+
+    def write_groups() -> Layered:
+        new = scratch.cut(groups, "now_groups")
+        return old["groups"].update(new, touched.unionByName(new.select("group_id")), scratch, written=True)
+
     counts = checked.agg(
         F.count("*").alias("content"), F.sum(F.col("stay").cast("long")).alias("stay"), F.sum(F.col("group_id").isNotNull().cast("long")).alias("known")
-    ).crossJoin(pairs.agg(F.count("*").alias("pairs"))).first()  # one row each
+    ).crossJoin(pairs.agg(F.count("*").alias("pairs")))  # one row each
+    gone = members.select("page_id").unionByName(now.select("page_id")).unionByName(dead)
+    membership, grouped, counts = together(lambda: old["membership"].update(now, gone, scratch, written=True), write_groups, counts.first)
     out = State(membership, grouped, stored, redirects, index, spark)
     return out, {"content": counts["content"], "known": counts["known"] or 0, "stayed": counts["stay"] or 0, "pairs": counts["pairs"]}
 

@@ -11,9 +11,12 @@ from __future__ import annotations
 
 import atexit
 import gc
+import itertools
 import re
 import tempfile
 import uuid
+from collections.abc import Callable
+from concurrent.futures import ThreadPoolExecutor
 
 from pyspark.sql import DataFrame, SparkSession
 
@@ -34,18 +37,23 @@ def shared_folder(spark: SparkSession) -> str:
     return _OWN[app]
 
 
+def together(*steps: Callable[[], object]) -> list:
+    """Results of independent steps, whose jobs the session runs side by side; the first error is raised."""
+    with ThreadPoolExecutor(len(steps)) as pool:
+        return [f.result() for f in [pool.submit(step) for step in steps]]
+
+
 class Scratch:
     """One operator call's folder; ``cut`` writes and rereads, ``drop`` frees early."""
 
     def __init__(self, spark: SparkSession, label: str):
         self.spark = spark
         self.root = f"{shared_folder(spark)}/{label}-{uuid.uuid4().hex}"
-        self._step = 0
+        self._steps = itertools.count(1)
         atexit.register(self._quietly_remove)
 
     def path(self, name: str) -> str:
-        self._step += 1
-        return f"{self.root}/{self._step:04d}-{name}"
+        return f"{self.root}/{next(self._steps):04d}-{name}"
 
     def cut(self, df: DataFrame, name: str = "cut", partition_by: str | None = None) -> DataFrame:
         """Write ``df`` once, return a scan of what was written; ``partition_by`` gives folders that scans can prune."""
