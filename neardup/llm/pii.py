@@ -100,12 +100,13 @@ _LOW_GIVEN, _LOW_SURNAMES = _either(" ".join(GIVEN.values()).lower()), _either(S
 _START, _END = r"(?<![\p{L}\p{N}])", r"(?![\p{L}\p{N}])"
 _SCRIPT = {"cyrillic": "Cyrillic", "greek": "Greek", "han": "Han", "arabic": "Arabic", "devanagari": "Devanagari"}
 _PLAIN_NAMES = {"han": r"\p{IsHan}{2,4}", "arabic": r"\p{IsArabic}{2,}(?: \p{IsArabic}{2,})?", "devanagari": r"[\p{IsDevanagari}]{2,}(?: (?!है)[\p{IsDevanagari}]{2,})?"}
+# Cheap tests of the first letter stand before those of what goes ahead.
 _NAMES = [
-    rf"{_START}(?=\p{{Lu}})(?:(?:{_ALL_TITLES})\.? ){{1,2}}{_CAP}(?: {_CAP})?",
-    rf"{_START}(?=\p{{Lu}})(?:{_ALL_GIVEN}) (?:(?:{_ALL_GIVEN}) )?{_CAP}",
+    rf"(?=\p{{Lu}}){_START}(?:(?:{_ALL_TITLES})\.? ){{1,2}}{_CAP}(?: {_CAP})?",
+    rf"(?=\p{{Lu}}){_START}(?:{_ALL_GIVEN}) (?:(?:{_ALL_GIVEN}) )?{_CAP}",
     rf"{_START}(?=\p{{Ll}})(?:{_LOW_GIVEN}) (?:{_LOW_SURNAMES}){_END}",
-    rf"(?<=(?:{'|'.join(map(re.escape, LEADS))}) ){_CAP}(?: {_CAP}){{0,2}}",
-    *(rf"(?<={'|'.join(leads)}){_PLAIN_NAMES[k]}" for k, leads in PLAIN_LEADS.items()),
+    rf"(?=\p{{Lu}})(?<=(?:{'|'.join(map(re.escape, LEADS))}) ){_CAP}(?: {_CAP}){{0,2}}",
+    *(rf"(?=\p{{Is{_SCRIPT[k]}}})(?<={'|'.join(leads)}){_PLAIN_NAMES[k]}" for k, leads in PLAIN_LEADS.items()),
 ]
 #: (type, pattern) in order of precedence.
 PATTERNS = [
@@ -128,7 +129,10 @@ PATTERNS = [
 ]
 ANY = "|".join(f"(?:{p})" for _, p in PATTERNS)
 #: Of every entity some part matches this; most texts have none and skip the long pattern.
-MARKS = "|".join([r"[0-9][0-9 ().-]{5}[0-9]", "[A-Z]{2}[0-9]{2}", "[0-9a-f]{32}", "(?:sk|pk|ghp|gho|xox|AKIA)[-_A-Za-z0-9]{16}", rf"{_START}(?=\p{{L}})(?:(?:{_ALL_TITLES})\.?|{_ALL_GIVEN}|{_LOW_GIVEN}) ", *(f"(?<={re.escape(x)} )\\p{{Lu}}" for x in LEADS), *(re.escape(x) for v in PLAIN_LEADS.values() for x in v)])
+MARKS = "|".join([
+    r"[0-9][0-9 ().-]{5}[0-9]", "[A-Z]{2}[0-9]{2}", "[0-9a-f]{32}", "(?:sk|pk|ghp|gho|xox|AKIA)[-_A-Za-z0-9]{16}",
+    rf"(?=\p{{Lu}})(?:(?:{_ALL_TITLES})\.?|{_ALL_GIVEN}) \p{{Lu}}", rf"(?:^|[^\p{{L}}\p{{N}}])(?:{_LOW_GIVEN}) (?:{_LOW_SURNAMES})", rf"(?:{_either(list(LEADS))}) \p{{Lu}}", _either([x for v in PLAIN_LEADS.values() for x in v]),
+])
 
 
 def _q(s: str) -> str:
