@@ -12,7 +12,7 @@ from pyspark.sql import Column, DataFrame, functions as F
 
 from neardup.functions.similarity import JACCARD, TOLERANCE, Similarity, jaccard_of, overlap, size_ratio_ok
 
-from .routing import cells_of, inside_box, machine_at, machines_of
+from .routing import box_ranges, cells_between, inside_box, machine_at
 from .scratch import Scratch
 from .slicing import TABLE_CELLS, Grid
 
@@ -55,13 +55,17 @@ def home_place(grid: Grid | None, meet: str) -> Column:
     return machine_at(grid, home).cast("long")
 
 
-def visited_places(grid: Grid | None, tau: float, rho: float, meet: str) -> Column:
-    """Where a page is sent: an array of places."""
+def sent(rows: DataFrame, grid: Grid | None, tau: float, rho: float, meet: str = "machine") -> DataFrame:
+    """One row for each place that a page (len_vec) is sent to, in a column place."""
     if grid is None or meet == "token":
-        return F.array(F.lit(0).cast("long"))
-    if meet == "cell" or grid.cells > TABLE_CELLS:
-        return cells_of(F.col("len_vec"), grid, tau, rho)
-    return machines_of(F.col("len_vec"), grid, tau, rho).cast("array<long>")
+        return rows.withColumn("place", F.lit(0).cast("long"))
+    # The box's ends go through a generator, so that they are found once a page and not once a cell.
+    ends = [x.alias(f"__{k}{i}") for i, pair in enumerate(box_ranges(F.col("len_vec"), grid, tau, rho)) for k, x in zip(("lo", "hi"), pair, strict=True)]
+    boxed = rows.select("*", F.inline(F.array(F.struct(*ends))))
+    cells = cells_between([(F.col(f"__lo{i}"), F.col(f"__hi{i}")) for i in range(grid.n_dims)], grid)
+    if meet == "machine" and grid.cells <= TABLE_CELLS:
+        cells = F.array_distinct(F.transform(cells, lambda c: machine_at(grid, c))).cast("array<long>")
+    return boxed.select(*rows.columns, F.explode(cells).alias("place"))
 
 
 def prefixes(sig: DataFrame, tau: float, heavy: list[int]) -> DataFrame:
@@ -77,10 +81,8 @@ def resident_postings(cut: DataFrame, grid: Grid | None, meet: str = "machine")
 
 def probe_postings(cut: DataFrame, grid: Grid | None, tau: float, rho: float, meet: str = "machine") -> DataFrame:
     """The same rows of pages at every place they are sent to."""
-    if grid is None or meet == "token":
-        return resident_postings(cut, grid, meet)
-    sent = cut.select("lang", "page_id", "n_shingles", "len_vec", "prefix", F.explode(visited_places(grid, tau, rho, meet)).alias("place"))
-    return sent.select("place", "lang", "page_id", "n_shingles", "len_vec", F.explode("prefix").alias("token"))
+    rows = sent(cut, grid, tau, rho, meet)
+    return rows.select("place", "lang", "page_id", "n_shingles", "len_vec", F.explode("prefix").alias("token"))
 
 
 def candidates(probes: DataFrame, residents: DataFrame, grid: Grid | None, tau: float, rho: float, ordered: bool) -> DataFrame:

@@ -20,7 +20,7 @@ from pyspark.sql import DataFrame, SparkSession, functions as F
 
 from neardup.functions.similarity import JACCARD, TOLERANCE, Similarity
 
-from .compare import POSTINGS, all_pairs, brute_pairs, candidates, heavy_shingles, prefixes, probe_postings, resident_postings, verify, visited_places
+from .compare import POSTINGS, all_pairs, brute_pairs, candidates, heavy_shingles, prefixes, probe_postings, resident_postings, sent, verify
 from .features import signatures
 from .groups import star_edges
 from .redirects import resolve_redirects
@@ -205,7 +205,7 @@ def tier2_detect(pending: DataFrame, index: Index, corpus: DataFrame, cfg: Confi
     Only places that a pending page is sent to are read (their number is bounded by the
     grid's machines or cells), and only signatures of candidates are fetched.
     """
-    places = [r[0] for r in pending.where("n_shingles > 0").select(F.explode(visited_places(cfg.grid, cfg.tau, cfg.rho, cfg.meet)).alias("place")).distinct().collect()]
+    places = [r[0] for r in sent(pending.where("n_shingles > 0").select("len_vec"), cfg.grid, cfg.tau, cfg.rho, cfg.meet).select("place").distinct().collect()]
     there = index.postings.current().where(F.col("place").isin(places) if places else F.lit(False))
     probes = probe_postings(prefixes(pending, cfg.tau, index.heavy), cfg.grid, cfg.tau, cfg.rho, cfg.meet)
     found = scratch.cut(candidates(probes, there, cfg.grid if cfg.within_box else None, cfg.tau, cfg.rho, False), "candidates")

@@ -84,10 +84,10 @@ def machine_at(grid: Grid, cell: Column) -> Column:
     return F.element_at(table, (cell + 1).cast("int"))
 
 
-def cells_of(vec: Column, grid: Grid, tau: float, rho: float) -> Column:
-    """Cell numbers that the box of ``vec`` meets. No row widens, nothing moves."""
+def cells_between(ends: list[tuple[Column, Column]], grid: Grid) -> Column:
+    """Array of the numbers of all cells between first and last intervals per dimension. No row widens, nothing moves."""
     cells = F.array(F.lit(0).cast("long"))
-    for i, (lo, hi) in enumerate(box_ranges(vec, grid, tau, rho)):
+    for i, (lo, hi) in enumerate(ends):
         cells = _sums(cells, _scaled(F.sequence(lo, hi), grid.place(i)))
     return cells
 
@@ -101,11 +101,6 @@ def _sums(a: Column, b: Column) -> Column:
     return F.flatten(F.transform(a, lambda x: F.transform(b, lambda y: x + y)))
 
 
-def machines_of(vec: Column, grid: Grid, tau: float, rho: float) -> Column:
-    """Distinct machines that host a cell of the vector's box."""
-    return F.array_distinct(F.transform(cells_of(vec, grid, tau, rho), lambda c: machine_at(grid, c)))
-
-
 def with_machine(routes: DataFrame, grid: Grid) -> DataFrame:
     """Adds the machine of each cell; cells without a machine (empty in training) hash to one."""
     known = routes.sparkSession.createDataFrame(list(grid.machine_of.items()), "cell_id long, machine int")

@@ -7,6 +7,7 @@ session's and don't compare with published machines.
 from __future__ import annotations
 
 import time
+from functools import partial
 
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
@@ -14,7 +15,7 @@ from neardup.functions.similarity import is_dup
 from neardup.operators import baselines, compare, features, groups, incremental, routing, serving, slicing
 from neardup.operators.incremental import Config, State
 from neardup.operators.winners import FEATURES, select_winners
-from neardup.operators.scratch import Scratch
+from neardup.operators.scratch import Scratch, together
 from neardup.sources.tables import document_pages, load
 from neardup.sources.traces import recrawl
 
@@ -202,9 +203,16 @@ def table1_errors(spark, sf_dir, steps: tuple[float, ...] = TABLE1_STEPS, machin
     for share, batch, texts in growth(spark, sf_dir, steps):
         scratch = Scratch(spark, "milestone")
         batch = scratch.cut(batch, "batch")
-        base = scratch.cut(incremental.centralized_groups(scratch.cut(features.signatures(texts, 3), "signatures"), TAU, scratch), "base")
+
+        def centralised(texts=texts, scratch=scratch):
+            return scratch.cut(incremental.centralized_groups(scratch.cut(features.signatures(texts, 3), "signatures"), TAU, scratch), "base")
+
+        def replayed(m, batch=batch):
+            return incremental.apply_updates(states[m], batch, cfgs[m])[0]
+
+        base, *after = together(centralised, *(partial(replayed, m) for m in machines))
+        states = dict(zip(machines, after, strict=True))
         for m in machines:
-            states[m], _ = incremental.apply_updates(states[m], batch, cfgs[m])
             row = metrics.closure_errors(states[m].membership, base).select(F.lit(share).alias("share"), F.lit(m).alias("machines"), "n_ours", "n_base", "rep", "rer")
             row = scratch.cut(row, "row")
             out = row if out is None else out.unionByName(row)
@@ -309,11 +317,13 @@ def w17_ablation(spark, sf_dir):
         r = e.first()
         rows.append((cause, r["n_ours"], r["n_base"], r["rep"], r["rer"]))
 
-    for cause, cfg in (
+    causes = (
         ("tier 1 and lazy splits", Config(grid=grid)), ("lazy splits", Config(grid=grid, tier1=False)), ("tier 1", Config(grid=grid, split="recompute")),
         ("box", Config(grid=grid, tier1=False, split="recompute")), ("none", Config(tier1=False, split="recompute")),
-    ):
-        add(cause, metrics.closure_errors(incremental.apply_updates(first, batch, cfg)[0].membership, base))
+    )
+    after = together(*(partial(incremental.apply_updates, first, batch, cfg) for _, cfg in causes))
+    for (cause, _), (state, _) in zip(causes, after, strict=True):
+        add(cause, metrics.closure_errors(state.membership, base))
     # Half of the pages are compared with versions from before the recrawl.
     late = corpus.where("page_id % 2 = 0").unionByName(s.where("page_id % 2 = 1").select(*corpus.columns))
     seen = compare.new_pairs(corpus.where("page_id % 2 = 0"), late, grid, TAU, RHO).select("lo_id", "hi_id")

@@ -124,7 +124,7 @@ def test_update_reads_and_writes_only_what_it_touches(spark, tmp_path):
     cfg = Config(n_dims=2, grid=grid)
     state, _ = apply_updates(State.empty(spark), pages, cfg)
     one = batch(spark, page(1_000, rows[3][2] + " more"))
-    places = {r[0] for r in features.signatures(one, 2).select(compare.F.explode(compare.visited_places(grid, 0.8, 1.1, "machine"))).collect()}
+    places = {r[0] for r in compare.sent(features.signatures(one, 2), grid, 0.8, 1.1).select("place").collect()}
     assert 0 < len(places) < 6
     scanned = state.index.postings.current().where(compare.F.col("place").isin(sorted(places)))
     plan = scanned._jdf.queryExecution().executedPlan().toString()
