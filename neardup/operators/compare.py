@@ -131,11 +131,17 @@ def new_pairs(new: DataFrame, existing: DataFrame, grid: Grid | None, tau: float
     return verify(scratch.cut(found, "candidates"), every, tau, similarity)
 
 
-def brute_pairs(sig: DataFrame, tau: float = 0.8) -> DataFrame:
-    """Centralised baseline: pairs by shared shingle counts, no grid and no approximation. Quadratic in frequent shingles."""
-    rows = sig.where("n_shingles > 0").select("page_id", "n_shingles", F.explode("shingles").alias("s"))
+def brute_pairs(sig: DataFrame, tau: float = 0.8, within_language: bool = False) -> DataFrame:
+    """Centralised baseline: pairs by shared shingle counts, no grid and no approximation. Quadratic in frequent shingles.
+
+    ``within_language``: pages of different languages aren't compared, as in the partitioned comparison.
+    """
+    rows = sig.where("n_shingles > 0").select("page_id", "n_shingles", *(["lang"] if within_language else []), F.explode("shingles").alias("s"))
     a, b = rows.alias("a"), rows.alias("b")
-    met = a.join(b, (F.col("a.s") == F.col("b.s")) & (F.col("a.page_id") < F.col("b.page_id")) & size_ratio_ok("a.n_shingles", "b.n_shingles", tau))
+    on = (F.col("a.s") == F.col("b.s")) & (F.col("a.page_id") < F.col("b.page_id")) & size_ratio_ok("a.n_shingles", "b.n_shingles", tau)
+    if within_language:
+        on = on & F.col("a.lang").eqNullSafe(F.col("b.lang"))
+    met = a.join(b, on)
     shared = met.groupBy(F.col("a.page_id").alias("lo_id"), F.col("b.page_id").alias("hi_id"), F.col("a.n_shingles").alias("na"), F.col("b.n_shingles").alias("nb")).agg(F.count("*").alias("c"))
     return shared.select("lo_id", "hi_id", jaccard_of("c", "na", "nb").alias("sim")).where(F.col("sim") >= tau - TOLERANCE)
 

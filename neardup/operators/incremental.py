@@ -326,9 +326,9 @@ def recompute(corpus: DataFrame, cfg: Config, scratch: Scratch | None = None) ->
 
 
 def centralized_groups(corpus: DataFrame, tau: float = 0.8, scratch: Scratch | None = None) -> DataFrame:
-    """Baseline: groups of all pages from exact pairs, without grid, Tier 1 or any approximation."""
+    """Baseline: groups of all pages from exact pairs of one language, without grid, Tier 1 or any approximation."""
     scratch = scratch or Scratch(corpus.sparkSession, "centralized")
-    pairs = brute_pairs(corpus, tau).select(F.col("lo_id").alias("a"), F.col("hi_id").alias("b"))
+    pairs = brute_pairs(corpus, tau, within_language=True).select(F.col("lo_id").alias("a"), F.col("hi_id").alias("b"))
     return _relabel(corpus.select("page_id", F.col("page_id").alias("node")), pairs, scratch)
 
 

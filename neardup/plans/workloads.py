@@ -301,7 +301,7 @@ def w16_dimensions(spark, sf_dir, machines: int = 36):
 
 @query("w17_ablation", None)
 def w17_ablation(spark, sf_dir):
-    """Errors of one recrawl of all pages by cause: Tier 1, lazy splits, old versions, the box, and the closure itself."""
+    """Errors of one recrawl of all pages by cause: Tier 1, lazy splits, old versions, the box, the language split, and the closure itself."""
     s = sigs(spark, sf_dir)
     grid = placed_grid(s, 3)
     d = document_pages(spark, sf_dir)
@@ -309,7 +309,7 @@ def w17_ablation(spark, sf_dir):
     first, _ = incremental.apply_updates(State.empty(spark), _as_batch(d), Config(grid=grid))
     batch = scratch.cut(_as_batch(recrawl(d), "recrawl"), "batch")
     corpus = scratch.cut(features.signatures(batch, 3), "signatures")
-    truth = scratch.cut(compare.brute_pairs(corpus, TAU).select("lo_id", "hi_id"), "truth")
+    truth = scratch.cut(compare.brute_pairs(corpus, TAU, within_language=True).select("lo_id", "hi_id"), "truth")
     base = scratch.cut(groups.connected_groups(corpus, truth), "base")
     rows = []
 
@@ -328,6 +328,9 @@ def w17_ablation(spark, sf_dir):
     late = corpus.where("page_id % 2 = 0").unionByName(s.where("page_id % 2 = 1").select(*corpus.columns))
     seen = compare.new_pairs(corpus.where("page_id % 2 = 0"), late, grid, TAU, RHO).select("lo_id", "hi_id")
     add("old versions", metrics.relative_errors(seen, truth.where("lo_id % 2 = 0 OR hi_id % 2 = 0")))
+    # A recrawled page may carry text of another language than its own.
+    r = metrics.relative_errors(truth, compare.brute_pairs(corpus, TAU).select("lo_id", "hi_id")).first()
+    rows.append(("language split", r["n_ours"], r["n_base"], r["rep"], r["rer"]))
     # The closure of true pairs, against the pairs.
     n = metrics.closure_errors(base, base).first()["n_base"]
     t = truth.count()
