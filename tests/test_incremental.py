@@ -157,6 +157,19 @@ def test_layers_are_merged_when_they_grow(spark, monkeypatch):
     assert members.current().count() == 16 and members.keys is None and members.base.count() == 16
 
 
+def test_baselines_can_keep_languages_apart(spark):
+    from pyspark.sql import functions as F
+
+    from neardup.operators import compare, features, incremental
+
+    pages = batch(spark, page(1, A), page(2, A), page(3, A), page(4, A)).withColumn("lang", F.expr("CASE WHEN page_id <= 2 THEN 'en' END"))
+    sig = features.signatures(pages, 1)
+    pairs = lambda **k: sorted((r.lo_id, r.hi_id) for r in compare.brute_pairs(sig, 0.8, **k).collect())
+    assert pairs() == [(1, 2), (1, 3), (1, 4), (2, 3), (2, 4), (3, 4)]
+    assert pairs(within_language=True) == [(1, 2), (3, 4)]
+    assert {r.page_id: r.group_id for r in incremental.centralized_groups(sig, 0.8).collect()} == {1: 1, 2: 1, 3: 3, 4: 3}
+
+
 def test_centralized_groups_and_another_pair_test(spark):
     from neardup.functions.similarity import agreeing
     from neardup.operators import features, incremental
