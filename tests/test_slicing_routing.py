@@ -86,3 +86,24 @@ def test_assignments_cover_all_cells_and_one_machine_is_balanced(spark):
     assert load_imbalance(df, one).first()[0] == 1
     assert [imbalance_of(x) for x in ([4, 4, 4, 4], [8, 4, 2, 2], [10, 0, 0, 0, 0])] == [1, 2, 5]
     assert grid.home(F.lit(None)) is not None
+
+
+def test_machines_dont_depend_on_the_number_of_cells(spark, monkeypatch):
+    """Above the table's bound pages meet on the same machines as below it."""
+    from neardup.operators import compare, routing
+
+    rnd = random.Random(3)
+    rows = [(k, "en", [rnd.randint(1, 60) for _ in range(3)]) for k in range(300)]
+    df = spark.createDataFrame(rows, "page_id long, lang string, len_vec array<int>")
+    grid = slicing.build_grid(df, 3, 0.8)
+    cells = slicing.cell_counts(df, grid)
+    for g in (*(slicing.assign_machines(grid, cells, s, "zorder") for s in (1, 7, 12)), slicing.assign_machines(grid, cells[:40], 5, "lpt"), slicing.Grid(grid.bounds, 0.8, {}, 6)):
+        def places(g=g):
+            home = df.select("page_id", compare.home_place(g, "machine").alias("place")).collect()
+            out = compare.sent(df, g, 0.8, 1.1).select("page_id", "place").collect()
+            return sorted(map(tuple, home)), sorted(map(tuple, out))
+
+        table = places()
+        with monkeypatch.context() as m:
+            m.setattr(routing, "TABLE_CELLS", 8)
+            assert places() == table
