@@ -206,3 +206,20 @@ def test_stream_of_batches(spark, tmp_path):
     assert q.exception() is None and groups(store.load()) == [[1, 3], [2], [4]] and len(seen) == 2
     batch_counts = crawl.update_rate(spark.read.parquet(src)).count()
     assert batch_counts == 2
+
+
+def test_status_sends_ids_to_the_signatures(spark, first):
+    set_to = spark.conf.get("spark.sql.autoBroadcastJoinThreshold")
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
+    try:
+        status = duplicate_status(first, 0.6)
+        # Only sets of losers and winners are dealt: both scans of the signatures are cut down by ids before that.
+        assert status._jdf.queryExecution().sparkPlan().toString().count("BroadcastHashJoin") == 2
+        got = {r.page_id: (r.status, r.winner_id, r.sim is None, r.verified) for r in status.collect()}
+    finally:
+        spark.conf.set("spark.sql.autoBroadcastJoinThreshold", set_to)
+    # Page 5 redirects: it has no signature of its own, and stays a loser.
+    assert got == {
+        1: ("winner", None, True, True), 2: ("loser", 1, False, True), 5: ("loser", 1, True, True),
+        3: ("winner", None, True, True), 4: ("loser", 3, False, True), 6: ("unique", None, True, True),
+    }
